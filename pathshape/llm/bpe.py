@@ -22,6 +22,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pathshape import _tokenizer_assets
 import regex
 from pyspark.sql import DataFrame
@@ -35,10 +36,8 @@ PLAIN_WORDS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?[^\W\d_]+| ?\d+| ?(?:[^\s\w
 #: Characters for which the two patterns may differ: all but common letters, digits and punctuation.
 UNUSUAL = re.compile("[^\t-\r -~¡-©«-±À-ȳЀ-ҁҊ-ԯ‐-‧‰-⁞]")
 
-#: Characters of Unicode 3.2 whose class has changed since.
-UNSETTLED = frozenset()
 #: A worker forgets its words beyond this many, so that its memory stays bounded.
-KEPT_WORDS = 1_000_000
+KEPT_WORDS = 300_000
 
 
 def words(text: str) -> list[str]:
@@ -49,7 +48,7 @@ def words(text: str) -> list[str]:
     """
     if not UNUSUAL.search(text):
         return PLAIN_WORDS.findall(text)
-    if any(unicodedata.ucd_3_2_0.category(c) == "Cn" or c in UNSETTLED for c in set(text)):
+    if any(unicodedata.ucd_3_2_0.category(c) == "Cn" for c in set(text)):
         return [text[a:b] for _, (a, b) in ByteLevel(add_prefix_space=False).pre_tokenize_str(text)]
     return WORDS.findall(text)
 
@@ -229,16 +228,21 @@ def default_vocabulary() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
-def in_batches(texts: list[str], limit: int = 4_000_000) -> Iterator[slice]:
-    """Slices of about ``limit`` characters, or of one longer text."""
-    start = held = 0
-    for i, t in enumerate(texts):
-        held += len(t)
-        if held >= limit:
-            yield slice(start, i + 1)
-            start, held = i + 1, 0
-    if start < len(texts):
-        yield slice(start, len(texts))
+@lru_cache(maxsize=2)
+def encoder(path: str) -> Encoder:
+    """One encoder in each worker: words learned in one task serve the next."""
+    return Encoder(path)
+
+
+def text_slices(batch: pa.RecordBatch, column: int, limit: int = 1_000_000) -> Iterator[tuple[pa.RecordBatch, list[str]]]:
+    """Parts of a batch with about ``limit`` bytes of text, or one longer text; a null text is empty."""
+    ends = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False), dtype=np.int64)
+    start = 0
+    while start < len(ends):
+        stop = max(start + 1, int(np.searchsorted(ends, (ends[start - 1] if start else 0) + limit, side="right")))
+        part = batch.slice(start, stop - start)
+        yield part, [t or "" for t in part.column(column).to_pylist()]
+        start = stop
 
 
 def encode_decode(docs: DataFrame, vocab_path: str | None = None, *, id_col: str = "doc_id", text_col: str = "text", keep: str = "digest") -> DataFrame:
@@ -255,13 +259,11 @@ def encode_decode(docs: DataFrame, vocab_path: str | None = None, *, id_col: str
     out = f"doc_id {id_type}, " + ("n_tokens long, ids_sha256 string, decoded_sha256 string" if keep == "digest" else "ids array<int>, decoded string")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(path)
+        encode = encoder(path)
         for batch in batches:
-            whole = [t or "" for t in batch.column(1).to_pylist()]
-            for part in in_batches(whole):
-                texts, keys = whole[part], batch.column(0)[part]
-                ids = encoder(texts)
-                back = (decoded(encoder.vocab, x) for x in ids)
+            for part, texts in text_slices(batch, 1):
+                keys, ids = part.column(0), encode(texts)
+                back = (decoded(encode.vocab, x) for x in ids)
                 if keep == "digest":
                     rest = [pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([hashlib.sha256(x).hexdigest() for x in ids], pa.string()), pa.array([hashlib.sha256(t.encode()).hexdigest() for t in back], pa.string())]
                     names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
