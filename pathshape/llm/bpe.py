@@ -234,17 +234,22 @@ def encoder(path: str) -> Encoder:
     return Encoder(path)
 
 
-def text_slices(batch: pa.RecordBatch, column: int, limit: int = 1_000_000) -> Iterator[tuple[pa.RecordBatch, list[str]]]:
-    """Parts of a batch with about ``limit`` bytes of text, or one longer text; a null text is empty."""
+def sized_slices(batch: pa.RecordBatch, column: int, limit: int) -> Iterator[pa.RecordBatch]:
+    """Parts of a batch with about ``limit`` bytes of text, or one longer text."""
     ends = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False), dtype=np.int64)
     start = 0
     while start < len(ends):
         stop = max(start + 1, int(np.searchsorted(ends, (ends[start - 1] if start else 0) + limit, side="right")))
-        part = batch.slice(start, stop - start)
-        yield part, [t or "" for t in part.column(column).to_pylist()]
+        yield batch.slice(start, stop - start)
         start = stop
 
 
+def text_slices(batch: pa.RecordBatch, column: int, limit: int = 1_000_000) -> Iterator[tuple[pa.RecordBatch, list[str]]]:
+    """Such parts and their texts; a null text is empty."""
+    for part in sized_slices(batch, column, limit):
+        yield part, [t or "" for t in part.column(column).to_pylist()]
+
+
 def encode_decode(docs: DataFrame, vocab_path: str | None = None, *, id_col: str = "doc_id", text_col: str = "text", keep: str = "digest") -> DataFrame:
     """Encode each text, decode the ids again.
 

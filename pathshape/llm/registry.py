@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, chat, langid, warc, wavelet
+from . import bpe, chat, langid, ngram_join, warc, wavelet
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -30,6 +30,10 @@ def op6_chat_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.chat_digests(chat.read_chats(chat.format_chats(rows)))
 
 
+def op8_ngram_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op9_warc_merge(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.archive_round_trip(table(spark, sf_dir, "pages"))
 
@@ -39,7 +43,7 @@ def op10_language_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op5_wavelet_shards, op6_chat_parts, op7_bpe_speculate, op9_warc_merge, op10_language_filters)}
+    return {f.__name__: f for f in (op5_wavelet_shards, op6_chat_parts, op7_bpe_speculate, op8_ngram_orders, op9_warc_merge, op10_language_filters)}
 
 
 def oracle_sql() -> dict[str, str]:
