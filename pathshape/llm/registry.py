@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, chat, langid, ngram_join, suffixes, warc, wavelet
+from . import bpe, chat, decontaminate, langid, neighbours, ngram_join, suffixes, warc, wavelet
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -18,6 +18,15 @@ def op7_bpe_speculate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode_decode(table(spark, sf_dir, "documents"))
 
 
+def op1_posting_lists(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neighbours.nearest(table(spark, sf_dir, "embeddings"))
+
+
+def op2_string_tiling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = decontaminate.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+    return found.select("doc_id", "item_id", "n_words", "n_covered", "coverage", "n_tiles")
+
+
 def op3_suffix_ranges(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffixes.dedup_substrings(table(spark, sf_dir, "documents"))
 
@@ -47,7 +56,7 @@ def op10_language_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_suffix_ranges, op5_wavelet_shards, op6_chat_parts, op7_bpe_speculate, op8_ngram_orders, op9_warc_merge, op10_language_filters)}
+    return {f.__name__: f for f in (op1_posting_lists, op2_string_tiling, op3_suffix_ranges, op5_wavelet_shards, op6_chat_parts, op7_bpe_speculate, op8_ngram_orders, op9_warc_merge, op10_language_filters)}
 
 
 def oracle_sql() -> dict[str, str]:

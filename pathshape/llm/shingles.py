@@ -35,14 +35,15 @@ POWERS = odd(4096)
 SEATS = odd(WIDTH, 1 << 20)
 
 
-def word_hashes(data: np.ndarray, starts_of_texts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def word_hashes(data: np.ndarray, starts_of_texts: np.ndarray, parts: np.ndarray = PARTS) -> tuple[np.ndarray, np.ndarray]:
     """The hash of each word, and how many words begin before each text (and in all).
 
-    ``data`` holds the texts' bytes one after another; no word crosses texts.
+    ``data`` holds the texts' bytes one after another; no word crosses texts;
+    ``parts`` tells the bytes between words.
     """
     global POWERS
     n = len(data)
-    gap = PARTS[data]
+    gap = parts[data]
     first = ~gap
     first[1:] &= gap[:-1]
     edges = starts_of_texts[(starts_of_texts < n)]
