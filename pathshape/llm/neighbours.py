@@ -24,13 +24,13 @@ from .shared import settled, work_folder
 #: Most vectors that the centres are fitted on, the ones of least id hash.
 SAMPLE = 32_768
 #: Vectors that a list has on average before replication.
-LIST = 256
+LIST = 128
 #: Most centres, so that the graph fits any worker; lists grow beyond.
 CENTRES = 16_384
 #: Lists that a vector may be in, and how much farther than its nearest centre theirs may be.
 COPIES, CLOSURE = 4, 1.12
 #: How much farther than the nearest centre a query's lists may be.
-RATIO = 1.22
+RATIO = 1.16
 #: Links of a centre in the graph, and places of the beam.
 LINKS, BEAM = 24, 48
 #: Rows of a list, and queries of a list, that meet at once.
