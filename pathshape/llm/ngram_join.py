@@ -3,8 +3,8 @@
 Two sets with Jaccard similarity of at least 0.8 share a token among the first
 fifth (and one) of their tokens, under any order that all documents keep to.
 The orders here put rare tokens first: a sketch of fixed size counts every
-shingle's documents, its logarithmic tiers rank first, and a hash of the
-order's own settles each tier. Documents meet on the prefix of the first order,
+shingle's documents, its counts rank first, and a hash of the order's own
+settles ties. Documents meet on the prefix of the first order,
 with bounds from their sizes and the token's place; a candidate is verified
 only if the prefixes of the other orders meet too.
 
@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .components import components
-from .shared import settled, work_folder
+from .shared import dropped, settled, work_folder
 from .shingles import mixed, odd, shingle_sets
 
 #: Similarity of a link, in hundredths.
@@ -41,7 +41,7 @@ SLICES = 64
 #: Token orders: the first makes candidates, the others filter them.
 ORDERS = 3
 #: A token of more documents gets leaders instead of all pairs.
-MANY = 32
+MANY = 16
 #: Rounds of leaders before all pairs that the bounds leave.
 ROUNDS = 3
 SALTS = odd(ORDERS + 2, 1 << 30)
@@ -66,7 +66,7 @@ def slots_of(tokens: np.ndarray) -> np.ndarray:
 
 def ranked(tokens: np.ndarray, tiers: np.ndarray, order: int) -> np.ndarray:
     """Sort keys of tokens under one order: tier, then that order's hash."""
-    return tiers[slots_of(tokens)].astype(np.uint64) << np.uint64(56) | mixed(tokens ^ SALTS[order]) >> np.uint64(8)
+    return tiers[slots_of(tokens)].astype(np.uint64) << np.uint64(40) | mixed(tokens ^ SALTS[order]) >> np.uint64(24)
 
 
 def prefix_length(n: int) -> int:
@@ -108,7 +108,10 @@ def summarise(docs: DataFrame, uri: str) -> DataFrame:
 
 
 def sketch_tiers(summary: DataFrame) -> np.ndarray:
-    """Each slot's tier: two to every doubling of its count. The slices are summed task by task."""
+    """Each slot's tier: its count, without its lowest bits where the largest would take more than 24.
+
+    The slices are summed task by task.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[int, np.ndarray] = {}
@@ -124,7 +127,8 @@ def sketch_tiers(summary: DataFrame) -> np.ndarray:
     counts = np.zeros((SLICES, SLOTS // SLICES), np.uint64)
     for row in rows.collect():
         counts[row["slice"]] += np.frombuffer(row["counts"], np.uint64)
-    return np.floor(2 * np.log2(counts.reshape(-1).astype(np.float64) + 1)).astype(np.uint8)
+    counts = counts.reshape(-1)
+    return (counts >> np.uint64(max(0, int(counts.max()).bit_length() - 24))).astype(np.uint32)
 
 
 def run_wide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -358,6 +362,7 @@ def near_duplicates(docs: DataFrame, uri: str | None = None, *, id_col: str = "d
     pairs = settled(pairs, f"{at}/pairs")
     keys = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
     sets = set_table(rows, classes, keys, at)
+    dropped(spark, f"{at}/found")
     released(spark)
     first = settled(verified(pairs, sets, tiers), f"{at}/round-0")
     released(spark)
