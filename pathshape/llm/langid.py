@@ -144,8 +144,8 @@ def learn_filter(docs: DataFrame, *, text_col: str = "text", lang_col: str = "la
     return LanguageFilter.fitted({k: np.array(v, np.uint64) for k, v in grams.items()})
 
 
-def identify(docs: DataFrame, model: LanguageFilter, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, held_out, lang_pred, score`` of every row, whole text, no shuffle.
+def identify(docs: DataFrame, model: LanguageFilter, *, id_col: str = "doc_id", text_col: str = "text", carry: tuple[str, ...] = ()) -> DataFrame:
+    """``doc_id, held_out, lang_pred, score`` and the columns of ``carry`` of every row, whole text, no shuffle.
 
     A null text, or one without letters, is ``und`` with score 0, as is every
     text where nothing was learned. Of equal languages the first by name is
@@ -165,10 +165,13 @@ def identify(docs: DataFrame, model: LanguageFilter, *, id_col: str = "doc_id",
             known = [len(g) > 0 and bool(own.languages) for g in grams]
             names = [own.languages[b] if k else "und" for b, k in zip(best.tolist(), known, strict=True)]
             share = [float(scores[i, b] / total[i]) if k and total[i] > 0 else 0.0 for i, (b, k) in enumerate(zip(best.tolist(), known, strict=True))]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(names, pa.string()), pa.array(share, pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(names, pa.string()), pa.array(share, pa.float64()), *batch.columns[3:]], ["doc_id", "held_out", "lang_pred", "score", *told])
 
-    rows = docs.select(F.col(id_col).alias("doc_id"), held_out(F.col(id_col)).alias("held_out"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(run, f"doc_id {id_type}, held_out boolean, lang_pred string, score double")
+    types = dict(docs.dtypes)
+    told = [f"carried_{k}" for k in range(len(carry))]
+    rows = docs.select(F.col(id_col).alias("doc_id"), held_out(F.col(id_col)).alias("held_out"), F.col(text_col).alias("text"), *(F.col(c).alias(t) for c, t in zip(carry, told, strict=True)))
+    out = rows.mapInArrow(run, f"doc_id {id_type}, held_out boolean, lang_pred string, score double" + "".join(f", {t} {types[c]}" for c, t in zip(carry, told, strict=True)))
+    return out.select("doc_id", "held_out", "lang_pred", "score", *(F.col(t).alias(c) for c, t in zip(carry, told, strict=True)))
 
 
 def learn_and_identify(docs: DataFrame) -> DataFrame:

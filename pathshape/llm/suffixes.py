@@ -12,8 +12,9 @@ are a unit. Then
   Sampled splitters deal the suffixes, from the anchor onwards, to ranges by
   their leading bytes; each range sorts them by multikey quicksort, takes the
   common prefix of neighbours, does the same for what stands before the anchor,
-  and finds which windows agree on both sides. A group that may go on in the
-  next range sends its windows' digests to be compared across boundaries.
+  and finds which windows agree on both sides. Splitters fall between anchor
+  strings, and inside one only if very many units share it; then the windows of
+  a range's first and last string are compared across boundaries by digest.
 """
 
 from __future__ import annotations
@@ -37,7 +38,7 @@ GRAM = 24
 #: Places of an anchor in a window.
 REACH = SPAN - GRAM + 1
 #: A longer text is cut into pieces of so many windows; the pieces' bytes overlap, their windows don't.
-PIECE = 1 << 21
+PIECE = 1 << 19
 SEEDS = odd(3, 7 << 20)
 BYTES = mixed(np.arange(256, dtype=np.uint64) + np.uint64(0xABCDE))
 BASE = 0x9E3779B97F4A7C15
@@ -54,7 +55,7 @@ def powers(base: int, n: int) -> np.ndarray:
     return out
 
 
-UP, DOWN = powers(BASE, PIECE + (1 << 20)), powers(pow(BASE, -1, 1 << 64), PIECE + (1 << 20))
+UP, DOWN = powers(BASE, PIECE + SPAN), powers(pow(BASE, -1, 1 << 64), PIECE + SPAN)
 
 
 def eight_bytes(data: np.ndarray) -> np.ndarray:
@@ -107,7 +108,7 @@ def find_units(data: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarr
 def pieces(batches: Iterator[pa.RecordBatch], column: int) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
     """Slices of a batch: rows, bytes, where pieces start in them (and the end), each piece's row and its offset in the text."""
     for batch in batches:
-        for part in sized_slices(batch, column, 1 << 19):
+        for part in sized_slices(batch, column, PIECE):
             data, ends = text_bytes(part.column(column))
             if len(data) <= PIECE:
                 yield part, data, ends, np.arange(len(part)), np.zeros(len(part), np.int64)
@@ -180,9 +181,11 @@ def padded(texts: pa.Array, width: int, reverse: bool = False) -> tuple[np.ndarr
     raw = np.frombuffer(data, np.uint8) if data is not None and data.size else np.zeros(1, np.uint8)
     size = np.diff(ends)
     lane = np.arange(width)
-    at = (ends[1:, None] - 1 - lane) if reverse else (ends[:-1, None] + lane)
-    out = raw[np.clip(at, 0, len(raw) - 1)]
-    out[lane >= size[:, None]] = 0
+    out = np.zeros((len(size), width), np.uint8)
+    for k in range(0, len(size), 4096):
+        some = slice(k, min(len(size), k + 4096))
+        at = (ends[1:][some, None] - 1 - lane) if reverse else (ends[:-1][some, None] + lane)
+        out[some] = np.where(lane < size[some, None], raw[np.clip(at, 0, len(raw) - 1)], 0)
     return out, size
 
 
@@ -219,7 +222,21 @@ def settle_range(right: pa.Array, left: pa.Array, edge_rows: np.ndarray) -> tupl
     return join(found_unit), join(found_at), edges
 
 
-SETTLED = "row long, start long, edge1 long, edge2 long, lone boolean"
+SETTLED = "row long, start long, more long, edge1 long, edge2 long, lone boolean"
+#: Units of one anchor string up to which its suffixes stay in one range. More are cut by splitters.
+CROWD = 20_000
+#: Suffixes that a task sorts at once, unless one anchor string has more.
+SORTED = 16_000
+
+
+def window_runs(unit: np.ndarray, start: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Neighbouring windows of one unit as runs: unit, first window, windows after it."""
+    order = np.lexsort((start, unit))
+    unit, start = unit[order], start[order]
+    new = np.ones(len(unit), bool)
+    new[1:] = (unit[1:] != unit[:-1]) | (start[1:] != start[:-1] + 1)
+    first = np.flatnonzero(new)
+    return unit[first], start[first], np.diff(first, append=len(unit)) - 1
 
 
 def compare_suffixes(contexts: DataFrame) -> DataFrame:
@@ -231,7 +248,7 @@ def compare_suffixes(contexts: DataFrame) -> DataFrame:
         for batch in batches:
             held.append(batch)
             size += batch.num_rows
-            if size >= 60_000:
+            if size >= SORTED:
                 # the last anchor string's units wait for the rest of their group
                 table = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
                 lead = [x.as_py()[:GRAM] for x in table.column("right")]
@@ -252,12 +269,14 @@ def compare_suffixes(contexts: DataFrame) -> DataFrame:
             edge |= lead == lead[0]
         if ends:
             edge |= lead == lead[-1]
+        edge &= table.column("crowded").to_numpy(zero_copy_only=False)
         unit, at, edges = settle_range(right, left, edge)
         row, anchor, alone = (table.column(c).to_numpy(zero_copy_only=False) for c in ("row", "anchor", "alone"))
         mine = alone[unit]
         if mine.any():
-            k = int(mine.sum())
-            yield pa.RecordBatch.from_arrays([pa.array(row[unit[mine]]), pa.array(anchor[unit[mine]] - at[mine]), pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64()), pa.nulls(k, pa.bool_())], ["row", "start", "edge1", "edge2", "lone"])
+            own, start, more = window_runs(unit[mine], anchor[unit[mine]] - at[mine])
+            k = len(own)
+            yield pa.RecordBatch.from_arrays([pa.array(row[own]), pa.array(start), pa.array(more), pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64()), pa.nulls(k, pa.bool_())], ["row", "start", "more", "edge1", "edge2", "lone"])
         for who, o, many in edges:
             names = []
             for i, before in zip(who.tolist(), o.tolist(), strict=True):
@@ -265,14 +284,14 @@ def compare_suffixes(contexts: DataFrame) -> DataFrame:
                 window = l[len(l) - before :] + r[: SPAN - before]
                 names.append(hashlib.blake2b(window, digest_size=16).digest())
             both = np.frombuffer(b"".join(names), "<i8").reshape(-1, 2)
-            yield pa.RecordBatch.from_arrays([pa.array(row[who]), pa.array(anchor[who] - o), pa.array(both[:, 0].copy()), pa.array(both[:, 1].copy()), pa.array(alone[who] & ~many)], ["row", "start", "edge1", "edge2", "lone"])
+            yield pa.RecordBatch.from_arrays([pa.array(row[who]), pa.array(anchor[who] - o), pa.array(np.zeros(len(who), np.int64)), pa.array(both[:, 0].copy()), pa.array(both[:, 1].copy()), pa.array(alone[who] & ~many)], ["row", "start", "more", "edge1", "edge2", "lone"])
 
     return contexts.mapInArrow(run, SETTLED)
 
 
 def unit_contexts(rows: DataFrame, wanted: DataFrame) -> DataFrame:
-    """``row, anchor, alone, left, right`` of the wanted units (``row, place, alone``), read from their texts."""
-    by_row = wanted.groupBy("row").agg(F.collect_list(F.struct("place", "alone")).alias("want"))
+    """``row, anchor, alone, crowded, left, right`` of the wanted units (``row, place, alone, crowded``), read from their texts."""
+    by_row = wanted.groupBy("row").agg(F.collect_list(F.struct("place", "alone", "crowded")).alias("want"))
     joined = rows.join(by_row, "row")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -281,48 +300,49 @@ def unit_contexts(rows: DataFrame, wanted: DataFrame) -> DataFrame:
                 p0, p1, anchor, _, _ = find_units(data, ends)
                 k = np.searchsorted(ends, p0, side="right") - 1
                 place = (p0 - ends[k] + offset[k]) << 8 | p1 - p0
-                out: dict[str, list] = {"row": [], "anchor": [], "alone": [], "left": [], "right": []}
+                out: dict[str, list] = {"row": [], "anchor": [], "alone": [], "crowded": [], "left": [], "right": []}
                 keys = part.column(0).to_pylist()
                 raw = data.tobytes()
                 bounds = np.searchsorted(k, np.arange(len(row) + 1))
                 for j, i in enumerate(row.tolist()):
-                    want = {w["place"]: w["alone"] for w in part.column(2)[i].as_py()}
+                    want = {w["place"]: w for w in part.column(2)[i].as_py()}
                     for u in range(int(bounds[j]), int(bounds[j + 1])):
-                        if (alone := want.get(int(place[u]))) is not None:
+                        if (w := want.get(int(place[u]))) is not None:
                             a = int(anchor[u])
                             out["row"].append(keys[i])
                             out["anchor"].append(a - int(ends[j]) + int(offset[j]))
-                            out["alone"].append(alone)
+                            out["alone"].append(w["alone"])
+                            out["crowded"].append(w["crowded"])
                             out["left"].append(raw[int(p0[u]) : a])
                             out["right"].append(raw[a : int(p1[u]) + SPAN])
                 if out["row"]:
-                    yield pa.RecordBatch.from_pydict(out, pa.schema([("row", pa.int64()), ("anchor", pa.int64()), ("alone", pa.bool_()), ("left", pa.binary()), ("right", pa.binary())]))
+                    yield pa.RecordBatch.from_pydict(out, pa.schema([("row", pa.int64()), ("anchor", pa.int64()), ("alone", pa.bool_()), ("crowded", pa.bool_()), ("left", pa.binary()), ("right", pa.binary())]))
 
-    return joined.select("row", "text", "want").mapInArrow(run, "row long, anchor long, alone boolean, left binary, right binary")
+    return joined.select("row", "text", "want").mapInArrow(run, "row long, anchor long, alone boolean, crowded boolean, left binary, right binary")
 
 
 def repeated_spans(rows: DataFrame, uri: str) -> DataFrame:
     """``row, runs``: for each row with repeats, runs of repeated windows as ``start, more`` (windows after the first)."""
     spark = rows.sparkSession
     units = unit_rows(rows)
-    shared = units.groupBy("gram").agg(F.count("*").alias("c"), F.min("whole").alias("x"), F.max("whole").alias("y")).where("c > 1").select("gram", (F.col("x") != F.col("y")).alias("mixed"))
+    shared = units.groupBy("gram").agg(F.count("*").alias("c"), F.min("whole").alias("x"), F.max("whole").alias("y")).where("c > 1").select("gram", (F.col("x") != F.col("y")).alias("mixed"), (F.col("c") > CROWD).alias("crowded"))
     kept = settled(units.join(shared, "gram"), f"{uri}/kept")
     released(spark)
     classes = kept.groupBy("gram", "whole").agg(F.count("*").alias("c"), F.min(F.struct("row", "place")).alias("one"))
-    marked = kept.join(classes, ["gram", "whole"]).select("row", "place", "mixed", (F.col("c") > 1).alias("full"), (F.struct("row", "place") == F.col("one")).alias("speaks"))
+    marked = kept.join(classes, ["gram", "whole"]).select("row", "place", "mixed", "crowded", (F.col("c") > 1).alias("full"), (F.struct("row", "place") == F.col("one")).alias("speaks"))
     marked = settled(marked, f"{uri}/marked")
     released(spark)
-    wanted = marked.where("mixed AND speaks").select("row", "place", (~F.col("full")).alias("alone")).distinct()
+    wanted = marked.where("mixed AND speaks").select("row", "place", (~F.col("full")).alias("alone"), "crowded").distinct()
     contexts = settled(unit_contexts(rows, wanted).dropDuplicates(["row", "anchor"]), f"{uri}/contexts")
     released(spark)
-    order = [F.substring("right", 1, GRAM), F.col("right"), F.col("left")]
+    order = [F.substring("right", 1, GRAM), F.when(F.col("crowded"), F.col("right")), F.when(F.col("crowded"), F.col("left"))]
     dealt = contexts.repartitionByRange(*order).sortWithinPartitions("right")
     compared = settled(compare_suffixes(dealt), f"{uri}/compared")
     released(spark)
     edges = compared.where("edge1 IS NOT NULL")
     again = edges.groupBy("edge1", "edge2").agg(F.count("*").alias("c")).where("c > 1").select("edge1", "edge2")
-    crossed = edges.where("lone").join(again, ["edge1", "edge2"], "left_semi").select("row", "start", F.lit(0).cast("long").alias("more"))
-    inside = compared.where("edge1 IS NULL").select("row", "start", F.lit(0).cast("long").alias("more"))
+    crossed = edges.where("lone").join(again, ["edge1", "edge2"], "left_semi").select("row", "start", "more")
+    inside = compared.where("edge1 IS NULL").select("row", "start", "more")
     whole = marked.where("full").select("row", F.shiftright("place", 8).alias("start"), F.col("place").bitwiseAND(255).alias("more"))
     runs = whole.unionByName(inside).unionByName(crossed)
     return runs.groupBy("row").agg(F.collect_set(F.struct("start", "more")).alias("runs"))
@@ -360,9 +380,10 @@ def dedup_substrings(docs: DataFrame, uri: str | None = None, *, id_col: str = "
     runs = settled(repeated_spans(keyed(docs, id_col, text_col), at), f"{at}/runs")
     released(docs.sparkSession)
     text = F.coalesce(F.col(text_col), F.lit(""))
-    rows = docs.select(F.xxhash64(F.col(id_col), text).alias("row"), F.col(id_col).alias("doc_id"), text.alias("text"), *carry).join(runs, "row", "left")
     types = dict(docs.dtypes)
-    extra = "".join(f", {c} {types[c]}" for c in carry)
+    held = [f"carried_{k}" for k in range(len(carry))]
+    rows = docs.select(F.xxhash64(F.col(id_col), text).alias("row"), F.col(id_col).alias("doc_id"), text.alias("text"), *(F.col(c).alias(h) for c, h in zip(carry, held, strict=True))).join(runs, "row", "left")
+    extra = "".join(f", {h} {types[c]}" for c, h in zip(carry, held, strict=True))
     out = f"doc_id {types[id_col]}" + (", n_bytes long, n_removed long, n_spans long, kept_sha256 string" if keep == "digest" else f"{extra}, text string, spans array<struct<start:long,end:long>>")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -381,6 +402,7 @@ def dedup_substrings(docs: DataFrame, uri: str | None = None, *, id_col: str = "
                 else:
                     told = pa.array([[{"start": a, "end": b} for a, b in s] for s in spans], pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())])))
                     rest = [part.column(3 + k) for k in range(len(carry))]
-                    yield pa.RecordBatch.from_arrays([part.column(0), *rest, pa.array([k.decode("utf-8", "ignore") for k in kept], pa.string()), told], ["doc_id", *carry, "text", "spans"])
+                    yield pa.RecordBatch.from_arrays([part.column(0), *rest, pa.array([k.decode("utf-8", "ignore") for k in kept], pa.string()), told], ["doc_id", *held, "text", "spans"])
 
-    return rows.select("doc_id", "text", "runs", *carry).mapInArrow(run, out)
+    made = rows.select("doc_id", "text", "runs", *held).mapInArrow(run, out)
+    return made if keep == "digest" else made.select("doc_id", *(F.col(h).alias(c) for c, h in zip(carry, held, strict=True)), "text", "spans")
