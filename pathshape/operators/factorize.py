@@ -103,7 +103,7 @@ def factor_centroids(w: np.ndarray) -> np.ndarray:
 
 
 def fit_sparse_factor(shapes: DataFrame, k: int, restarts: int = 1, seed: int = 42, *, eta: float = 0.0, beta: float = 0.1, sign: str = "semi", normalise: str = "none", max_iter: int = 200, **how) -> list[SparseFactor]:
-    return fit_many(shapes, [SparseFactor(k, r, seed, max_iter, eta=eta, beta=beta, sign=sign, normalise=normalise) for r in range(restarts)], **({"seeding": "random"} | how))
+    return fit_many(shapes, [SparseFactor(k, r, seed, max_iter, eta=eta, beta=beta, sign=sign, normalise=normalise) for r in range(restarts)], **how)
 
 
 __all__ = ["SparseFactor", "factor_centroids", "fit_sparse_factor", "nonnegative", "uniform"]

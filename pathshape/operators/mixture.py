@@ -207,3 +207,42 @@ def cn_full_log_normaliser(kappa: np.ndarray, lam: np.ndarray, terms: int = 60)
         shape = [order_m(m, k) / k**m if k > 0 else 2.0**-m / np.exp(lgamma(m + 1)) for k in kappa]
         total += np.exp(lgamma(2 * m + 1) - 2 * lgamma(m + 1)) * (l * l / 4) ** m * shape[0] * shape[1]
     return 2 * LOG_2PI + float(np.log(total))
+
+
+# One round as DataFrame operations
+def model_frame(shapes: DataFrame, k: int, kappa: float = 1.0) -> DataFrame:
+    """A start: equal weights, the first shapes as means, one concentration."""
+    from .kmeans import first_centroids
+
+    return first_centroids(shapes, k).select("cluster", "mu", F.transform("mu", lambda _: F.lit(kappa)).alias("kappa"), F.lit(1.0 / k).alias("alpha"))
+
+
+def weights_native(shapes: DataFrame, model: DataFrame) -> DataFrame:
+    """``path_id, omega, cluster, w, ll``: responsibilities by log-sum-exp under a few broadcast components."""
+    from pyspark.sql import Window
+
+    joint = F.ln("alpha") + cn_log_density(F.col("omega"), F.col("mu"), F.col("kappa"))
+    pairs = shapes.select("path_id", "omega").crossJoin(F.broadcast(model)).withColumn("j", joint)
+    all_ = Window.partitionBy("path_id")
+    pairs = pairs.withColumn("top", F.max("j").over(all_))
+    total = F.sum(F.exp(F.col("j") - F.col("top"))).over(all_)
+    return pairs.withColumn("ll", F.col("top") + F.ln(total)).select("path_id", "omega", "cluster", F.exp(F.col("j") - F.col("ll")).alias("w"), "ll")
+
+
+def em_round_native(shapes: DataFrame, model: DataFrame, kappa: str = "free", prior: tuple[float, float] | None = None) -> DataFrame:
+    """``cluster, pos, alpha, mu, kappa`` after one round."""
+    from ..functions.sqlapi import inverse_bessel_ratio
+
+    rows = weights_native(shapes, model).persist()
+    mass = rows.groupBy("cluster").agg(F.sum("w").alias("mass"))
+    paths = rows.agg(F.count_distinct("path_id").alias("m"))
+    each = rows.select("cluster", "w", F.posexplode("omega").alias("pos", "a"))
+    own = each.groupBy("cluster", "pos").agg(C.circ_mean("a", F.col("w")).alias("mu"), C.resultant("a", F.col("w")).alias("r"))
+    own = own.join(F.broadcast(mass), "cluster").crossJoin(F.broadcast(paths))
+    if kappa == "tied":
+        from pyspark.sql import Window
+
+        own = own.withColumn("r", F.avg("r").over(Window.partitionBy("cluster")))
+    if prior is not None:
+        own = own.withColumn("r", F.greatest((F.col("r") + prior[1]) / (1 + prior[0]), F.lit(0.0)))
+    return own.select("cluster", "pos", (F.col("mass") / F.col("m")).alias("alpha"), "mu", inverse_bessel_ratio("r").alias("kappa"))

@@ -108,7 +108,7 @@ def sweep(shapes: DataFrame, ks: list[int], restarts: int, method: str, seed: in
     models = [make(method, k, r, seed, **options) for k in ks for r in range(restarts)]
     data = engine.prepared(shapes).persist()
     size = data.agg(F.count("*").alias("n"), F.max(F.size("cs")).alias("d")).first()
-    models = engine.fit_many(data.drop("row"), models, seeding="random" if method == "factor" else "plusplus")
+    models = engine.fit_many(data.drop("row"), models)
     runs = engine.run_records(shapes.sparkSession, models, size["n"], (size["d"] or 0) // 2)
     data.unpersist()
     return runs, models

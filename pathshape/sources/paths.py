@@ -22,7 +22,8 @@ def micros(ts: Column | str) -> Column:
 
 
 def type_number(event_type: Column | str) -> Column:
-    return F.array_position(F.array(*map(F.lit, EVENT_TYPES)), event_type) - 1
+    c = F.col(event_type) if isinstance(event_type, str) else event_type
+    return F.array_position(F.array(*map(F.lit, EVENT_TYPES)), c) - 1
 
 
 def walk(rows: DataFrame, path: str, order: list[Column | str], dx: Column, dy: Column, t: Column | None = None) -> DataFrame:

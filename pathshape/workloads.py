@@ -38,7 +38,7 @@ def trial_rates(units: DataFrame, truth: DataFrame, k: int, trials: int, seed: i
     rows = []
     for method in methods:
         models = [selection.make(method, k, r, seed, **options) for r in range(trials)]
-        models = fit_many(units, models, seeding="random" if method == "factor" else "plusplus")
+        models = fit_many(units, models)
         labelled = assign(units, models).withColumnRenamed("model_id", "restart")
         trouble = sum(m.numeric_issue for m in models)
         rows.append(evaluate.recovery_rate(labelled, truth).select(F.lit(method).alias("method"), "trials", "percent", F.lit(trouble).alias("trouble")))
