@@ -30,9 +30,11 @@ CENTRES = 16_384
 #: Lists that a vector may be in, and how much farther than its nearest centre theirs may be.
 COPIES, CLOSURE = 4, 1.12
 #: How much farther than the nearest centre a query's lists may be.
-RATIO = 1.16
+RATIO = 1.14
 #: Links of a centre in the graph, and places of the beam.
 LINKS, BEAM = 24, 48
+#: A query's nearest lists, which are read first: later ones need only give what beats the k-th score found there.
+NEAR = 8
 #: Rows of a list, and queries of a list, that meet at once.
 BLOCK, ASKED = 4096, 2048
 
@@ -208,18 +210,32 @@ def nearest(vectors: DataFrame, *, every: int = 50, k: int = 5, id_col: str = "v
 
     index = settled(rows.mapInArrow(place, "list int, vec_id long, v array<double>"), f"{at}/index")
     asked = rows.where(F.col("vec_id") % every == 0)
-    found = settled(read_lists(index, asked, shared, dim, ratio, k), f"{at}/found")
+    first = settled(best_of(read_lists(index, asked.withColumn("least", F.lit(-2.0)), shared, dim, ratio, k, 0, NEAR), k), f"{at}/first")
+    least = first.where(F.col("rank") == k).select(F.col("query_id").alias("vec_id"), F.col("score").alias("least"))
+    rest = asked.join(least, "vec_id", "left").withColumn("least", F.coalesce("least", F.lit(-2.0)))
+    later = read_lists(index, rest, shared, dim, ratio, k, NEAR, None)
+    found = settled(best_of(first.select("query_id", "vec_id", "score").unionByName(later), k), f"{at}/found")
     # all rows of other ids, if there are fewer than k
     enough = min(k, rows.select("vec_id").distinct().limit(k + 1).count() - 1)
     short = asked.select("vec_id").distinct().join(found.groupBy(F.col("query_id").alias("vec_id")).agg(F.count_distinct("rank").alias("n")), "vec_id", "left").where(F.coalesce("n", F.lit(0)) < enough).select("vec_id")
     if enough > 0 and short.limit(1).count():
-        rest = asked.join(short, "vec_id", "left_semi")
-        found = found.join(short.withColumnRenamed("vec_id", "query_id"), "query_id", "left_anti").unionByName(read_lists(index, rest, shared, dim, float("inf"), k))
+        rest = asked.join(short, "vec_id", "left_semi").withColumn("least", F.lit(-2.0))
+        found = found.join(short.withColumnRenamed("vec_id", "query_id"), "query_id", "left_anti").unionByName(best_of(read_lists(index, rest, shared, dim, float("inf"), k, 0, None), k))
     return found.select("query_id", "rank", "vec_id", "score")
 
 
-def read_lists(index: DataFrame, asked: DataFrame, shared, dim: int, ratio: float, k: int) -> DataFrame:
-    """Let queries and the lists they choose meet in blocks; keep each query's best."""
+def best_of(met: DataFrame, k: int) -> DataFrame:
+    """Each query's best rows, ties to the smaller id."""
+    once = met.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
+    order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+    return once.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
+
+
+def read_lists(index: DataFrame, asked: DataFrame, shared, dim: int, ratio: float, k: int, begin: int, end: int | None) -> DataFrame:
+    """Let queries (``vec_id, v, least``) meet their chosen lists from the ``begin``-th to before the ``end``-th nearest, in blocks.
+
+    Gives each block's best ``k`` rows of a query that don't fall below ``least``.
+    """
 
     def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -229,9 +245,13 @@ def read_lists(index: DataFrame, asked: DataFrame, shared, dim: int, ratio: floa
                 row, own = np.repeat(np.arange(len(q)), n), np.tile(np.arange(n), len(q))
             else:
                 row, own = shared.value.lists_for(q, ratio)
-            yield pa.RecordBatch.from_arrays([pa.array(own.astype(np.int32)), *(c.take(pa.array(row)) for c in batch.columns)], ["list", "query_id", "q"])
+            # each row's lists stand together, nearest first
+            place = np.arange(len(row)) - np.searchsorted(row, row)
+            some = (place >= begin) & (place < (len(row) if end is None else end))
+            row, own = row[some], own[some]
+            yield pa.RecordBatch.from_arrays([pa.array(own.astype(np.int32)), *(c.take(pa.array(row)) for c in batch.columns)], ["list", "query_id", "q", "least"])
 
-    wants = asked.select(F.col("vec_id").alias("query_id"), F.col("v").alias("q")).mapInArrow(choose, "list int, query_id long, q array<double>")
+    wants = asked.select(F.col("vec_id").alias("query_id"), F.col("v").alias("q"), "least").mapInArrow(choose, "list int, query_id long, q array<double>, least double")
     # one row for each list, of which there are at most CENTRES
     rows_in = {r["list"]: r["n"] for r in index.groupBy("list").agg(F.count("*").alias("n")).collect()}
     asks_in = {r["list"]: r["n"] for r in wants.groupBy("list").agg(F.count("*").alias("n")).collect()}
@@ -246,9 +266,11 @@ def read_lists(index: DataFrame, asked: DataFrame, shared, dim: int, ratio: floa
             x = matrix(left.column("v"), dim)
             ux, q = unit(x), matrix(right.column("q"), dim)
             rough = unit(q) @ ux.T
-            for i, name in enumerate(right.column("query_id").to_pylist()):
+            names, floor = right.column("query_id").to_numpy(), right.column("least").to_numpy()
+            hopes = np.flatnonzero((rough >= floor[:, None] - 1e-9).any(1))
+            for i, name in zip(hopes.tolist(), names[hopes].tolist(), strict=True):
                 s = np.where(ids == name, -np.inf, rough[i])
-                least = np.partition(s, len(s) - k)[len(s) - k] if len(s) > k else -np.inf
+                least = max(floor[i], np.partition(s, len(s) - k)[len(s) - k] if len(s) > k else -np.inf)
                 some = np.flatnonzero((s >= least - 1e-9) & (ids != name))
                 exact = cosines(x[some], q[i])
                 best = np.lexsort((ids[some], -exact))[:k]
@@ -257,10 +279,7 @@ def read_lists(index: DataFrame, asked: DataFrame, shared, dim: int, ratio: floa
         return pa.table({"query_id": join(0, pa.int64()), "vec_id": join(1, pa.int64()), "score": join(2, pa.float64())})
 
     keys = ["list", "block", "turn"]
-    met = mine.select(*keys, "vec_id", "v").groupBy(*keys).cogroup(theirs.select(*keys, "query_id", "q").groupBy(*keys)).applyInArrow(compare, "query_id long, vec_id long, score double")
-    once = met.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
-    order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return once.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
+    return mine.select(*keys, "vec_id", "v").groupBy(*keys).cogroup(theirs.select(*keys, "query_id", "q", "least").groupBy(*keys)).applyInArrow(compare, "query_id long, vec_id long, score double")
 
 
 def recall(found: DataFrame, vectors: DataFrame, *, every: int = 50, k: int = 5, id_col: str = "vec_id", vector_col: str = "embedding", most: int = 200) -> float:
@@ -273,14 +292,17 @@ def recall(found: DataFrame, vectors: DataFrame, *, every: int = 50, k: int = 5,
 
     def best(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids = batch.column(0).to_numpy(zero_copy_only=False)
             sizes = np.array([len(v) for v in batch.column(1)])
-            for name, own in zip(*held.value, strict=True):
-                some = np.flatnonzero((ids != name) & (sizes == len(own)))
-                if len(some):
-                    s = cosines(np.array(batch.column(1).take(pa.array(some)).to_pylist()), own)
-                    top = np.lexsort((ids[some], -s))[:k]
-                    yield pa.RecordBatch.from_pydict({"query_id": np.full(len(top), name), "vec_id": ids[some[top]], "score": s[top]})
+            for dim in np.unique(sizes).tolist():
+                part = batch.filter(pa.array(sizes == dim))
+                ids, x = part.column(0).to_numpy(zero_copy_only=False), matrix(part.column(1), dim)
+                for name, own in zip(*held.value, strict=True):
+                    if len(own) != dim or not (ids != name).any():
+                        continue
+                    s = np.where(ids == name, -np.inf, cosines(x, own))
+                    top = np.lexsort((ids, -s))[:k]
+                    top = top[ids[top] != name]
+                    yield pa.RecordBatch.from_pydict({"query_id": np.full(len(top), name), "vec_id": ids[top], "score": s[top]})
 
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     truth = rows.mapInArrow(best, "query_id long, vec_id long, score double").withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "vec_id")
