@@ -99,12 +99,15 @@ def portable_uniform(key: Column | str, salt: int) -> Column:
     """A number in [0, 1) from an integer key, by integer arithmetic that every SQL engine repeats."""
     key = col(key).cast("long")
     one = F.pmod(F.pmod(key, F.lit(MODULUS)) * STEP_KEY + F.lit(salt * STEP_SALT + 1), F.lit(MODULUS))
-    return F.pmod(F.pmod(one * STEP_A + 12345, F.lit(MODULUS)) * STEP_B, F.lit(MODULUS)) / F.lit(float(MODULUS))
+    # the square lets salts differ by more than a shift
+    two = F.pmod(F.pmod(one * one, F.lit(MODULUS)) + one * STEP_A + 12345, F.lit(MODULUS))
+    return F.pmod(two * STEP_B, F.lit(MODULUS)) / F.lit(float(MODULUS))
 
 
 def portable_uniform_sql(key: str, salt: int) -> str:
-    one = f"((({key}) % {MODULUS}) * {STEP_KEY} + {salt * STEP_SALT + 1}) % {MODULUS}"
-    return f"(((({one}) * {STEP_A} + 12345) % {MODULUS}) * {STEP_B} % {MODULUS}) / CAST({MODULUS} AS DOUBLE)"
+    one = f"(((({key}) % {MODULUS}) * {STEP_KEY} + {salt * STEP_SALT + 1}) % {MODULUS})"
+    two = f"(({one} * {one} % {MODULUS} + {one} * {STEP_A} + 12345) % {MODULUS})"
+    return f"({two} * {STEP_B} % {MODULUS}) / CAST({MODULUS} AS DOUBLE)"
 
 
 def gaussian_from_uniform(u: Column, v: Column) -> Column:

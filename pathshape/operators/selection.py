@@ -42,7 +42,7 @@ def elbow_scores(runs: DataFrame) -> DataFrame:
     by_k = Window.partitionBy("method").orderBy("k")
     own = own.withColumn("drop", F.lag("objective").over(by_k) - F.col("objective"))
     after = F.col("objective") - F.lead("objective").over(by_k)
-    return own.withColumn("sharpness", F.when(after > 1e-12, F.col("drop") / after).when(F.col("drop") > 1e-12, F.lit(1e12)))
+    return own.withColumn("sharpness", F.when(after > 1e-12, F.col("drop") / after).when(after.isNotNull() & (F.col("drop") > 1e-12), F.lit(1e12)))
 
 
 def elbow(runs: DataFrame, clear: float = CLEAR) -> DataFrame:

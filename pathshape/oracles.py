@@ -198,8 +198,8 @@ def oracle_sql() -> dict[str, str]:
     both = "(SELECT sum(n) FROM cells)"
     rl, cl = chance.format("label"), chance.format("cluster")
     expected = f"({rl} * {cl} / ({both} * ({both} - 1) / 2))"
-    draw = "(((({k}) % 2147483647) * 48271 + 40693) % 2147483647 * 69621 + 12345) % 2147483647 * 16807 % 2147483647 / CAST(2147483647 AS DOUBLE)"
-    uniform0 = "(((path_id % 2147483647) * 48271 + 1) % 2147483647 * 69621 + 12345) % 2147483647 * 16807 % 2147483647 / CAST(2147483647 AS DOUBLE)"
+    step = lambda salt: f"(((path_id % 2147483647) * 48271 + {salt * 40692 + 1}) % 2147483647)"
+    uniform = lambda o: f"((({o} * {o} % 2147483647 + {o} * 69621 + 12345) % 2147483647) * 16807 % 2147483647) / CAST(2147483647 AS DOUBLE)"
     out = {
         "points_events_walk": point(WALK), "points_events_typed": point(TYPED), "points_orders_curve": point(ORDERS), "points_supplier_curve": point(SUPPLIERS), "points_part_walk": point(PARTS), "points_embedding_steps": point(EMBEDDED),
         "chord_parameter_events": f"WITH {WALK}, {CHORD} SELECT path_id, seq, {r('tau')} AS tau FROM tau",
@@ -228,7 +228,7 @@ def oracle_sql() -> dict[str, str]:
         "kmeans_recentre_clock": f"WITH {CLOCK}, {start(3)}, {nearest('a', 'c0')}, {recentred('c1', 'a')} SELECT cluster, n, CAST(pos AS INT) AS pos, {r('m')} AS mu FROM (SELECT cluster, n, unnest(range(0, 5)) AS pos, unnest(mu) AS m FROM c1)",
         "euclid_kmeans_clock": f"WITH {CLOCK}, {start(3)}, {nearest('a', 'c0', '(' + ' + '.join(f'(omega[{i}] - mu[{i}]) ** 2' for i in range(1, 6)) + ')')} SELECT {ASSIGNED} FROM a",
         "kmeanspp_seeds_clock": f"""WITH {CLOCK}, s0 AS (SELECT path_id, omega AS mu FROM clock ORDER BY path_id LIMIT 1), d AS (SELECT clock.path_id, {gap('omega', 'mu')} AS g FROM clock CROSS JOIN s0)
-            SELECT 0 AS step, path_id FROM s0 UNION ALL SELECT * FROM (SELECT 1 AS step, path_id FROM d WHERE g > 1e-9 ORDER BY round(-ln(greatest({draw.format(k='path_id')}, 1e-12)) / g, 10), path_id LIMIT 1)""",
+            SELECT 0 AS step, path_id FROM s0 UNION ALL SELECT * FROM (SELECT 1 AS step, path_id FROM d WHERE g > 1e-9 ORDER BY round(-ln(greatest({uniform(step(1))}, 1e-12)) / g, 10), path_id LIMIT 1)""",
         "cn_logdensity_clock": f"WITH {CLOCK}, {start(3)} SELECT path_id, cluster, {r(logd)} AS log_density FROM clock CROSS JOIN c0",
         "responsibilities_clock": f"WITH {CLOCK}, {start(3)}, j AS (SELECT path_id, cluster, {logd} - ln(3.0::DOUBLE) AS j FROM clock CROSS JOIN c0) SELECT path_id, cluster, {r('exp(j) / sum(exp(j)) OVER p')} AS w, {r('ln(sum(exp(j)) OVER p)')} AS ll FROM j WINDOW p AS (PARTITION BY path_id)",
         "cn_full_kernel_clock": f"WITH {CLOCK} SELECT path_id, {r(kernel)} AS log_kernel FROM clock",
@@ -257,7 +257,7 @@ def oracle_sql() -> dict[str, str]:
         "top_outliers": f"{centre_far}, d AS (SELECT cluster, path_id, round({gap('omega', 'mu')}, 9) AS score FROM own JOIN means USING (cluster)) SELECT cluster, CAST(row_number() OVER (PARTITION BY cluster ORDER BY score DESC, path_id) AS INT) AS place, path_id, {r('score')} AS score FROM d QUALIFY place <= 3",
         "json_props_angles": f"WITH e AS (SELECT event_type, CAST(props->>'k' AS INT) AS k FROM events) SELECT event_type, count(*) AS n, CAST(sum(k) AS BIGINT) AS k_sum, {r(f'sqrt(sum(sin({PI2} * (k % 12) / 12)) ** 2 + sum(cos({PI2} * (k % 12) / 12)) ** 2) / count(*)')} AS resultant FROM e WHERE k IS NOT NULL GROUP BY 1",
         "stream_daily_direction": f"""WITH e AS (SELECT strftime(ts, '%Y-%m-%d') AS day, event_type, {PI2} * (hour(ts) * 3600 + minute(ts) * 60 + second(ts)) / 86400 AS a FROM events) SELECT day, event_type, count(*) AS n, {r(mean(''), 5)} AS mu, {r(length('', 'count(*)'), 5)} AS resultant FROM e GROUP BY ALL""",
-        "sql_functions_clock": f"WITH {CLOCK} SELECT path_id, {r('(' + ' + '.join(f'(1 - cos(omega[{i}]))' for i in range(1, 6)) + ')')} AS score, round({uniform0}, 9) AS u FROM clock",
+        "sql_functions_clock": f"WITH {CLOCK} SELECT path_id, {r('(' + ' + '.join(f'(1 - cos(omega[{i}]))' for i in range(1, 6)) + ')')} AS score, round({uniform(step(0))}, 9) AS u FROM clock",
     }
     out |= {f"spline_angles_embeddings_{n}": spline(p) for n, p in (("p1", 1.0), ("p05", 0.5), ("p001", 0.01), ("p0", 0.0))}
     out |= {f"em_step_{n}_clock": em(*how) for n, how in {"free": ("free", None), "tied": ("tied", None), "prior": ("free", (0.05, -0.05)), "prior_tied": ("tied", (0.05, -0.05))}.items()}

@@ -27,11 +27,15 @@ def type_number(event_type: Column | str) -> Column:
 
 
 def walk(rows: DataFrame, path: str, order: list[Column | str], dx: Column, dy: Column, t: Column | None = None) -> DataFrame:
-    """Running sums of steps, one window over one shuffle."""
-    w = Window.partitionBy(path).orderBy(*order)
+    """Running sums of steps, one window over one shuffle.
+
+    The key has its last name before the window, so that gathering by it needs no second shuffle.
+    """
+    rows = rows.withColumnRenamed(path, "path_id")
+    w = Window.partitionBy("path_id").orderBy(*order)
     run = w.rowsBetween(Window.unboundedPreceding, Window.currentRow)
     seconds = F.row_number().over(w).cast("double") if t is None else (t - F.first(t).over(run)) / 1e6
-    return rows.select(F.col(path).alias("path_id"), F.row_number().over(w).alias("seq"), seconds.alias("t"), F.sum(dx).over(run).alias("x"), F.sum(dy).over(run).alias("y"))
+    return rows.select("path_id", F.row_number().over(w).alias("seq"), seconds.alias("t"), F.sum(dx).over(run).alias("x"), F.sum(dy).over(run).alias("y"))
 
 
 def events_walk(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -43,28 +47,28 @@ def events_walk(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def events_typed(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One curve (time, running value) for each user and event type; ``path_id`` is ``user * 5 + type``."""
-    e = table(spark, sf_dir, "events").select((F.col("user_id") * len(EVENT_TYPES) + type_number("event_type")).alias("p"), "event_id", "value", micros("ts").alias("us"))
-    w = Window.partitionBy("p").orderBy("us", "event_id").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    e = table(spark, sf_dir, "events").select((F.col("user_id") * len(EVENT_TYPES) + type_number("event_type")).alias("path_id"), "event_id", "value", micros("ts").alias("us"))
+    w = Window.partitionBy("path_id").orderBy("us", "event_id").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     t = (F.col("us") - F.first("us").over(w)) / 1e6
-    return e.select(F.col("p").alias("path_id"), F.row_number().over(Window.partitionBy("p").orderBy("us", "event_id")).alias("seq"), t.alias("t"), t.alias("x"), F.sum("value").over(w).alias("y"))
+    return e.select("path_id", F.row_number().over(Window.partitionBy("path_id").orderBy("us", "event_id")).alias("seq"), t.alias("t"), t.alias("x"), F.sum("value").over(w).alias("y"))
 
 
 def orders_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One curve for each customer: days since the first order, running price in ten thousands."""
-    o = table(spark, sf_dir, "orders").select("o_custkey", "o_orderkey", F.to_date("o_orderdate").alias("day"), "o_totalprice")
-    by = Window.partitionBy("o_custkey").orderBy("day", "o_orderkey")
+    o = table(spark, sf_dir, "orders").select(F.col("o_custkey").alias("path_id"), "o_orderkey", F.to_date("o_orderdate").alias("day"), "o_totalprice")
+    by = Window.partitionBy("path_id").orderBy("day", "o_orderkey")
     run = by.rowsBetween(Window.unboundedPreceding, Window.currentRow)
     t = F.datediff("day", F.first("day").over(run)).cast("double")
-    return o.select(F.col("o_custkey").alias("path_id"), F.row_number().over(by).alias("seq"), t.alias("t"), t.alias("x"), (F.sum("o_totalprice").over(run) / 1e4).alias("y"))
+    return o.select("path_id", F.row_number().over(by).alias("seq"), t.alias("t"), t.alias("x"), (F.sum("o_totalprice").over(run) / 1e4).alias("y"))
 
 
 def supplier_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One long curve for each supplier: days since the first shipment, running surplus of the day's mean quantity over 25.5."""
-    daily = table(spark, sf_dir, "lineitem").groupBy("l_suppkey", F.to_date("l_shipdate").alias("day")).agg(F.avg("l_quantity").alias("q"))
-    by = Window.partitionBy("l_suppkey").orderBy("day")
+    daily = table(spark, sf_dir, "lineitem").groupBy(F.col("l_suppkey").alias("path_id"), F.to_date("l_shipdate").alias("day")).agg(F.avg("l_quantity").alias("q"))
+    by = Window.partitionBy("path_id").orderBy("day")
     run = by.rowsBetween(Window.unboundedPreceding, Window.currentRow)
     t = F.datediff("day", F.first("day").over(run)).cast("double")
-    return daily.select(F.col("l_suppkey").alias("path_id"), F.row_number().over(by).alias("seq"), t.alias("t"), t.alias("x"), F.sum(F.col("q") - 25.5).over(run).alias("y"))
+    return daily.select("path_id", F.row_number().over(by).alias("seq"), t.alias("t"), t.alias("x"), F.sum(F.col("q") - 25.5).over(run).alias("y"))
 
 
 def part_walk(spark: SparkSession, sf_dir: str) -> DataFrame:
