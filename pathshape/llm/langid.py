@@ -32,7 +32,7 @@ def trigrams(text: str) -> np.ndarray:
     points = np.frombuffer((" " + text.lower() + "  ").encode("utf-32-le", "surrogatepass"), "<u4")
     points = np.where(letters()[points], points, 0).astype(np.uint64)
     a, b, c = points[:-2], points[1:-1], points[2:]
-    codes = (a << np.uint64(42) | b << np.uint64(21) | c)[(b != 0) & ((a != 0) | (c != 0))]
+    codes = (a << np.uint64(42) | b << np.uint64(21) | c)[b != 0]
     return np.unique(codes)
 
 

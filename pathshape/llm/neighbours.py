@@ -6,7 +6,7 @@ worker's memory, and a beam search there finds a vector's nearest centres. A
 vector near a boundary goes into several lists, unless one that it is in
 already lies between. A query reads the lists whose centres are at most
 ``ratio`` times as far as the nearest one, so how many it reads follows from
-where it stands.
+where it stands; the ratio is measured on the sample's own neighbours.
 """
 
 from __future__ import annotations
@@ -29,8 +29,8 @@ LIST = 128
 CENTRES = 16_384
 #: Lists that a vector may be in, and how much farther than its nearest centre theirs may be.
 COPIES, CLOSURE = 4, 1.12
-#: How much farther than the nearest centre a query's lists may be.
-RATIO = 1.14
+#: The share of a sample's neighbours that the ratio must reach, and how many of its vectors are asked.
+TARGET, TRIALS = 0.98, 256
 #: Links of a centre in the graph, and places of the beam.
 LINKS, BEAM = 24, 48
 #: A query's nearest lists, which are read first: later ones need only give what beats the k-th score found there.
@@ -119,6 +119,21 @@ class Centres:
             beam *= 2
 
 
+def calibrated(centres: Centres, sample: np.ndarray, k: int, target: float = TARGET) -> float:
+    """The distance ratio within which the lists of ``target`` of the neighbours are, for some of the sample's own vectors."""
+    asked = sample[:: max(1, len(sample) // TRIALS)][:TRIALS]
+    close = sample @ asked.T
+    near = np.argsort(-close, axis=0, kind="stable")[1 : k + 1].T
+    if not near.size:
+        return 1.0
+    row, lists = centres.lists_of(sample[near.ravel()])
+    far = np.sqrt(np.maximum(((asked[row // near.shape[1]] - centres.points[lists]) ** 2).sum(1), 0))
+    least = np.full(near.size, np.inf)
+    np.minimum.at(least, row, far)
+    first = np.sqrt(centres.search(asked, BEAM)[1][:, 0])
+    return float(max(1.0, np.quantile(least / np.maximum(np.repeat(first, near.shape[1]), 1e-12), target)))
+
+
 def balanced_centres(sample: np.ndarray, lists: int, rounds: int = 6) -> np.ndarray:
     """Means of a sample cut into about ``lists`` equal parts by halving."""
     parts, ready = [np.arange(len(sample))], []
@@ -180,7 +195,7 @@ def cosines(x: np.ndarray, q: np.ndarray) -> np.ndarray:
     return np.clip((x * q).sum(1) / (np.sqrt((x * x).sum(1)) * np.sqrt((q * q).sum())), -1, 1)
 
 
-def nearest(vectors: DataFrame, *, every: int = 50, k: int = 5, id_col: str = "vec_id", vector_col: str = "embedding", ratio: float = RATIO, lists: int | None = None, uri: str | None = None) -> DataFrame:
+def nearest(vectors: DataFrame, *, every: int = 50, k: int = 5, id_col: str = "vec_id", vector_col: str = "embedding", ratio: float | None = None, lists: int | None = None, uri: str | None = None) -> DataFrame:
     """``query_id, rank, vec_id, score``: the ``k`` nearest found by cosine, ties to the smaller id.
 
     Queries are the rows whose id is divisible by ``every``, candidates all rows
@@ -200,7 +215,9 @@ def nearest(vectors: DataFrame, *, every: int = 50, k: int = 5, id_col: str = "v
     dim, total = shape[0]["dim"], shape[0]["count"]
     rows = rows.where(F.size("v") == dim)
     sample = rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(SAMPLE).select("v").toArrow().column("v")
-    centres = Centres.fitted(unit(matrix(sample, dim)), lists or int(min(CENTRES, max(1, total // LIST), SAMPLE // 8)))
+    some = unit(matrix(sample, dim))
+    centres = Centres.fitted(some, lists or int(min(CENTRES, max(1, total // LIST), SAMPLE // 8)))
+    ratio = calibrated(centres, some, k) if ratio is None else ratio
     shared = spark.sparkContext.broadcast(centres)
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
