@@ -30,7 +30,7 @@ CENTRES = 16_384
 #: Lists that a vector may be in, and how much farther than its nearest centre theirs may be.
 COPIES, CLOSURE = 4, 1.12
 #: The share of a sample's neighbours that the ratio must reach, and how many of its vectors are asked.
-TARGET, TRIALS = 0.98, 256
+TARGET, TRIALS = 0.97, 256
 #: Links of a centre in the graph, and places of the beam.
 LINKS, BEAM = 24, 48
 #: A query's nearest lists, which are read first: later ones need only give what beats the k-th score found there.
@@ -227,17 +227,17 @@ def nearest(vectors: DataFrame, *, every: int = 50, k: int = 5, id_col: str = "v
 
     index = settled(rows.mapInArrow(place, "list int, vec_id long, v array<double>"), f"{at}/index")
     asked = rows.where(F.col("vec_id") % every == 0)
-    first = settled(best_of(read_lists(index, asked.withColumn("least", F.lit(-2.0)), shared, dim, ratio, k, 0, NEAR), k), f"{at}/first")
+    first = settled(best_of(read_lists(index, asked.withColumn("least", F.lit(-2.0)), shared, dim, ratio, k, 0, NEAR, f"{at}/met-1"), k), f"{at}/first")
     least = first.where(F.col("rank") == k).select(F.col("query_id").alias("vec_id"), F.col("score").alias("least"))
     rest = asked.join(least, "vec_id", "left").withColumn("least", F.coalesce("least", F.lit(-2.0)))
-    later = read_lists(index, rest, shared, dim, ratio, k, NEAR, None)
+    later = read_lists(index, rest, shared, dim, ratio, k, NEAR, None, f"{at}/met-2")
     found = settled(best_of(first.select("query_id", "vec_id", "score").unionByName(later), k), f"{at}/found")
     # all rows of other ids, if there are fewer than k
     enough = min(k, rows.select("vec_id").distinct().limit(k + 1).count() - 1)
     short = asked.select("vec_id").distinct().join(found.groupBy(F.col("query_id").alias("vec_id")).agg(F.count_distinct("rank").alias("n")), "vec_id", "left").where(F.coalesce("n", F.lit(0)) < enough).select("vec_id")
     if enough > 0 and short.limit(1).count():
         rest = asked.join(short, "vec_id", "left_semi").withColumn("least", F.lit(-2.0))
-        found = found.join(short.withColumnRenamed("vec_id", "query_id"), "query_id", "left_anti").unionByName(best_of(read_lists(index, rest, shared, dim, float("inf"), k, 0, None), k))
+        found = found.join(short.withColumnRenamed("vec_id", "query_id"), "query_id", "left_anti").unionByName(best_of(read_lists(index, rest, shared, dim, float("inf"), k, 0, None, f"{at}/met-3"), k))
     return found.select("query_id", "rank", "vec_id", "score")
 
 
@@ -248,7 +248,7 @@ def best_of(met: DataFrame, k: int) -> DataFrame:
     return once.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
 
 
-def read_lists(index: DataFrame, asked: DataFrame, shared, dim: int, ratio: float, k: int, begin: int, end: int | None) -> DataFrame:
+def read_lists(index: DataFrame, asked: DataFrame, shared, dim: int, ratio: float, k: int, begin: int, end: int | None, uri: str) -> DataFrame:
     """Let queries (``vec_id, v, least``) meet their chosen lists from the ``begin``-th to before the ``end``-th nearest, in blocks.
 
     Gives each block's best ``k`` rows of a query that don't fall below ``least``.
@@ -268,7 +268,7 @@ def read_lists(index: DataFrame, asked: DataFrame, shared, dim: int, ratio: floa
             row, own = row[some], own[some]
             yield pa.RecordBatch.from_arrays([pa.array(own.astype(np.int32)), *(c.take(pa.array(row)) for c in batch.columns)], ["list", "query_id", "q", "least"])
 
-    wants = asked.select(F.col("vec_id").alias("query_id"), F.col("v").alias("q"), "least").mapInArrow(choose, "list int, query_id long, q array<double>, least double")
+    wants = asked.select(F.col("vec_id").alias("query_id"), F.col("v").alias("q"), "least").mapInArrow(choose, "list int, query_id long, q array<double>, least double").persist()
     # one row for each list, of which there are at most CENTRES
     rows_in = {r["list"]: r["n"] for r in index.groupBy("list").agg(F.count("*").alias("n")).collect()}
     asks_in = {r["list"]: r["n"] for r in wants.groupBy("list").agg(F.count("*").alias("n")).collect()}
@@ -296,7 +296,11 @@ def read_lists(index: DataFrame, asked: DataFrame, shared, dim: int, ratio: floa
         return pa.table({"query_id": join(0, pa.int64()), "vec_id": join(1, pa.int64()), "score": join(2, pa.float64())})
 
     keys = ["list", "block", "turn"]
-    return mine.select(*keys, "vec_id", "v").groupBy(*keys).cogroup(theirs.select(*keys, "query_id", "q", "least").groupBy(*keys)).applyInArrow(compare, "query_id long, vec_id long, score double")
+    met = mine.select(*keys, "vec_id", "v").groupBy(*keys).cogroup(theirs.select(*keys, "query_id", "q", "least").groupBy(*keys)).applyInArrow(compare, "query_id long, vec_id long, score double")
+    # the chosen lists, counted and read from one choice, are let go once the rows are written
+    out = settled(met, uri)
+    wants.unpersist()
+    return out
 
 
 def recall(found: DataFrame, vectors: DataFrame, *, every: int = 50, k: int = 5, id_col: str = "vec_id", vector_col: str = "embedding", most: int = 200) -> float:
