@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, chat, decontaminate, langid, neighbours, ngram_join, suffixes, warc, wavelet
+from . import bpe, chat, chunks, decontaminate, langid, neighbours, ngram_join, suffixes, warc, wavelet
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -31,6 +31,10 @@ def op3_suffix_ranges(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffixes.dedup_substrings(table(spark, sf_dir, "documents"))
 
 
+def op4_gear_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chunks.dedup_chunks(table(spark, sf_dir, "documents"))
+
+
 def op5_wavelet_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return wavelet.wavelet_round_trip(table(spark, sf_dir, "documents"))
 
@@ -56,7 +60,7 @@ def op10_language_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_posting_lists, op2_string_tiling, op3_suffix_ranges, op5_wavelet_shards, op6_chat_parts, op7_bpe_speculate, op8_ngram_orders, op9_warc_merge, op10_language_filters)}
+    return {f.__name__: f for f in (op1_posting_lists, op2_string_tiling, op3_suffix_ranges, op4_gear_chunks, op5_wavelet_shards, op6_chat_parts, op7_bpe_speculate, op8_ngram_orders, op9_warc_merge, op10_language_filters)}
 
 
 def oracle_sql() -> dict[str, str]:
