@@ -17,7 +17,8 @@ import heapq
 import json
 import re
 import unicodedata
-from collections.abc import Iterable, Iterator
+from array import array
+from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -37,7 +38,7 @@ PLAIN_WORDS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?[^\W\d_]+| ?\d+| ?(?:[^\s\w
 UNUSUAL = re.compile("[^\t-\r -~¡-©«-±À-ȳЀ-ҁҊ-ԯ‐-‧‰-⁞]")
 
 #: A worker forgets its words beyond this many, so that its memory stays bounded.
-KEPT_WORDS = 300_000
+KEPT_WORDS = 500_000
 
 
 def words(text: str) -> list[str]:
@@ -76,7 +77,7 @@ class Vocabulary:
             self.bytes_of[i] = b
         for s, i in self.added.items():
             self.bytes_of[i] = s.encode()
-        self.cut_added = regex.compile("|".join(map(regex.escape, sorted(self.added, key=len, reverse=True)))) if self.added else None
+        self.cut_added = regex.compile("(" + "|".join(map(regex.escape, sorted(self.added, key=len, reverse=True))) + ")") if self.added else None
         #: (left id, right id) -> (rank, merged id)
         self.merges: dict[tuple[int, int], tuple[int, int]] = {}
         self.left, self.right, self.born = np.arange(size), np.arange(size), np.full(size, -1)
@@ -187,36 +188,29 @@ class Encoder:
         self.vocab = vocabulary(path)
         self.known: dict[str, bytes] = {}
 
-    def learn(self, fresh: Iterable[str]) -> None:
-        fresh = list(fresh)
-        if len(self.known) + len(fresh) > KEPT_WORDS:
-            self.known.clear()
+    def learn(self, fresh: list[str]) -> None:
         for w, ids in zip(fresh, self.vocab.encoded([w.encode() for w in fresh]), strict=True):
-            self.known[w] = np.array(ids, "<u4").tobytes()
-
-    def pieces(self, text: str) -> list[str | int]:
-        """Words, and the ids of added tokens between them."""
-        if self.vocab.cut_added is None or not self.vocab.cut_added.search(text):
-            return words(text)
-        out: list[str | int] = []
-        at = 0
-        for m in self.vocab.cut_added.finditer(text):
-            out += words(text[at : m.start()])
-            out.append(self.vocab.added[m[0]])
-            at = m.end()
-        return out + words(text[at:])
+            self.known[w] = array("I", ids).tobytes()
+
+    def parts(self, text: str) -> list[str]:
+        """A text cut at added tokens, which stand at odd places."""
+        return self.vocab.cut_added.split(text) if self.vocab.cut_added is not None else [text]
 
     def __call__(self, texts: list[str]) -> list[bytes]:
         """Little-endian 32-bit ids of each text."""
-        cut = [self.pieces(t) for t in texts]
-        fresh = {p for c in cut for p in c if p.__class__ is str} - self.known.keys()
+        added = self.vocab.cut_added
+        cut = [words(t) if added is None or not added.search(t) else None for t in texts]
+        rare = {k: [words(p) if j % 2 == 0 else p for j, p in enumerate(self.parts(t))] for k, (t, c) in enumerate(zip(texts, cut, strict=True)) if c is None}
+        every = [*(c for c in cut if c is not None), *(p for parts in rare.values() for p in parts[::2])]
+        seen = set().union(*every)
+        fresh = seen - self.known.keys()
         if fresh:
             if len(self.known) + len(fresh) > KEPT_WORDS:
                 self.known.clear()
-                fresh = {p for c in cut for p in c if p.__class__ is str}
-            self.learn(fresh)
+                fresh = seen
+            self.learn(list(fresh))
         get = self.known.__getitem__
-        return [b"".join(map(get, c)) if not any(p.__class__ is int for p in c) else b"".join(get(p) if p.__class__ is str else p.to_bytes(4, "little") for p in c) for c in cut]
+        return [b"".join(map(get, c)) if c is not None else b"".join(b"".join(map(get, p)) if j % 2 == 0 else self.vocab.added[p].to_bytes(4, "little") for j, p in enumerate(rare[k])) for k, c in enumerate(cut)]
 
 
 def decoded(vocab: Vocabulary, ids: bytes) -> str:
