@@ -15,6 +15,7 @@ from __future__ import annotations
 import json
 import os
 import zlib
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -24,7 +25,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .bpe import Encoder, default_vocabulary, text_slices
+from .bpe import KEPT_WORDS, Encoder, byte_alphabet, default_vocabulary, text_slices, words
 from .shared import opened, settled, work_folder
 
 MAGIC = b"WVMXSH01"
@@ -38,7 +39,7 @@ def built(tokens: np.ndarray, bits: int) -> Iterator[tuple[np.ndarray, np.ndarra
     """Packed bits, counts of ones before every STEP bits, and the number of zeros, plane by plane."""
     now = tokens
     for k in range(bits - 1, -1, -1):
-        ones = (now >> now.dtype.type(k)) & now.dtype.type(1) != 0
+        ones = (now & now.dtype.type(1 << k)).astype(bool)
         packed = np.packbits(ones, bitorder="little")
         padded = np.zeros(-(-len(packed) // (STEP // 8)) * (STEP // 8), np.uint8)
         padded[: len(packed)] = packed
@@ -47,7 +48,10 @@ def built(tokens: np.ndarray, bits: int) -> Iterator[tuple[np.ndarray, np.ndarra
         np.cumsum(each, out=before[1:])
         zeros = len(now) - int(before[-1])
         yield packed, before, zeros
-        now = np.concatenate([now[~ones], now[ones]])
+        below = np.empty_like(now)
+        np.compress(~ones, now, out=below[:zeros])
+        np.compress(ones, now, out=below[zeros:])
+        now = below
 
 
 def packed_shard(tokens: np.ndarray, doc_ids: list[int | None], lengths: list[int]) -> bytes:
@@ -150,14 +154,14 @@ class Shard:
         for k in range(self.bits - 1, -1, -1):
             ones = np.unpackbits(self.planes[k], count=self.n, bitorder="little").view(bool)
             above = np.empty_like(out)
-            above[~ones] = out[: self.zeros[k]]
-            above[ones] = out[self.zeros[k] :] | kind(1 << (self.bits - 1 - k))
+            np.put(above, np.flatnonzero(~ones), out[: self.zeros[k]])
+            np.put(above, np.flatnonzero(ones), out[self.zeros[k] :] | kind(1 << (self.bits - 1 - k)))
             out = above
         return out
 
 
 class LibraryEncoder(Encoder):
-    """Words come from the pre-tokenizer, their ids from the tokenizers library."""
+    """Words come from the pre-tokenizer's pattern, their ids from the tokenizers library's model, one call for each word that is new to a worker."""
 
     def __init__(self, path: str):
         super().__init__(path)
@@ -165,12 +169,26 @@ class LibraryEncoder(Encoder):
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.library.encode_special_tokens = True
-
-    def learn(self, fresh) -> None:
-        fresh = list(fresh)
-        for w, e in zip(fresh, self.library.encode_batch_fast(fresh, add_special_tokens=False), strict=True):
-            self.known[w] = np.array(e.ids, "<u4").tobytes()
+        tokenize = self.library.model.tokenize
+        shown = {b: c for c, b in byte_alphabet().items()}
+        ascii_shown = str.maketrans({chr(b): shown[b] for b in range(128)})
+
+        class Known(dict):
+            def __missing__(self, word: str) -> bytes:
+                # the model reads bytes as the printable characters that stand for them
+                text = word.translate(ascii_shown) if word.isascii() else "".join([shown[b] for b in word.encode()])
+                ids = self[word] = array("I", [t.id for t in tokenize(text)]).tobytes()
+                return ids
+
+        self.known = Known()
+
+    def __call__(self, texts: list[str]) -> list[bytes]:
+        if len(self.known) > KEPT_WORDS:
+            self.known.clear()
+        get, added = self.known.__getitem__, self.vocab.cut_added
+        plain = lambda t: b"".join(map(get, words(t)))
+        mixed = lambda t: b"".join(plain(p) if j % 2 == 0 else self.vocab.added[p].to_bytes(4, "little") for j, p in enumerate(self.parts(t)))
+        return [plain(t) if added is None or not added.search(t) else mixed(t) for t in texts]
 
 
 @lru_cache(maxsize=2)
