@@ -25,7 +25,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .bpe import KEPT_WORDS, Encoder, byte_alphabet, default_vocabulary, text_slices, words
+from .bpe import Encoder, byte_alphabet, default_vocabulary, text_slices, words
 from .shared import opened, settled, work_folder
 
 MAGIC = b"WVMXSH01"
@@ -33,6 +33,8 @@ MAGIC = b"WVMXSH01"
 STEP = 512
 #: Tokens after which a shard is closed; a longer document makes a longer shard.
 SHARD_TOKENS = 2_000_000
+#: A worker forgets its words beyond this many.
+KEPT_WORDS = 1_200_000
 
 
 def built(tokens: np.ndarray, bits: int) -> Iterator[tuple[np.ndarray, np.ndarray, int]]:
