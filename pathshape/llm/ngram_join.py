@@ -14,6 +14,9 @@ Linked ones are in one component. The rest keep their exact distances to the
 leader, and because Jaccard distance is a metric, only pairs whose distances
 differ by at most 0.2 can link; those are verified, the unlinked get new
 leaders, and after a few rounds all pairs that are left under these bounds.
+This finds the components, but not each link. All links lie inside components,
+so in a component with such a token they are counted afresh, all pairs of
+classes in blocks of bounded size.
 
 Documents with equal sets are one class all the way.
 """
@@ -44,6 +47,10 @@ ORDERS = 3
 MANY = 16
 #: Rounds of leaders before all pairs that the bounds leave.
 ROUNDS = 3
+#: Tokens in a block of a component's classes, about.
+BLOCK = 1 << 18
+#: Cells of a matrix that is counted at once.
+CELLS = 1 << 23
 SALTS = odd(ORDERS + 2, 1 << 30)
 
 
@@ -337,15 +344,100 @@ def leader_pairs(members: DataFrame) -> DataFrame:
     return members.where("a <> lead").select(F.col("lead").alias("a"), F.col("a").alias("b"), F.lit(True).alias("exact")).distinct()
 
 
-def near_duplicates(docs: DataFrame, uri: str | None = None, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def shared_tokens(x: list[np.ndarray], y: list[np.ndarray]) -> np.ndarray:
+    """How many tokens each set of ``x`` shares with each of ``y``.
+
+    Tokens of many sets on both sides are counted by products of matrices, the others pair by pair.
+    """
+    out = np.zeros((len(x), len(y)), np.float32)
+    flat_x, flat_y = np.concatenate(x), np.concatenate(y)
+    tokens = np.intersect1d(flat_x, flat_y)
+    if not len(tokens):
+        return out.astype(np.int64)
+
+    def placed(sets: list[np.ndarray], flat: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Tokens' numbers and sets' numbers, by token, and where each token's begin."""
+        own = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+        at = np.minimum(np.searchsorted(tokens, flat), len(tokens) - 1)
+        hit = tokens[at] == flat
+        at, own = at[hit], own[hit]
+        order = np.argsort(at, kind="stable")
+        return at[order], own[order], np.searchsorted(at[order], np.arange(len(tokens) + 1))
+
+    (tx, ox, sx), (ty, oy, sy) = placed(x, flat_x), placed(y, flat_y)
+    pairs = np.diff(sx) * np.diff(sy)
+    dense = np.flatnonzero(pairs * 64 > len(x) * len(y))
+    step = max(1, CELLS // max(len(x), len(y)))
+    for k in range(0, len(dense), step):
+        column = np.full(len(tokens), -1)
+        column[dense[k : k + step]] = np.arange(len(dense[k : k + step]))
+        a, b = np.zeros((len(x), step), np.float32), np.zeros((len(y), step), np.float32)
+        for m, t, o in ((a, tx, ox), (b, ty, oy)):
+            some = column[t] >= 0
+            m[o[some], column[t[some]]] = 1
+        out += a @ b.T
+    few = np.flatnonzero(pairs * 64 <= len(x) * len(y))
+    total = np.cumsum(pairs[few])
+    flat = out.reshape(-1)
+    for part in np.split(few, np.searchsorted(total, np.arange(CELLS, total[-1], CELLS))) if len(few) else []:
+        width = np.diff(sy)[part]
+        n = pairs[part]
+        place = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+        w = np.repeat(width, n)
+        cell = ox[np.repeat(sx[part], n) + place // w] * len(y) + oy[np.repeat(sy[part], n) + place % w]
+        cells, times = np.unique(cell, return_counts=True)
+        flat[cells] += times
+    return out.astype(np.int64)
+
+
+def counted_links(named: DataFrame, sets: DataFrame, uri: str) -> DataFrame:
+    """``key, n_links`` of classes (``component, key, n``): links to other classes of the component, each pair compared once.
+
+    A component is dealt to blocks by its tokens, and every two blocks meet in one group of rows.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = ((r, raw) for b in batches for r, raw in zip(zip(*(b.column(c).to_pylist() for c in range(5)), strict=True), b.column(5), strict=True))
+        names, counts = [], []
+        for (_, i, j), own in groupby(rows, key=lambda r: r[0][:3]):
+            keys: tuple[list, list] = [], []
+            held: tuple[list, list] = [], []
+            for (_, _, _, block, key), raw in own:
+                side = int(block != i)
+                keys[side].append(key)
+                held[side].append(np.frombuffer(raw.as_buffer(), np.uint64))
+            x, y = (0, 0) if i == j else (0, 1)
+            if not held[x] or not held[y]:
+                continue
+            shared = shared_tokens(held[x], held[y])
+            nx, ny = (np.array([len(s) for s in held[k]]) for k in (x, y))
+            linked = 100 * shared >= LINK * (nx[:, None] + ny - shared)
+            if i == j:
+                np.fill_diagonal(linked, False)
+            for side, n in ((x, linked.sum(1)), (y, linked.sum(0)))[: 1 if i == j else 2]:
+                names += keys[side]
+                counts += n.tolist()
+            if len(names) > 10_000:
+                yield pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.array(counts, pa.int64())], ["key", "n"])
+                names, counts = [], []
+        if names:
+            yield pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.array(counts, pa.int64())], ["key", "n"])
+
+    blocks = named.groupBy("component").agg(F.ceil(F.sum("n") / BLOCK).cast("int").alias("blocks"), F.count("*").alias("classes")).where("classes > 1")
+    dealt = named.join(blocks, "component").withColumn("block", F.pmod(F.xxhash64("key"), "blocks").cast("int")).join(sets, "key")
+    meets = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("component", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "key", "tokens")
+    met = meets.repartition("component", "i", "j").sortWithinPartitions("component", "i", "j").mapInArrow(run, "key long, n long")
+    return settled(met.groupBy("key").agg(F.sum("n").alias("n_links")), f"{uri}/counted")
+
+
+def near_duplicates(docs: DataFrame, uri: str | None = None, *, id_col: str = "doc_id", text_col: str = "text", count: bool = True) -> DataFrame:
     """One row for each document: ``doc_id, n_shingles, component_id, n_links``.
 
     ``component_id`` is the least id that links reach, ``n_links`` the number of
-    links found between the document's set and different sets (links inside a
-    component that follow from others need not all be verified). A null or empty
-    text has no shingles and stands alone; equal texts are linked; rows of one
-    id count as one node; a null id keeps a null component; other columns are
-    ignored; an empty table gives no rows.
+    different sets that the document's set is linked to; without ``count`` there
+    is no ``n_links``. A null or empty text has no shingles and stands alone;
+    equal texts are linked; rows of one id count as one node; a null id keeps a
+    null component; other columns are ignored; an empty table gives no rows.
     """
     spark = docs.sparkSession
     at = uri or work_folder(spark, "near")
@@ -353,7 +445,7 @@ def near_duplicates(docs: DataFrame, uri: str | None = None, *, id_col: str = "d
     summary = summarise(rows, at)
     tiers = spark.sparkContext.broadcast(sketch_tiers(summary))
     every = summary.where("slice IS NULL").select("doc_id", "n", "key")
-    classes = every.where("n > 0 AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"))
+    classes = every.where("n > 0 AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"), F.max("n").alias("n"))
     buckets = 8 * int(spark.conf.get("spark.sql.shuffle.partitions"))
     found = settled(meet(postings(rows.where("doc_id IS NOT NULL"), tiers, buckets)), f"{at}/found")
     released(spark)
@@ -377,8 +469,15 @@ def near_duplicates(docs: DataFrame, uri: str | None = None, *, id_col: str = "d
     twice = every.where("n > 0").groupBy("doc_id").agg(F.count_distinct("key").alias("k")).where("k > 1").select("doc_id")
     tied = copies.join(twice, F.col("b") == F.col("doc_id"), "left_semi")
     found_components = components(named.select(F.col("ra").alias("a"), F.col("rb").alias("b")).unionByName(tied), at)
-    degree = links.select(F.explode(F.array("a", "b")).alias("key")).groupBy("key").agg(F.count("*").alias("n_links"))
-    told = classes.join(degree, "key", "left").join(found_components.withColumnRenamed("node", "rep"), "rep", "left").select("key", F.coalesce("component", "rep").alias("class_component"), F.coalesce("n_links", F.lit(0)).alias("class_links"))
-    out = every.join(told, "key", "left").join(found_components.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left")
     alone = F.col("n") == 0
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(alone, F.col("doc_id")).otherwise(F.coalesce(F.least("component", "class_component"), F.col("doc_id"))).alias("component_id"), F.when(alone, F.lit(0)).otherwise(F.col("class_links")).alias("n_links"))
+    told = classes.drop("n").join(found_components.withColumnRenamed("node", "rep"), "rep", "left").select("key", F.coalesce("component", "rep").alias("class_component"))
+    if count:
+        # every link of a class outside such components has been verified
+        placed = classes.join(found_components, F.col("rep") == F.col("node")).select("component", "key", "n")
+        crowded = placed.join(members.select(F.col("a").alias("key")).distinct(), "key", "left_semi").select("component").distinct()
+        counted = counted_links(placed.join(crowded, "component"), sets, at)
+        degree = links.select(F.explode(F.array("a", "b")).alias("key")).groupBy("key").agg(F.count("*").alias("n_found"))
+        told = told.join(degree, "key", "left").join(counted, "key", "left").select("key", "class_component", F.coalesce("n_links", "n_found", F.lit(0)).alias("class_links"))
+    out = every.join(told, "key", "left").join(found_components.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left")
+    own = F.when(alone, F.col("doc_id")).otherwise(F.coalesce(F.least("component", "class_component"), F.col("doc_id"))).alias("component_id")
+    return out.select("doc_id", F.col("n").alias("n_shingles"), own, *([F.when(alone, F.lit(0)).otherwise(F.col("class_links")).alias("n_links")] if count else []))

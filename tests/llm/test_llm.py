@@ -170,6 +170,25 @@ def test_components_equal_brute_force(spark, monkeypatch, many, rounds, tmp_path
     assert got == brute_components(texts)
 
 
+@pytest.mark.parametrize("block", [ngram_join.BLOCK, 700])
+def test_links_equal_brute_force(spark, monkeypatch, block, tmp_path):
+    monkeypatch.setattr(ngram_join, "BLOCK", block)
+    texts = near_texts(5, 4, 60)
+    sets = {i: frozenset(set_of(t)) for i, t in texts.items()}
+    linked = lambda x, y: x != y and 100 * len(x & y) >= 80 * len(x | y)
+    want = {i: sum(linked(x, y) for y in set(sets.values())) if x else 0 for i, x in sets.items()}
+    got = ngram_join.near_duplicates(spark.createDataFrame(list(texts.items()), "doc_id long, text string"), f"file://{tmp_path}/n")
+    assert max(want.values()) > ngram_join.MANY and {r["doc_id"]: r["n_links"] for r in got.collect()} == want
+
+
+def test_shared_tokens_equal_plain_overlaps(monkeypatch):
+    r = np.random.default_rng(0)
+    monkeypatch.setattr(ngram_join, "CELLS", 500)
+    x, y = ([np.unique(np.concatenate([r.choice(50, 20), r.integers(0, 3000, 60)])).astype(np.uint64) for _ in range(n)] for n in (90, 70))
+    assert ngram_join.shared_tokens(x, y).tolist() == [[ngram_join.overlap(a, b) for b in y] for a in x]
+    assert not ngram_join.shared_tokens([x[0]], [x[0] + np.uint64(5000)]).any()
+
+
 def test_prefixes_of_linked_sets_meet():
     r = np.random.default_rng(0)
     tiers = r.integers(0, 5, ngram_join.SLOTS).astype(np.uint32)
