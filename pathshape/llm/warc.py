@@ -250,7 +250,8 @@ def merge_level(runs: DataFrame, splitters: list[str], uri: str, level: int) ->
                 group = zlib.crc32(run.encode()) & 0x7FFFFFFF
                 for k, low in enumerate(bounds):
                     high = bounds[k + 1] if k + 1 < len(bounds) else None
-                    i = max(0, bisect.bisect_right(keys, low) - 1)
+                    # lines equal to low may begin before the first entry equal to it
+                    i = max(0, bisect.bisect_left(keys, low) - 1)
                     if keys and (high is None or keys[0] < high):
                         yield pa.RecordBatch.from_pydict({"range": pa.array([k], pa.int32()), "mix": pa.array([group], pa.int64()), "run": pa.array([run]), "start": pa.array([offsets[i]], pa.int64())})
 

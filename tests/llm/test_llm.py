@@ -432,6 +432,16 @@ def test_archives_of_odd_pages(spark, tmp_path, monkeypatch):
     assert warc.archive_round_trip(df.limit(0), f"file://{tmp_path}/e").count() == 0
 
 
+@pytest.mark.parametrize("ranges", [2, 7])
+def test_equal_lines_over_many_index_entries(spark, tmp_path, ranges):
+    rows = [(None, "http://a.b/", "x")] * 1500 + [(i, f"http://c.d/{i % 3}", "y") for i in range(40)] + [(7, "http://e.f/", "z")] * 700
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(1)
+    at = f"file://{tmp_path}/w"
+    index = warc.index_captures(warc.merge_index(warc.write_archives(df, at), at, ranges), at)
+    got = Counter((r["url_key"], r["page_id"]) for r in index.collect())
+    assert got == Counter((warc.url_key(u), p) for p, u, _ in rows)
+
+
 def test_loser_tree_merges():
     r = random.Random(0)
     for k in (0, 1, 2, 3, 7, 16):
