@@ -195,6 +195,13 @@ def cosines(x: np.ndarray, q: np.ndarray) -> np.ndarray:
     return np.clip((x * q).sum(1) / (np.sqrt((x * x).sum(1)) * np.sqrt((q * q).sum())), -1, 1)
 
 
+def best_ids(ids: np.ndarray, scores: np.ndarray, k: int) -> np.ndarray:
+    """Places of the best ``k`` ids, each once by its best score, ties to the smaller id."""
+    order = np.lexsort((ids, -scores))
+    first = np.unique(ids[order], return_index=True)[1]
+    return order[np.sort(first)[:k]]
+
+
 def nearest(vectors: DataFrame, *, every: int = 50, k: int = 5, id_col: str = "vec_id", vector_col: str = "embedding", ratio: float | None = None, lists: int | None = None, uri: str | None = None) -> DataFrame:
     """``query_id, rank, vec_id, score``: the ``k`` nearest found by cosine, ties to the smaller id.
 
@@ -277,20 +284,24 @@ def read_lists(index: DataFrame, asked: DataFrame, shared, dim: int, ratio: floa
     theirs = wants.join(F.broadcast(parts), "list").withColumn("turn", F.pmod(F.xxhash64("query_id"), "turns").cast("int")).withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
 
     def compare(left: pa.Table, right: pa.Table) -> pa.Table:
+        left = left.sort_by("vec_id")
         ids = left.column("vec_id").to_numpy()
         out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         if left.num_rows and right.num_rows:
             x = matrix(left.column("v"), dim)
             ux, q = unit(x), matrix(right.column("q"), dim)
             rough = unit(q) @ ux.T
+            starts = np.flatnonzero(np.concatenate([[True], ids[1:] != ids[:-1]]))
             names, floor = right.column("query_id").to_numpy(), right.column("least").to_numpy()
             hopes = np.flatnonzero((rough >= floor[:, None] - 1e-9).any(1))
             for i, name in zip(hopes.tolist(), names[hopes].tolist(), strict=True):
                 s = np.where(ids == name, -np.inf, rough[i])
-                least = max(floor[i], np.partition(s, len(s) - k)[len(s) - k] if len(s) > k else -np.inf)
+                # an id counts once, by its best row
+                own = np.maximum.reduceat(s, starts)
+                least = max(floor[i], np.partition(own, len(own) - k)[len(own) - k] if len(own) > k else -np.inf)
                 some = np.flatnonzero((s >= least - 1e-9) & (ids != name))
                 exact = cosines(x[some], q[i])
-                best = np.lexsort((ids[some], -exact))[:k]
+                best = best_ids(ids[some], exact, k)
                 out.append((np.full(len(best), name), ids[some[best]], exact[best]))
         join = lambda j, t: pa.array(np.concatenate([o[j] for o in out]) if out else [], t)
         return pa.table({"query_id": join(0, pa.int64()), "vec_id": join(1, pa.int64()), "score": join(2, pa.float64())})
@@ -321,11 +332,10 @@ def recall(found: DataFrame, vectors: DataFrame, *, every: int = 50, k: int = 5,
                     if len(own) != dim or not (ids != name).any():
                         continue
                     s = np.where(ids == name, -np.inf, cosines(x, own))
-                    top = np.lexsort((ids, -s))[:k]
+                    top = best_ids(ids, s, k)
                     top = top[ids[top] != name]
                     yield pa.RecordBatch.from_pydict({"query_id": np.full(len(top), name), "vec_id": ids[top], "score": s[top]})
 
-    order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    truth = rows.mapInArrow(best, "query_id long, vec_id long, score double").withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "vec_id")
+    truth = best_of(rows.mapInArrow(best, "query_id long, vec_id long, score double"), k).select("query_id", "vec_id")
     hit = truth.join(found.select("query_id", "vec_id"), ["query_id", "vec_id"], "left_semi").count()
     return hit / max(1, truth.count())

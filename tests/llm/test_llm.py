@@ -480,6 +480,14 @@ def test_odd_vectors(spark):
     assert neighbours.nearest(df.limit(0)).count() == 0
 
 
+def test_repeated_ids_push_no_neighbour_out(spark):
+    rows = [(50, [1.0, 0.0])] + [(1, [1.0, 0.01])] * 6 + [(i, [1.0, 0.1 * i]) for i in range(2, 9)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = neighbours.nearest(df, lists=1).persist()
+    assert [r["vec_id"] for r in got.orderBy("rank").collect()] == [1, 2, 3, 4, 5] and neighbours.recall(got, df) == 1
+    assert neighbours.recall(got.where("rank = 1"), df) == 0.2
+
+
 def test_graph_reaches_the_nearest_centres():
     r = np.random.default_rng(0)
     c = neighbours.Centres.fitted(r.normal(size=(6000, 8)), 300)
