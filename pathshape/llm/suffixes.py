@@ -290,7 +290,7 @@ def compare_suffixes(contexts: DataFrame) -> DataFrame:
 
 
 def unit_contexts(rows: DataFrame, wanted: DataFrame) -> DataFrame:
-    """``row, anchor, alone, crowded, left, right`` of the wanted units (``row, place, alone, crowded``), read from their texts."""
+    """``row, place, anchor, alone, crowded, left, right`` of the wanted units (``row, place, alone, crowded``), read from their texts."""
     by_row = wanted.groupBy("row").agg(F.collect_list(F.struct("place", "alone", "crowded")).alias("want"))
     joined = rows.join(by_row, "row")
 
@@ -300,7 +300,7 @@ def unit_contexts(rows: DataFrame, wanted: DataFrame) -> DataFrame:
                 p0, p1, anchor, _, _ = find_units(data, ends)
                 k = np.searchsorted(ends, p0, side="right") - 1
                 place = (p0 - ends[k] + offset[k]) << 8 | p1 - p0
-                out: dict[str, list] = {"row": [], "anchor": [], "alone": [], "crowded": [], "left": [], "right": []}
+                out: dict[str, list] = {"row": [], "place": [], "anchor": [], "alone": [], "crowded": [], "left": [], "right": []}
                 keys = part.column(0).to_pylist()
                 raw = data.tobytes()
                 bounds = np.searchsorted(k, np.arange(len(row) + 1))
@@ -310,15 +310,16 @@ def unit_contexts(rows: DataFrame, wanted: DataFrame) -> DataFrame:
                         if (w := want.get(int(place[u]))) is not None:
                             a = int(anchor[u])
                             out["row"].append(keys[i])
+                            out["place"].append(w["place"])
                             out["anchor"].append(a - int(ends[j]) + int(offset[j]))
                             out["alone"].append(w["alone"])
                             out["crowded"].append(w["crowded"])
                             out["left"].append(raw[int(p0[u]) : a])
                             out["right"].append(raw[a : int(p1[u]) + SPAN])
                 if out["row"]:
-                    yield pa.RecordBatch.from_pydict(out, pa.schema([("row", pa.int64()), ("anchor", pa.int64()), ("alone", pa.bool_()), ("crowded", pa.bool_()), ("left", pa.binary()), ("right", pa.binary())]))
+                    yield pa.RecordBatch.from_pydict(out, pa.schema([("row", pa.int64()), ("place", pa.int64()), ("anchor", pa.int64()), ("alone", pa.bool_()), ("crowded", pa.bool_()), ("left", pa.binary()), ("right", pa.binary())]))
 
-    return joined.select("row", "text", "want").mapInArrow(run, "row long, anchor long, alone boolean, crowded boolean, left binary, right binary")
+    return joined.select("row", "text", "want").mapInArrow(run, "row long, place long, anchor long, alone boolean, crowded boolean, left binary, right binary")
 
 
 def repeated_spans(rows: DataFrame, uri: str) -> DataFrame:
@@ -333,7 +334,8 @@ def repeated_spans(rows: DataFrame, uri: str) -> DataFrame:
     marked = settled(marked, f"{uri}/marked")
     released(spark)
     wanted = marked.where("mixed AND speaks").select("row", "place", (~F.col("full")).alias("alone"), "crowded").distinct()
-    contexts = settled(unit_contexts(rows, wanted).dropDuplicates(["row", "anchor"]), f"{uri}/contexts")
+    # a piece's end cuts the windows of one anchor into two units, so a unit is named by its place
+    contexts = settled(unit_contexts(rows, wanted).dropDuplicates(["row", "place"]).drop("place"), f"{uri}/contexts")
     released(spark)
     order = [F.substring("right", 1, GRAM), F.when(F.col("crowded"), F.col("right")), F.when(F.col("crowded"), F.col("left"))]
     dealt = contexts.repartitionByRange(*order).sortWithinPartitions("right")

@@ -294,6 +294,17 @@ def test_long_texts_are_cut_into_pieces(spark, monkeypatch):
     assert sorted(seen) == list(range(len(data) - 199))
 
 
+def test_repeats_across_pieces_equal_brute_force(spark, tmp_path):
+    r = random.Random(0)
+    run = lambda n: bytes(r.choices(range(97, 123), k=n))
+    long = run(suffixes.PIECE + 2000)
+    texts = {0: long, 1: run(300) + long[suffixes.PIECE - 20 : suffixes.PIECE + 220] + run(300), 2: run(500)}
+    want = brute_removal(texts)
+    assert want[0][1:3] == (240, 1)
+    got = suffixes.dedup_substrings(spark.createDataFrame([(i, t.decode()) for i, t in texts.items()], "doc_id long, text string"), f"file://{tmp_path}/s")
+    assert {x["doc_id"]: tuple(x)[1:] for x in got.collect()} == want
+
+
 def test_substrings_of_odd_tables(spark, tmp_path):
     got = suffixes.dedup_substrings(odd(spark), f"file://{tmp_path}/o", keep="text", carry=("lang", "row", "component")).collect()
     assert len(got) == len(ODD_TEXTS) + 3 and all(r["text"] == "" for r in got if r["doc_id"] in (8, 9)) and {r["component"] for r in got} == {"q", None}
