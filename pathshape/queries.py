@@ -556,6 +556,12 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return assign(units, best).groupBy("cluster").agg(F.count("*").alias("paths"), F.avg("score").alias("mean_distance"), F.max("score").alias("farthest"))
 
 
+#: The experiments with all their sets, values, numbers of clusters and runs.
+EXPERIMENTS = [workloads.recovery_table, workloads.beta_study, workloads.selection_table, workloads.selection_by_smoothing, workloads.field_set, workloads.stair_set, workloads.prior_ablation]
+#: Shrunken forms, for tests only.
+SMALL = [recovery_table_small, beta_study_small, selection_table_small, selection_by_smoothing_small, field_set_small, stair_set_small, prior_ablation_small]
+
+
 def all_queries() -> dict:
     named = [
         chord_parameter_events, time_parameter_events, unit_parameter_events, tie_merge_orders, resample_grid_events, line_angles_orders, polyline_angles_events, spline_angles_events, spline_angles_parts,
@@ -563,8 +569,8 @@ def all_queries() -> dict:
         mdl_terms_events, mdl_terms_plus_one_events, characteristic_points_events, characteristic_points_suppliers, optimal_points_typed, suggested_dimension, clock_angles, circular_mean_by_type, resultant_by_type,
         pair_distance_topk, kmeans_assign_clock, kmeans_iterate_clock, kmeans_engine_clock, kmeans_distortion_clock, kmeans_recentre_clock, kmeans_embeddings, kmeans_empty_farthest, kmeans_random_seeds,
         kmeans_squared_seeds, kmeans_oversampled_seeds, kmeanspp_seeds_clock, euclid_kmeans_clock, mllib_kmeans_embeddings, cn_logdensity_clock, responsibilities_clock, cn_full_kernel_clock, factor_centroids, mixture_state_events,
-        unit_vectors_clock, factor_w_step_clock, elbow_table, mdl_table, consistency_direct, consistency_contingency, exact_recovery_embeddings, purity_embeddings, ari_embeddings, nmi_embeddings, recovery_table_small,
-        beta_study_small, selection_table_small, selection_by_smoothing_small, field_set_small, stair_set_small, prior_ablation_small, auto_dimension, cluster_profile_rollup, profile_pivot, asof_event_order,
+        unit_vectors_clock, factor_w_step_clock, elbow_table, mdl_table, consistency_direct, consistency_contingency, exact_recovery_embeddings, purity_embeddings, ari_embeddings, nmi_embeddings, *EXPERIMENTS,
+        auto_dimension, cluster_profile_rollup, profile_pivot, asof_event_order,
         interval_overlap, semi_long_paths, anti_short_paths, set_ops_runs, moving_direction_window, session_gap_paths, top_outliers, json_props_angles, stream_daily_direction, stream_sliding_direction, stream_sessions,
         sql_functions_clock,
     ]

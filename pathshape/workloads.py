@@ -101,9 +101,9 @@ def field_set(spark: SparkSession, sf_dir: str, ks: list[int] | None = None, res
 
 
 def stair_set(spark: SparkSession, sf_dir: str, ks: list[int] | None = None, restarts: int = 20) -> DataFrame:
-    """The first 90 customers' order curves with at least four orders, 50 angles, p = 0.01."""
+    """All customers' order curves with at least four orders, 50 angles, p = 0.01."""
     curves = paths.orders_curve(spark, sf_dir)
-    long = curves.groupBy("path_id").agg(F.count("*").alias("n")).where("n >= 4").orderBy("path_id").limit(90)
+    long = curves.groupBy("path_id").agg(F.count("*").alias("n")).where("n >= 4")
     units = settled_units(shape_vectors(curves.join(long, "path_id", "left_semi"), 50, 0.01))
     return criteria(spark, units, ks or list(range(1, 13)), restarts)
 
