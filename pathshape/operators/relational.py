@@ -75,6 +75,18 @@ def nearest_paths(shapes: DataFrame, queries: DataFrame, k: int = 3) -> DataFram
     return pairs.withColumn("place", F.row_number().over(w)).where(F.col("place") <= k)
 
 
+def nearest_in_blocks(shapes: DataFrame, queries: DataFrame, k: int = 3, block: int = 4096) -> DataFrame:
+    """``query_id, place, path_id, score``: nearest shapes of any number of queries, which meet parts of all rows in blocks."""
+    turns = max(1, -(-queries.count() // block))
+    parts = int(shapes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    q = queries.select(F.col("path_id").alias("query_id"), F.col("omega").alias("q"), F.pmod(F.xxhash64("path_id"), F.lit(turns)).cast("int").alias("turn"))
+    q = q.withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
+    rows = shapes.withColumn("part", F.pmod(F.xxhash64("path_id"), F.lit(parts)).cast("int")).withColumn("turn", F.explode(F.sequence(F.lit(0), F.lit(turns - 1))))
+    pairs = rows.join(q, ["part", "turn"]).where("path_id <> query_id").select("query_id", "path_id", F.round(C.shape_distance("omega", "q"), 9).alias("score"))
+    w = Window.partitionBy("query_id").orderBy("score", "path_id")
+    return pairs.withColumn("place", F.row_number().over(w)).where(F.col("place") <= k)
+
+
 def props_by_type(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = table(spark, sf_dir, "events").select("event_type", F.from_json("props", "k INT")["k"].alias("k"))
     a = 2 * math.pi * F.pmod("k", F.lit(12)) / 12

@@ -223,6 +223,8 @@ def oracle_sql() -> dict[str, str]:
         "resultant_by_type": f"SELECT event_type, {r(length('', 'count(*)'))} AS resultant, {r(length('value * ', 'sum(value)'))} AS weighted FROM ({day_angle}) GROUP BY 1",
         "pair_distance_topk": f"""WITH {CLOCK}, q AS (SELECT path_id AS query_id, omega AS mu FROM clock ORDER BY path_id LIMIT 3), d AS (SELECT query_id, path_id, round({gap('omega', 'mu')}, 9) AS score FROM clock CROSS JOIN q WHERE path_id <> query_id)
             SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score, path_id) AS INT) AS place, path_id, {r('score')} AS score FROM d QUALIFY place <= 3""",
+        "pair_distance_every_50": f"""WITH {CLOCK}, q AS (SELECT path_id AS query_id, omega AS mu FROM clock WHERE path_id % 50 = 0), d AS (SELECT query_id, path_id, round({gap('omega', 'mu')}, 9) AS score FROM clock CROSS JOIN q WHERE path_id <> query_id)
+            SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score, path_id) AS INT) AS place, path_id, {r('score')} AS score FROM d QUALIFY place <= 3""",
         "kmeans_assign_clock": iterate(3, 0), "kmeans_iterate_clock": iterate(3, 5), "kmeans_engine_clock": iterate(3, 5),
         "kmeans_distortion_clock": f"WITH {CLOCK}, {start(3)}, {nearest('a', 'c0')} SELECT w.cluster AS cluster, count(*) AS n, {r('sum(w.score)', 5)} AS distortion FROM a GROUP BY 1",
         "kmeans_recentre_clock": f"WITH {CLOCK}, {start(3)}, {nearest('a', 'c0')}, {recentred('c1', 'a')} SELECT cluster, n, CAST(pos AS INT) AS pos, {r('m')} AS mu FROM (SELECT cluster, n, unnest(range(0, 5)) AS pos, unnest(mu) AS m FROM c1)",

@@ -200,6 +200,12 @@ def pair_distance_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return relational.nearest_paths(s, s.orderBy("path_id").limit(3)).select("query_id", "place", "path_id", R("score").alias("score"))
 
 
+def pair_distance_every_50(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The nearest shapes of every shape whose id is divisible by 50, against all rows."""
+    s = paths.clock_angles(spark, sf_dir)
+    return relational.nearest_in_blocks(s, s.where("path_id % 50 = 0")).select("query_id", "place", "path_id", R("score").alias("score"))
+
+
 def kmeans_assign_clock(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = paths.clock_angles(spark, sf_dir)
     return kmeans.assign_native(s, kmeans.first_centroids(s, CLOCK_K)).select("path_id", F.col("cluster").cast("long").alias("cluster"), R("score").alias("score"))
@@ -567,7 +573,7 @@ def all_queries() -> dict:
         chord_parameter_events, time_parameter_events, unit_parameter_events, tie_merge_orders, resample_grid_events, line_angles_orders, polyline_angles_events, spline_angles_events, spline_angles_parts,
         spline_angles_typed, spline_angles_turns, spline_angles_texts, smoothing_sweep_events, rotation_free_embeddings, angle_differences_embeddings, translation_scale_check, rotation_check, segment_distances_events,
         mdl_terms_events, mdl_terms_plus_one_events, characteristic_points_events, characteristic_points_suppliers, optimal_points_typed, suggested_dimension, clock_angles, circular_mean_by_type, resultant_by_type,
-        pair_distance_topk, kmeans_assign_clock, kmeans_iterate_clock, kmeans_engine_clock, kmeans_distortion_clock, kmeans_recentre_clock, kmeans_embeddings, kmeans_empty_farthest, kmeans_random_seeds,
+        pair_distance_topk, pair_distance_every_50, kmeans_assign_clock, kmeans_iterate_clock, kmeans_engine_clock, kmeans_distortion_clock, kmeans_recentre_clock, kmeans_embeddings, kmeans_empty_farthest, kmeans_random_seeds,
         kmeans_squared_seeds, kmeans_oversampled_seeds, kmeanspp_seeds_clock, euclid_kmeans_clock, mllib_kmeans_embeddings, cn_logdensity_clock, responsibilities_clock, cn_full_kernel_clock, factor_centroids, mixture_state_events,
         unit_vectors_clock, factor_w_step_clock, elbow_table, mdl_table, consistency_direct, consistency_contingency, exact_recovery_embeddings, purity_embeddings, ari_embeddings, nmi_embeddings, *EXPERIMENTS,
         auto_dimension, cluster_profile_rollup, profile_pivot, asof_event_order,
