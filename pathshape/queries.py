@@ -542,7 +542,7 @@ def stream_sliding_direction(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stream_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .streaming import paths as streams
 
-    return streams.once(streams.session_paths(streams.event_stream(spark, sf_dir)), "append").select("user_id", "first", "n")
+    return streams.once(streams.session_paths(streams.event_stream(spark, sf_dir), late=None)).select("user_id", "first", "n")
 
 
 def sql_functions_clock(spark: SparkSession, sf_dir: str) -> DataFrame:

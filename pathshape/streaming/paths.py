@@ -42,11 +42,12 @@ def once(frame: DataFrame, mode: str = "complete") -> DataFrame:
     return frame.sparkSession.table(name)
 
 
-def session_paths(events: DataFrame, gap: str = "12 hours", late: str = "2 hours") -> DataFrame:
-    """``user_id, first, n, pts``: each user's sessions with their points, told once they have ended."""
+def session_paths(events: DataFrame, gap: str = "12 hours", late: str | None = "2 hours") -> DataFrame:
+    """``user_id, first, n, pts``: each user's sessions with their points, told once they have ended; without ``late`` no event is too late."""
     w = F.session_window("ts", gap)
     points = F.array_sort(F.collect_list(F.struct("ts", "event_id", "value", "event_type")))
-    return events.withWatermark("ts", late).groupBy(w.alias("w"), "user_id").agg(F.count("*").alias("n"), points.alias("pts")).select("user_id", F.col("w.start").alias("first"), "n", "pts")
+    events = events.withWatermark("ts", late) if late else events
+    return events.groupBy(w.alias("w"), "user_id").agg(F.count("*").alias("n"), points.alias("pts")).select("user_id", F.col("w.start").alias("first"), "n", "pts")
 
 
 class PathBuilder(StatefulProcessor):

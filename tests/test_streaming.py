@@ -41,6 +41,16 @@ def test_late_events_are_dropped(spark, in_files):
     assert kept.select("event_id").distinct().count() == kept.count() == 300
 
 
+def test_all_sessions_come_out(spark, sf_dir, in_files):
+    from pathshape import queries
+
+    told = lambda rows: sorted((r["user_id"], r["first"], r["n"]) for r in rows.collect())
+    batch = lambda e: told(e.withColumn("ts", F.col("ts").cast("timestamp")).groupBy(F.session_window("ts", "12 hours").alias("w"), "user_id").agg(F.count("*").alias("n")).select("user_id", F.col("w.start").alias("first"), "n"))
+    assert told(queries.stream_sessions(spark, sf_dir)) == batch(paths.table(spark, sf_dir, "events"))
+    files = spark.read.option("recursiveFileLookup", "true").parquet(str(in_files))
+    assert told(streams.once(streams.session_paths(read(spark, in_files), late=None))) == batch(files)
+
+
 def test_built_paths_equal_the_batch(spark, in_files):
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     try:
