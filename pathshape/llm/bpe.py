@@ -30,6 +30,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from tokenizers.pre_tokenizers import ByteLevel
 
+from .shingles import mixed, odd
+
 #: The byte-level pre-tokenizer's pattern, white space as Unicode's property has it. A fixed value.
 WORDS = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\p{White_Space}\p{L}\p{N}]+|\p{White_Space}+(?!\P{White_Space})|\p{White_Space}+")
 #: The same words, found faster, for texts that hold none of UNUSUAL.
@@ -37,8 +39,13 @@ PLAIN_WORDS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?[^\W\d_]+| ?\d+| ?(?:[^\s\w
 #: Characters for which the two patterns may differ: all but common letters, digits and punctuation.
 UNUSUAL = re.compile("[^\t-\r -~¡-©«-±À-ȳЀ-ҁҊ-ԯ‐-‧‰-⁞]")
 
-#: A worker forgets its words beyond this many, so that its memory stays bounded.
-KEPT_WORDS = 500_000
+#: Words that a worker keeps, and tokens of all of them, before it forgets them; fixed, so that its memory stays bounded.
+KEPT_WORDS, KEPT_TOKENS = 600_000, 4_000_000
+#: Words looked up at once, and characters of a text that are cut into words at once.
+LOOKED_UP, STRETCH = 1 << 17, 1 << 20
+#: A place between two words, whatever stands around it: the space goes with the second one.
+SEAM = re.compile("[a-z] [a-z]")
+LETTER, DIGIT, SPACE, OTHER, BETWEEN, STRANGE = range(6)
 
 
 def words(text: str) -> list[str]:
@@ -77,6 +84,10 @@ class Vocabulary:
             self.bytes_of[i] = b
         for s, i in self.added.items():
             self.bytes_of[i] = s.encode()
+        #: All tokens' bytes, one after another, and where each stands.
+        self.pool = np.frombuffer(b"".join(self.bytes_of), np.uint8)
+        self.pool_size = np.fromiter(map(len, self.bytes_of), np.int64, size)
+        self.pool_at = np.cumsum(self.pool_size) - self.pool_size
         self.cut_added = regex.compile("(" + "|".join(map(regex.escape, sorted(self.added, key=len, reverse=True))) + ")") if self.added else None
         #: (left id, right id) -> (rank, merged id)
         self.merges: dict[tuple[int, int], tuple[int, int]] = {}
@@ -181,41 +192,211 @@ def vocabulary(path: str) -> Vocabulary:
     return Vocabulary(path)
 
 
+@lru_cache(maxsize=1)
+def kinds() -> tuple[np.ndarray, np.ndarray]:
+    """The kind of each usual character, and a random number for each; the last entry stands for all others."""
+    top = 0x2060
+    kind = np.full(top + 1, STRANGE, np.uint8)
+    for c in map(chr, range(top)):
+        if not UNUSUAL.match(c):
+            kind[ord(c)] = LETTER if c.isalpha() else DIGIT if c.isdigit() else SPACE if c.isspace() else OTHER
+    kind[0] = BETWEEN
+    return kind, mixed(np.arange(top + 1, dtype=np.uint64) + np.uint64(0xB9E))
+
+
+def word_starts(points: np.ndarray, kind: np.ndarray) -> np.ndarray:
+    """Whether a word of the pre-tokenizer's pattern begins at each character of usual texts, with BETWEEN around them."""
+    start = np.ones(len(points), bool)
+    start[1:] = kind[1:] != kind[:-1]
+    start |= kind == BETWEEN
+    # the last white space before something else stands alone, or leads it if it is a space
+    last = np.zeros(len(points), bool)
+    last[:-1] = (kind[:-1] == SPACE) & (kind[1:] < BETWEEN) & (kind[1:] != SPACE)
+    start |= last
+    start[1:] &= ~(last[:-1] & (points[:-1] == 32))
+    quote = np.flatnonzero((points[:-1] == 39) & start[:-1] & (kind[1:] == LETTER)) if len(points) else []
+    if len(quote):
+        one, two = points[quote + 1], np.append(points, 0)[quote + 2]
+        short = np.isin(one, [ord(c) for c in "stmd"])
+        long = np.zeros(len(quote), bool)
+        for x, y in ("re", "ve", "ll"):
+            long |= (one == ord(x)) & (two == ord(y))
+        start[quote[short | long] + 1] = False
+        after = np.concatenate([quote[short] + 2, quote[long] + 3])
+        start[after[after < len(points)]] = True
+    return start
+
+
+class WordTable:
+    """Token ids of words by the words' 64-bit hashes, in arrays of fixed size, many words at once."""
+
+    def __init__(self, words: int = KEPT_WORDS, tokens: int = KEPT_TOKENS):
+        self.mask = np.uint64((1 << (2 * words - 1).bit_length()) - 1)
+        self.most = words, tokens
+        self.clear()
+
+    def clear(self) -> None:
+        size = int(self.mask) + 1
+        self.keys, self.at, self.size = np.zeros(size, np.uint64), np.zeros(size, np.int32), np.zeros(size, np.int32)
+        self.ids = np.zeros(1 << 16, np.uint32)
+        self.words = self.tokens = 0
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """The slot of each key, or -1."""
+        slot = (keys & self.mask).astype(np.int64)
+        held = self.keys[slot]
+        out = np.where(held == keys, slot, -1)
+        open_ = np.flatnonzero((held != keys) & (held != 0))
+        while len(open_):
+            slot[open_] = slot[open_] + 1 & int(self.mask)
+            held = self.keys[slot[open_]]
+            hit = held == keys[open_]
+            out[open_[hit]] = slot[open_[hit]]
+            open_ = open_[~hit & (held != 0)]
+        return out
+
+    def add(self, keys: np.ndarray, ids: list[bytes]) -> None:
+        """Keep new distinct keys; those kept before go if there is no room."""
+        size = np.fromiter((len(x) // 4 for x in ids), np.int64, len(ids))
+        if self.words + len(keys) > self.most[0] or self.tokens + size.sum() > self.most[1]:
+            self.clear()
+        flat = np.frombuffer(b"".join(ids), np.uint32)
+        need = self.tokens + len(flat)
+        if need > len(self.ids):
+            self.ids = np.concatenate([self.ids[: self.tokens], np.zeros(max(need, 2 * len(self.ids)) - self.tokens, np.uint32)])
+        self.ids[self.tokens : need] = flat
+        begin = self.tokens + np.cumsum(size) - size
+        self.words, self.tokens = self.words + len(keys), need
+        left, slot = np.arange(len(keys)), (keys & self.mask).astype(np.int64)
+        while len(left):
+            free = np.flatnonzero(self.keys[slot[left]] == 0)
+            _, first = np.unique(slot[left[free]], return_index=True)
+            put = left[free[first]]
+            self.keys[slot[put]], self.at[slot[put]], self.size[slot[put]] = keys[put], begin[put], size[put]
+            left = np.setdiff1d(left, put, assume_unique=True)
+            slot[left] = slot[left] + 1 & int(self.mask)
+
+
+def ragged(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The places of many runs, one run after another."""
+    ends = np.cumsum(sizes)
+    return np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(starts - ends + sizes, sizes)
+
+
 class Encoder:
-    """Encodes whole texts; words that it has met are looked up."""
+    """Encodes whole texts; words that it has met are looked up, many at once.
+
+    Words are known by a 64-bit hash while a worker keeps them. Texts with
+    characters of UNUSUAL or added tokens take a plain path, word by word.
+    """
 
     def __init__(self, path: str):
         self.vocab = vocabulary(path)
+        self.table = WordTable()
         self.known: dict[str, bytes] = {}
+        self.kept = 0
 
-    def learn(self, fresh: list[str]) -> None:
-        for w, ids in zip(fresh, self.vocab.encoded([w.encode() for w in fresh]), strict=True):
-            self.known[w] = array("I", ids).tobytes()
+    def learned(self, fresh: list[str]) -> list[bytes]:
+        """The ids of words that weren't met."""
+        return [array("I", ids).tobytes() for ids in self.vocab.encoded([w.encode() for w in fresh])]
 
     def parts(self, text: str) -> list[str]:
         """A text cut at added tokens, which stand at odd places."""
         return self.vocab.cut_added.split(text) if self.vocab.cut_added is not None else [text]
 
-    def __call__(self, texts: list[str]) -> list[bytes]:
-        """Little-endian 32-bit ids of each text."""
-        added = self.vocab.cut_added
-        cut = [words(t) if added is None or not added.search(t) else None for t in texts]
-        rare = {k: [words(p) if j % 2 == 0 else p for j, p in enumerate(self.parts(t))] for k, (t, c) in enumerate(zip(texts, cut, strict=True)) if c is None}
-        every = [*(c for c in cut if c is not None), *(p for parts in rare.values() for p in parts[::2])]
-        seen = set().union(*every)
-        fresh = seen - self.known.keys()
+    def plain(self, cut: list[str]) -> bytes:
+        """The ids of a list of words, from a dictionary."""
+        fresh = list(set(cut) - self.known.keys())
         if fresh:
-            if len(self.known) + len(fresh) > KEPT_WORDS:
+            if self.kept > 4 * KEPT_TOKENS:
                 self.known.clear()
-                fresh = seen
-            self.learn(list(fresh))
-        get = self.known.__getitem__
-        return [b"".join(map(get, c)) if c is not None else b"".join(b"".join(map(get, p)) if j % 2 == 0 else self.vocab.added[p].to_bytes(4, "little") for j, p in enumerate(rare[k])) for k, c in enumerate(cut)]
+                self.kept, fresh = 0, list(set(cut))
+            ids = self.learned(fresh)
+            self.known.update(zip(fresh, ids, strict=True))
+            self.kept += sum(map(len, fresh)) + sum(map(len, ids)) + 100 * len(fresh)
+        return b"".join(map(self.known.__getitem__, cut))
+
+    def slow(self, text: str) -> bytes:
+        return b"".join(self.plain(words(p)) if j % 2 == 0 else self.vocab.added[p].to_bytes(4, "little") for j, p in enumerate(self.parts(text)))
+
+    def fast(self, texts: list[str]) -> list[bytes] | None:
+        """The ids of usual texts without zero characters; None if one isn't usual."""
+        kind_of, number = kinds()
+        joined = "\0".join(texts)
+        points = np.frombuffer(joined.encode("utf-32-le"), "<u4")
+        kind = kind_of[np.minimum(points, len(kind_of) - 1)]
+        if (kind == STRANGE).any() or np.count_nonzero(kind == BETWEEN) != max(0, len(texts) - 1):
+            return None
+        begin = np.flatnonzero(word_starts(points, kind))
+        if not len(begin):
+            return [b""] * len(texts)
+        length = np.diff(begin, append=len(points))
+        keys = mixed(np.add.reduceat(number[points] * powers_to(int(length.max()))[ragged(np.zeros(len(begin), np.int64), length)], begin))
+        keys[keys == 0] = 1
+        between = kind[begin] == BETWEEN
+        text_of = np.cumsum(between)[~between]
+        begin, length, keys = begin[~between], length[~between], keys[~between]
+        ids, sizes = [], []
+        for a in range(0, len(keys), LOOKED_UP):
+            some = keys[a : a + LOOKED_UP]
+            slot = self.table.find(some)
+            while len(lost := np.flatnonzero(slot < 0)):
+                fresh, first = np.unique(some[lost], return_index=True)
+                spot = a + lost[first]
+                self.table.add(fresh, self.learned([joined[x : x + n] for x, n in zip(begin[spot].tolist(), length[spot].tolist(), strict=True)]))
+                slot = self.table.find(some)
+            sizes.append(self.table.size[slot])
+            ids.append(self.table.ids[ragged(self.table.at[slot], sizes[-1])])
+        if not ids:
+            return [b""] * len(texts)
+        raw = np.concatenate(ids).tobytes()
+        ends = np.concatenate([[0], np.cumsum(np.bincount(text_of, np.concatenate(sizes), len(texts)).astype(np.int64))]) * 4
+        return [raw[a:b] for a, b in zip(ends[:-1].tolist(), ends[1:].tolist(), strict=True)]
+
+    def __call__(self, texts: list[str]) -> list[bytes]:
+        """Little-endian 32-bit ids of each text."""
+        held = {k for k, t in enumerate(texts) if any(x in t for x in self.vocab.added)}
+        cut = [[] if k in held else stretches(t) for k, t in enumerate(texts)]
+        flat = [p for parts in cut for p in parts]
+        groups = [flat] if sum(map(len, flat)) <= 2 * STRETCH else [[p] for p in flat]
+        made: list[bytes] = []
+        for group in groups:
+            ids = self.fast(group)
+            if ids is None:
+                usual = [not UNUSUAL.search(p) for p in group]
+                quick = iter(self.fast([p for p, u in zip(group, usual, strict=True) if u]) or ())
+                ids = [next(quick) if u else self.plain(words(p)) for p, u in zip(group, usual, strict=True)]
+            made += ids
+        each = iter(made)
+        return [self.slow(t) if k in held else b"".join([next(each) for _ in parts]) for k, (t, parts) in enumerate(zip(texts, cut, strict=True))]
+
+
+def powers_to(n: int) -> np.ndarray:
+    """Odd multipliers of the first ``n`` characters of a word, at least."""
+    return multipliers(max(4096, 1 << (n - 1).bit_length()))
+
+
+multipliers = lru_cache(maxsize=2)(odd)
+
+
+def stretches(text: str) -> list[str]:
+    """A long text in parts that end between words."""
+    out, at = [], 0
+    while len(text) - at > STRETCH and (m := SEAM.search(text, at + STRETCH)):
+        out.append(text[at : m.start() + 1])
+        at = m.start() + 1
+    return [*out, text[at:]] if out else [text]
 
 
 def decoded(vocab: Vocabulary, ids: bytes) -> str:
     """The text of little-endian ids; bytes that are no UTF-8 become replacement characters."""
-    return b"".join(map(vocab.bytes_of.__getitem__, np.frombuffer(ids, "<u4").tolist())).decode("utf-8", "replace")
+    return decoded_bytes(vocab, ids).decode("utf-8", "replace")
+
+
+def decoded_bytes(vocab: Vocabulary, ids: bytes) -> bytes:
+    """The bytes of little-endian ids, put together a stretch at a time."""
+    many = np.frombuffer(ids, "<u4")
+    return b"".join(vocab.pool[ragged(vocab.pool_at[x], vocab.pool_size[x])].tobytes() for a in range(0, len(many), STRETCH) if len(x := many[a : a + STRETCH]))
 
 
 def default_vocabulary() -> str:
@@ -262,7 +443,9 @@ def encode_decode(docs: DataFrame, vocab_path: str | None = None, *, id_col: str
         for batch in batches:
             for part, texts in text_slices(batch, 1):
                 keys, ids = part.column(0), encode(texts)
-                back = (decoded(encode.vocab, x) for x in ids)
+                whole = decoded_bytes(encode.vocab, b"".join(ids))
+                ends = np.cumsum([0, *(int(encode.vocab.pool_size[np.frombuffer(x, "<u4")].sum()) for x in ids)]).tolist()
+                back = (whole[a:b].decode("utf-8", "replace") for a, b in zip(ends, ends[1:], strict=False))
                 if keep == "digest":
                     rest = [pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([hashlib.sha256(x).hexdigest() for x in ids], pa.string()), pa.array([hashlib.sha256(t.encode()).hexdigest() for t in back], pa.string())]
                     names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]

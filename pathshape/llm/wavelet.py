@@ -25,7 +25,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .bpe import Encoder, byte_alphabet, default_vocabulary, text_slices, words
+from .bpe import Encoder, byte_alphabet, default_vocabulary, text_slices
 from .shared import opened, settled, work_folder
 
 MAGIC = b"WVMXSH01"
@@ -33,8 +33,6 @@ MAGIC = b"WVMXSH01"
 STEP = 512
 #: Tokens after which a shard is closed; a longer document makes a longer shard.
 SHARD_TOKENS = 2_000_000
-#: A worker forgets its words beyond this many.
-KEPT_WORDS = 1_200_000
 
 
 def built(tokens: np.ndarray, bits: int) -> Iterator[tuple[np.ndarray, np.ndarray, int]]:
@@ -156,8 +154,8 @@ class Shard:
         for k in range(self.bits - 1, -1, -1):
             ones = np.unpackbits(self.planes[k], count=self.n, bitorder="little").view(bool)
             above = np.empty_like(out)
-            np.put(above, np.flatnonzero(~ones), out[: self.zeros[k]])
-            np.put(above, np.flatnonzero(ones), out[self.zeros[k] :] | kind(1 << (self.bits - 1 - k)))
+            above[ones] = out[self.zeros[k] :] | kind(1 << (self.bits - 1 - k))
+            above[~ones] = out[: self.zeros[k]]
             out = above
         return out
 
@@ -171,26 +169,13 @@ class LibraryEncoder(Encoder):
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        tokenize = self.library.model.tokenize
         shown = {b: c for c, b in byte_alphabet().items()}
-        ascii_shown = str.maketrans({chr(b): shown[b] for b in range(128)})
-
-        class Known(dict):
-            def __missing__(self, word: str) -> bytes:
-                # the model reads bytes as the printable characters that stand for them
-                text = word.translate(ascii_shown) if word.isascii() else "".join([shown[b] for b in word.encode()])
-                ids = self[word] = array("I", [t.id for t in tokenize(text)]).tobytes()
-                return ids
-
-        self.known = Known()
-
-    def __call__(self, texts: list[str]) -> list[bytes]:
-        if len(self.known) > KEPT_WORDS:
-            self.known.clear()
-        get, added = self.known.__getitem__, self.vocab.cut_added
-        plain = lambda t: b"".join(map(get, words(t)))
-        mixed = lambda t: b"".join(plain(p) if j % 2 == 0 else self.vocab.added[p].to_bytes(4, "little") for j, p in enumerate(self.parts(t)))
-        return [plain(t) if added is None or not added.search(t) else mixed(t) for t in texts]
+        self.shown, self.ascii_shown = shown, str.maketrans({chr(b): shown[b] for b in range(128)})
+
+    def learned(self, fresh: list[str]) -> list[bytes]:
+        tokenize, shown, ascii_shown = self.library.model.tokenize, self.shown, self.ascii_shown
+        # the model reads bytes as the printable characters that stand for them
+        return [array("I", [t.id for t in tokenize(w.translate(ascii_shown) if w.isascii() else "".join([shown[b] for b in w.encode()]))]).tobytes() for w in fresh]
 
 
 @lru_cache(maxsize=2)
