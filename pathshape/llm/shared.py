@@ -11,10 +11,14 @@ from pyspark.sql import DataFrame, SparkSession
 def work_folder(spark: SparkSession, name: str) -> str:
     """A new folder URI below ``spark.checkpoint.dir``.
 
-    Only where that setting is absent (tests on one machine) does a folder of
-    the default file system stand in.
+    Only on one machine, where that setting is absent, does a local folder stand
+    in; a cluster without it is an error, for executors could not see such files.
     """
-    base = spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints"
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not spark.conf.get("spark.master", "local").split("[")[0] == "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        base = "file:///tmp/checkpoints"
     if "://" not in base and base.startswith("/"):
         base = f"file://{base}"
     return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
