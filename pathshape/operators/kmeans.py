@@ -5,7 +5,7 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 import numpy as np
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import circular as C
@@ -133,11 +133,19 @@ def best(models: list[Model]) -> Model:
 
 
 # One round as DataFrame operations, for small models and for SQL twins.
+def literal_models(models: DataFrame) -> Column:
+    """A few models (``cluster, mu, ...``) as one array of structs, in order of cluster, so that each row meets them without a join."""
+    rows = models.orderBy("cluster").collect()
+    kinds = dict(models.dtypes)
+    each = lambda r: F.struct(*(F.lit(r[c]).cast(kinds[c]).alias(c) for c in models.columns))
+    return F.array(*map(each, rows))
+
+
 def assign_native(shapes: DataFrame, centroids: DataFrame, digits: int = 10) -> DataFrame:
-    """``path_id, omega, cluster, score``: the nearest of a few broadcast centroids, ties to the lowest number."""
-    near = F.min(F.struct(F.round(C.shape_distance("omega", "mu"), digits).alias("score"), F.col("cluster"))).alias("w")
-    pairs = shapes.select("path_id", "omega").crossJoin(F.broadcast(centroids.select("cluster", "mu")))
-    return pairs.groupBy("path_id").agg(near, F.first("omega").alias("omega")).select("path_id", "omega", F.col("w.cluster").alias("cluster"), F.col("w.score").alias("score"))
+    """``path_id, omega, cluster, score``: the nearest of a few centroids, ties to the lowest number; nothing is shuffled."""
+    far = lambda m: F.struct(F.round(C.shape_distance(F.col("omega"), m["mu"]), digits).alias("score"), m["cluster"].alias("cluster"))
+    near = F.array_min(F.transform(literal_models(centroids.select("cluster", "mu")), far))
+    return shapes.select("path_id", "omega", near.alias("w")).select("path_id", "omega", F.col("w.cluster").alias("cluster"), F.col("w.score").alias("score"))
 
 
 def recentre_native(assigned: DataFrame) -> DataFrame:

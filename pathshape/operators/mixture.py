@@ -218,22 +218,21 @@ def model_frame(shapes: DataFrame, k: int, kappa: float = 1.0) -> DataFrame:
 
 
 def weights_native(shapes: DataFrame, model: DataFrame) -> DataFrame:
-    """``path_id, omega, cluster, w, ll``: responsibilities by log-sum-exp under a few broadcast components."""
-    from pyspark.sql import Window
+    """``path_id, omega, cluster, w, ll``: responsibilities by log-sum-exp under a few components, row by row without a shuffle."""
+    from .kmeans import literal_models
 
-    joint = F.ln("alpha") + cn_log_density(F.col("omega"), F.col("mu"), F.col("kappa"))
-    pairs = shapes.select("path_id", "omega").crossJoin(F.broadcast(model)).withColumn("j", joint)
-    all_ = Window.partitionBy("path_id")
-    pairs = pairs.withColumn("top", F.max("j").over(all_))
-    total = F.sum(F.exp(F.col("j") - F.col("top"))).over(all_)
-    return pairs.withColumn("ll", F.col("top") + F.ln(total)).select("path_id", "omega", "cluster", F.exp(F.col("j") - F.col("ll")).alias("w"), "ll")
+    joint = F.transform(literal_models(model.select("cluster", "mu", "kappa", "alpha")), lambda m: F.struct(m["cluster"].alias("cluster"), (F.ln(m["alpha"]) + cn_log_density(F.col("omega"), m["mu"], m["kappa"])).alias("j")))
+    rows = shapes.select("path_id", "omega", joint.alias("joint")).withColumn("top", F.array_max(F.transform("joint", lambda c: c["j"])))
+    total = F.aggregate("joint", F.lit(0.0), lambda s, c: s + F.exp(c["j"] - F.col("top")))
+    each = rows.withColumn("ll", F.col("top") + F.ln(total)).select("path_id", "omega", "ll", F.explode("joint").alias("c"))
+    return each.select("path_id", "omega", F.col("c.cluster").alias("cluster"), F.exp(F.col("c.j") - F.col("ll")).alias("w"), "ll")
 
 
 def em_round_native(shapes: DataFrame, model: DataFrame, kappa: str = "free", prior: tuple[float, float] | None = None) -> DataFrame:
     """``cluster, pos, alpha, mu, kappa`` after one round."""
     from ..functions.sqlapi import inverse_bessel_ratio
 
-    rows = weights_native(shapes, model).persist()
+    rows = weights_native(shapes, model)
     mass = rows.groupBy("cluster").agg(F.sum("w").alias("mass"))
     paths = rows.agg(F.count_distinct("path_id").alias("m"))
     each = rows.select("cluster", "w", F.posexplode("omega").alias("pos", "a"))

@@ -22,6 +22,46 @@ def profile_pivot(assigned: DataFrame, customers: DataFrame) -> DataFrame:
     return rows.groupBy("c_mktsegment").pivot("cluster", [0, 1, 2, 3]).agg(F.count("path_id"))
 
 
+def profile_cube(assigned: DataFrame, customers: DataFrame) -> DataFrame:
+    """``c_mktsegment, cluster, level, n, total, spread``: all subtotals by segment and cluster; ``level`` tells which are subtotals."""
+    rows = assigned.join(customers, F.col("path_id") == F.col("c_custkey"))
+    return rows.cube("c_mktsegment", "cluster").agg(F.grouping_id().cast("int").alias("level"), F.count("*").alias("n"), F.sum("c_acctbal").alias("total"), F.stddev_samp("c_acctbal").alias("spread"))
+
+
+def profile_sets(assigned: DataFrame, customers: DataFrame) -> DataFrame:
+    """``c_mktsegment, cluster, c_nationkey, n``: counts by segment, by cluster and nation, and of all, in one pass."""
+    rows = assigned.join(customers, F.col("path_id") == F.col("c_custkey"))
+    each, one, none = [F.col("c_mktsegment")], [F.col("cluster"), F.col("c_nationkey")], []
+    return rows.groupingSets([each, one, none], "c_mktsegment", "cluster", "c_nationkey").agg(F.count("*").alias("n"))
+
+
+def rough_profile(assigned: DataFrame, customers: DataFrame, error: float = 0.02, accuracy: int = 10_000) -> DataFrame:
+    """``cluster, customers, median``: sketches of fixed size for each cluster, a distinct count within ``error`` and a median within one rank in ``accuracy``."""
+    rows = assigned.join(customers, F.col("path_id") == F.col("c_custkey"))
+    return rows.groupBy("cluster").agg(F.approx_count_distinct("c_custkey", error).alias("customers"), F.percentile_approx("c_acctbal", 0.5, accuracy).alias("median"))
+
+
+def both_sides(left: DataFrame, right: DataFrame, key: str) -> DataFrame:
+    """``key, n_left, n_right``: how many rows either side has of each key, also where the other has none."""
+    count = lambda d, n: d.groupBy(key).agg(F.count("*").alias(n))
+    out = count(left, "n_left").join(count(right, "n_right"), key, "full_outer")
+    return out.select(key, F.coalesce("n_left", F.lit(0)).alias("n_left"), F.coalesce("n_right", F.lit(0)).alias("n_right"))
+
+
+def ranked_scores(scores: DataFrame, parts: int = 4) -> DataFrame:
+    """``cluster, path_id, part, rank, dense, share``: where each path's score stands in its cluster; ``part`` settles ties by the path."""
+    by_score = Window.partitionBy("cluster").orderBy("score")
+    return scores.select("cluster", "path_id", F.ntile(parts).over(Window.partitionBy("cluster").orderBy("score", "path_id")).alias("part"), F.rank().over(by_score).alias("rank"), F.dense_rank().over(by_score).alias("dense"), F.percent_rank().over(by_score).alias("share"))
+
+
+def direction_of_last_hours(spark: SparkSession, sf_dir: str, hours: int = 24) -> DataFrame:
+    """``event_id, n, angle``: events of a user in the hours up to each event, by value of the clock, and their circular mean."""
+    e = table(spark, sf_dir, "events").select("event_id", "user_id", micros("ts").alias("us"), (2 * math.pi * type_number("event_type") / len(EVENT_TYPES)).alias("a"))
+    w = Window.partitionBy("user_id").orderBy("us").rangeBetween(-hours * 3_600_000_000, 0)
+    s, c = F.sum(F.sin("a")).over(w), F.sum(F.cos("a")).over(w)
+    return e.select("event_id", F.count("*").over(w).alias("n"), F.when(F.hypot(s, c) > 1e-9, C.heading(s, c)).alias("angle"))
+
+
 def asof_latest(left: DataFrame, right: DataFrame, by: str, at: str, value: str) -> DataFrame:
     """Each left row (``by, at, id``) with the latest right ``value`` at or before it: one union, one window.
 
@@ -87,6 +127,14 @@ def nearest_in_blocks(shapes: DataFrame, queries: DataFrame, k: int = 3, block:
     return pairs.withColumn("place", F.row_number().over(w)).where(F.col("place") <= k)
 
 
+def props_as_map(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``event_type, shown``: how many events each type has by ``k`` modulo 3, as a map in JSON, and in all."""
+    e = table(spark, sf_dir, "events").select("event_type", F.pmod(F.from_json("props", "k INT")["k"], F.lit(3)).cast("string").alias("k")).where("k IS NOT NULL")
+    own = e.groupBy("event_type", "k").agg(F.count("*").alias("n")).groupBy("event_type").agg(F.array_sort(F.collect_list(F.struct("k", "n"))).alias("kn"))
+    made = F.map_from_arrays(F.transform("kn", lambda x: x["k"]), F.transform("kn", lambda x: x["n"]))
+    return own.select("event_type", F.to_json(made).alias("shown"), F.aggregate(F.map_entries(made), F.lit(0).cast("long"), lambda s, x: s + x["value"]).alias("n"))
+
+
 def props_by_type(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = table(spark, sf_dir, "events").select("event_type", F.from_json("props", "k INT")["k"].alias("k"))
     a = 2 * math.pi * F.pmod("k", F.lit(12)) / 12

@@ -78,7 +78,8 @@ def evaluate(tau: np.ndarray, g: np.ndarray, gamma: np.ndarray, at: np.ndarray)
     n = tau.shape[1]
     if n == 1:
         return np.repeat(g, at.shape[1], axis=1), np.zeros((len(g), at.shape[1], g.shape[2]))
-    i = np.clip((tau[:, None, 1:-1] <= at[:, :, None]).sum(2), 0, n - 2) if n > 2 else np.zeros(at.shape, int)
+    # one search a path: memory follows points and places, not their product
+    i = np.stack([np.searchsorted(knots, places, "right") for knots, places in zip(tau[:, 1:-1], at, strict=True)]) if len(at) else np.zeros(at.shape, int)
     take = lambda z, j: np.take_along_axis(z, j if z.ndim == 2 else j[:, :, None], 1)
     t0, t1 = take(tau, i), take(tau, i + 1)
     h = (t1 - t0)[:, :, None]

@@ -261,6 +261,16 @@ def oracle_sql() -> dict[str, str]:
         "stream_daily_direction": f"""WITH e AS (SELECT strftime(ts, '%Y-%m-%d') AS day, event_type, {PI2} * (hour(ts) * 3600 + minute(ts) * 60 + second(ts)) / 86400 AS a FROM events) SELECT day, event_type, count(*) AS n, {r(mean(''), 5)} AS mu, {r(length('', 'count(*)'), 5)} AS resultant FROM e GROUP BY ALL""",
         "sql_functions_clock": f"WITH {CLOCK} SELECT path_id, {r('(' + ' + '.join(f'(1 - cos(omega[{i}]))' for i in range(1, 6)) + ')')} AS score, round({uniform(step(0))}, 9) AS u FROM clock",
     }
+    own = "SELECT c_mktsegment, CAST(c_custkey % 4 AS INT) AS cluster, c_nationkey, c_acctbal FROM customer"
+    out |= {
+        "cluster_cube": f"SELECT c_mktsegment, cluster, CAST(2 * grouping(c_mktsegment) + grouping(cluster) AS INT) AS level, count(*) AS n, {r('sum(c_acctbal)', 2)} AS total, {r('stddev_samp(c_acctbal)', 4)} AS spread FROM ({own}) GROUP BY CUBE (c_mktsegment, cluster)",
+        "cluster_grouping_sets": f"SELECT c_mktsegment, cluster, c_nationkey, count(*) AS n FROM ({own}) GROUP BY GROUPING SETS ((c_mktsegment), (cluster, c_nationkey), ())",
+        "users_on_both_sides": "WITH e AS (SELECT user_id AS who, count(*) AS n FROM events GROUP BY 1), o AS (SELECT o_custkey AS who, count(*) AS n FROM orders GROUP BY 1) SELECT who, coalesce(e.n, 0) AS n_left, coalesce(o.n, 0) AS n_right FROM e FULL JOIN o USING (who)",
+        "score_ranks_clock": f"SELECT cluster, path_id, CAST(ntile(4) OVER (PARTITION BY cluster ORDER BY score, path_id) AS INT) AS part, CAST(rank() OVER w AS INT) AS rank, CAST(dense_rank() OVER w AS INT) AS dense, {r('percent_rank() OVER w')} AS share FROM ({iterate(3, 0)}) WINDOW w AS (PARTITION BY cluster ORDER BY score)",
+        "last_day_direction": f"""WITH e AS (SELECT event_id, user_id, epoch_us(ts) AS us, {PI2} * {KIND} / 5 AS a FROM events), s AS (SELECT event_id, count(*) OVER w AS n, sum(sin(a)) OVER w AS s, sum(cos(a)) OVER w AS c FROM e WINDOW w AS (PARTITION BY user_id ORDER BY us RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW))
+            SELECT event_id, n, {r(f"CASE WHEN sqrt(s * s + c * c) > 1e-9 THEN {fold('atan2(s, c)')} END", 5)} AS angle FROM s""",
+        "props_map_json": "WITH e AS (SELECT event_type, CAST(props->>'k' AS INT) % 3 AS k, count(*) AS n FROM events WHERE props->>'k' IS NOT NULL GROUP BY ALL) SELECT event_type, '{' || string_agg('\"' || k || '\":' || n, ',' ORDER BY k) || '}' AS shown, CAST(sum(n) AS BIGINT) AS n FROM e GROUP BY 1",
+    }
     out |= {f"spline_angles_embeddings_{n}": spline(p) for n, p in (("p1", 1.0), ("p05", 0.5), ("p001", 0.01), ("p0", 0.0))}
     out |= {f"em_step_{n}_clock": em(*how) for n, how in {"free": ("free", None), "tied": ("tied", None), "prior": ("free", (0.05, -0.05)), "prior_tied": ("tied", (0.05, -0.05))}.items()}
     return out

@@ -481,6 +481,44 @@ def profile_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("c_mktsegment", *(F.coalesce(F.col(str(k)), F.lit(0)).alias(f"cluster_{k}") for k in range(4)))
 
 
+def cluster_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = relational.profile_cube(fake_customers(spark, sf_dir), table(spark, sf_dir, "customer"))
+    return out.select("c_mktsegment", "cluster", "level", "n", R("total", 2).alias("total"), R("spread", 4).alias("spread"))
+
+
+def cluster_grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return relational.profile_sets(fake_customers(spark, sf_dir), table(spark, sf_dir, "customer")).select("c_mktsegment", "cluster", "c_nationkey", "n")
+
+
+def rough_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Distinct customers and median balances from sketches."""
+    return relational.rough_profile(fake_customers(spark, sf_dir), table(spark, sf_dir, "customer"))
+
+
+def users_on_both_sides(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events and orders of each user, also where one is missing."""
+    e = table(spark, sf_dir, "events").select(F.col("user_id").alias("who"))
+    return relational.both_sides(e, table(spark, sf_dir, "orders").select(F.col("o_custkey").alias("who")), "who")
+
+
+def score_ranks_clock(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = relational.ranked_scores(kmeans_assign_clock(spark, sf_dir))
+    return out.select("cluster", "path_id", "part", "rank", "dense", R("share").alias("share"))
+
+
+def last_day_direction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return relational.direction_of_last_hours(spark, sf_dir).select("event_id", "n", R("angle", 5).alias("angle"))
+
+
+def props_map_json(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return relational.props_as_map(spark, sf_dir)
+
+
+def matched_accuracy_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The share of paths right under the best one-to-one naming."""
+    return spark.createDataFrame([(evaluate.matched_accuracy(cells_of(spark, sf_dir)),)], "accuracy double")
+
+
 def asof_event_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = table(spark, sf_dir, "events").select(F.col("user_id").alias("who"), paths.micros("ts").alias("us"), F.col("event_id").alias("id"))
     o = table(spark, sf_dir, "orders").select(F.col("o_custkey").alias("who"), paths.micros("o_orderdate").alias("us"), "o_orderkey")
@@ -576,6 +614,7 @@ def all_queries() -> dict:
         pair_distance_topk, pair_distance_every_50, kmeans_assign_clock, kmeans_iterate_clock, kmeans_engine_clock, kmeans_distortion_clock, kmeans_recentre_clock, kmeans_embeddings, kmeans_empty_farthest, kmeans_random_seeds,
         kmeans_squared_seeds, kmeans_oversampled_seeds, kmeanspp_seeds_clock, euclid_kmeans_clock, mllib_kmeans_embeddings, cn_logdensity_clock, responsibilities_clock, cn_full_kernel_clock, factor_centroids, mixture_state_events,
         unit_vectors_clock, factor_w_step_clock, elbow_table, mdl_table, consistency_direct, consistency_contingency, exact_recovery_embeddings, purity_embeddings, ari_embeddings, nmi_embeddings, *EXPERIMENTS,
+        cluster_cube, cluster_grouping_sets, rough_profile, users_on_both_sides, score_ranks_clock, last_day_direction, props_map_json, matched_accuracy_embeddings,
         auto_dimension, cluster_profile_rollup, profile_pivot, asof_event_order,
         interval_overlap, semi_long_paths, anti_short_paths, set_ops_runs, moving_direction_window, session_gap_paths, top_outliers, json_props_angles, stream_daily_direction, stream_sliding_direction, stream_sessions,
         sql_functions_clock,

@@ -32,6 +32,18 @@ def write_points(points: DataFrame, path: str, kind: str = "parquet") -> None:
         rows.write.mode("overwrite").options(header="true").format(kind).save(path)
 
 
+def scratch_folder(spark: SparkSession, name: str) -> str:
+    """A new folder below ``spark.checkpoint.dir``, which all executors share; a local one only where the master is local."""
+    import uuid
+
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if spark.conf.get("spark.master", "local").split("[")[0] != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        base = "file:///tmp/checkpoints"
+    return f"{'file://' if base.startswith('/') else ''}{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+
+
 def write_runs(frame: DataFrame, path: str, run_id: str) -> None:
     """Append shapes, assignments or run records under a run's own partition."""
     from pyspark.sql import functions as F

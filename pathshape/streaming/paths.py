@@ -3,17 +3,18 @@
 from __future__ import annotations
 
 import math
-import uuid
 from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from ..functions import circular as C
 from ..operators import spline
+from ..sources.files import scratch_folder
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -35,11 +36,23 @@ def daily_direction(events: DataFrame, slide: str | None = None, late: str = "2
 
 
 def once(frame: DataFrame, mode: str = "complete") -> DataFrame:
-    """Run a stream over all that is there now; the result is a table in memory."""
-    name = f"once_{uuid.uuid4().hex}"
-    query = frame.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    """Run a stream over all that is there now; gives its result as a table of files.
+
+    Each batch is written by the executors under its number, so a batch that runs
+    twice replaces itself; of complete results the last one counts.
+    """
+    spark = frame.sparkSession
+    at = scratch_folder(spark, "stream")
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{at}/{'last' if mode == 'complete' else f'batch={number}'}")
+
+    query = frame.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", f"{at}-state").trigger(availableNow=True).start()
     query.awaitTermination()
-    return frame.sparkSession.table(name)
+    try:
+        return spark.read.schema(frame.schema).parquet(f"{at}/last" if mode == "complete" else at).select(*frame.columns)
+    except AnalysisException:  # no batch ran
+        return spark.createDataFrame([], frame.schema)
 
 
 def session_paths(events: DataFrame, gap: str = "12 hours", late: str | None = "2 hours") -> DataFrame:
@@ -53,7 +66,7 @@ def session_paths(events: DataFrame, gap: str = "12 hours", late: str | None = "
 class PathBuilder(StatefulProcessor):
     """Keeps a user's steps until there are ``enough``, then tells the shape of the walk and begins anew.
 
-    What a user left unfinished goes when ``idle`` milliseconds pass without an event.
+    What a user left unfinished goes when the watermark is ``idle`` milliseconds past the user's last event.
     """
 
     def __init__(self, enough: int, d: int, smooth: float, idle: int = 86_400_000):
@@ -72,8 +85,11 @@ class PathBuilder(StatefulProcessor):
             xy = np.cumsum([s[2:] for s in own], axis=0)
             made = spline.resampled([(spline.chord_length(xy), xy)], self.d, self.smooth)[0]
             yield pd.DataFrame({"user_id": [key[0]], "last_event": [own[-1][1]], "omega": [spline.tangent_angles(made[1]).tolist()]})
+        for timer in list(self.handle.listTimers()):
+            self.handle.deleteTimer(timer)
         if held:
             self.steps.put(held)
+            self.handle.registerTimer(held[-1][0] // 1000 + self.idle)
         else:
             self.steps.clear()
 
@@ -85,13 +101,13 @@ class PathBuilder(StatefulProcessor):
         pass
 
 
-def built_paths(events: DataFrame, enough: int = 20, d: int = 16, smooth: float = 0.1) -> DataFrame:
-    """``user_id, last_event, omega``: shapes of every ``enough`` events of a user, by a stateful operator."""
+def built_paths(events: DataFrame, enough: int = 20, d: int = 16, smooth: float = 0.1, late: str = "1 day", idle: int = 86_400_000) -> DataFrame:
+    """``user_id, last_event, omega``: shapes of every ``enough`` events of a user, by a stateful operator that forgets idle users."""
     from ..sources.paths import EVENT_TYPES, micros, type_number
 
     turn = 2 * math.pi * type_number("event_type") / len(EVENT_TYPES)
-    steps = events.select("user_id", micros("ts").alias("us"), "event_id", (F.col("value") * F.cos(turn)).alias("dx"), (F.col("value") * F.sin(turn)).alias("dy"))
-    return steps.groupBy("user_id").transformWithStateInPandas(PathBuilder(enough, d, smooth), "user_id long, last_event long, omega array<double>", "append", "none")
+    steps = events.withWatermark("ts", late).select("ts", "user_id", micros("ts").alias("us"), "event_id", (F.col("value") * F.cos(turn)).alias("dx"), (F.col("value") * F.sin(turn)).alias("dy"))
+    return steps.groupBy("user_id").transformWithStateInPandas(PathBuilder(enough, d, smooth, idle), "user_id long, last_event long, omega array<double>", "append", "EventTime")
 
 
 def score_stream(shapes: DataFrame, model) -> DataFrame:

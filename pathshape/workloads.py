@@ -35,14 +35,11 @@ def settled_units(shapes: DataFrame) -> DataFrame:
 
 def trial_rates(units: DataFrame, truth: DataFrame, k: int, trials: int, seed: int = 42, methods=METHODS, **options) -> DataFrame:
     """``method, trials, percent, trouble``: exact recovery with the true k over trials of different seeds."""
-    rows = []
-    for method in methods:
-        models = [selection.make(method, k, r, seed, **options) for r in range(trials)]
-        models = fit_many(units, models)
-        labelled = assign(units, models).withColumnRenamed("model_id", "restart")
-        trouble = sum(m.numeric_issue for m in models)
-        rows.append(evaluate.recovery_rate(labelled, truth).select(F.lit(method).alias("method"), "trials", "percent", F.lit(trouble).alias("trouble")))
-    return reduce(DataFrame.unionByName, rows)
+    models = fit_many(units, [selection.make(method, k, r, seed, **options) for method in methods for r in range(trials)])
+    # one small frame of constants tells the method and the trial of each model
+    names = units.sparkSession.createDataFrame([(i, m, i % trials, sum(x.numeric_issue for x in models[j * trials : (j + 1) * trials])) for j, m in enumerate(methods) for i in range(j * trials, (j + 1) * trials)], "model_id int, method string, restart int, trouble int")
+    labelled = assign(units, models).join(F.broadcast(names), "model_id")
+    return evaluate.recovery_rate(labelled, truth, by=["method", "trouble"]).select("method", "trials", "percent", "trouble")
 
 
 def recovery_table(spark: SparkSession, sf_dir: str, trials: int = 20, noisy: tuple[float, ...] = SMOOTHS) -> DataFrame:

@@ -1,6 +1,7 @@
 import os
 
 import duckdb
+import numpy as np
 import pytest
 
 from pathshape import oracles, queries
@@ -32,9 +33,33 @@ def test_query_equals_its_sql(spark, duck, sf_dir, name):
     assert sorted(repr([r[c] for c in cols]) for r in got.collect()) == sorted(repr([r[i] for i in at]) for r in want.fetchall())
 
 
-@pytest.mark.parametrize("name", sorted(set(CORE) - set(SQL)))
-def test_query_runs(spark, sf_dir, name):
-    assert CORE[name](spark, sf_dir).count() >= 0
+#: Experiments with all their runs take long; tests/test_experiments.py runs their small forms.
+WHOLE = {q.__name__ for q in queries.EXPERIMENTS}
+
+
+@pytest.mark.parametrize("name", sorted(set(CORE) - set(SQL) - WHOLE))
+def test_query_gives_finite_rows(spark, sf_dir, name):
+    rows = CORE[name](spark, sf_dir).toPandas()
+    assert len(rows) > 0
+    for c in rows.select_dtypes("number").columns:
+        assert not np.isinf(rows[c].dropna()).any()
+    if "omega" in rows and "degenerate" in rows:
+        assert all(all(a is None or -np.pi < a <= np.pi for a in o) == True for o in rows["omega"])  # noqa: E712
+    if {"path_id", "cluster"} <= set(rows) and not {"place", "source"} & set(rows):
+        assert rows["path_id"].is_unique and (rows["cluster"] >= 0).all()
+
+
+def test_sketches_are_near_the_exact_figures(spark, sf_dir):
+    got = {r["cluster"]: r for r in queries.rough_profile(spark, sf_dir).collect()}
+    own = paths.table(spark, sf_dir, "customer").toPandas().assign(cluster=lambda d: d.c_custkey % 4)
+    for k, part in own.groupby("cluster"):
+        assert abs(got[k]["customers"] - part.c_custkey.nunique()) <= max(2, 0.1 * len(part))
+        assert abs((part.c_acctbal <= got[k]["median"]).mean() - 0.5) < 0.05
+
+
+def test_clock_rounds_shuffle_nothing_but_sums(spark, sf_dir):
+    assert checks.count_nodes(queries.kmeans_assign_clock(spark, sf_dir), "NestedLoop") == 0
+    assert checks.exchanges(queries.kmeans_assign_clock(spark, sf_dir)) == checks.exchanges(paths.clock_angles(spark, sf_dir))
 
 
 def test_one_shuffle_to_shapes_and_pruned_scans(spark, sf_dir):
