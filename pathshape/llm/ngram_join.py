@@ -4,19 +4,18 @@ Two sets with Jaccard similarity of at least 0.8 share a token among the first
 fifth (and one) of their tokens, under any order that all documents keep to.
 The orders here put rare tokens first: a sketch of fixed size counts every
 shingle's documents, its counts rank first, and a hash of the order's own
-settles ties. Documents meet on the prefix of the first order,
-with bounds from their sizes and the token's place; a candidate is verified
-only if the prefixes of the other orders meet too.
-
-A token with many documents makes no pairs of them all. Its document with the
-token nearest the front leads; all others are verified against that leader.
-Linked ones are in one component. The rest keep their exact distances to the
-leader, and because Jaccard distance is a metric, only pairs whose distances
-differ by at most 0.2 can link; those are verified, the unlinked get new
-leaders, and after a few rounds all pairs that are left under these bounds.
-This finds the components, but not each link. All links lie inside components,
-so in a component with such a token they are counted afresh, all pairs of
-classes in blocks of bounded size.
+settles ties. Documents meet on the prefix of the first order, with bounds from
+their sizes and the token's place. The short prefixes of the other orders are
+brought together next; only candidates that meet in all of them go on, and only
+then whole sets move, each once to every group of candidates that needs it.
+
+A token with many documents makes no pairs of them all. The one of least key
+leads, so tokens with the same documents have the same leader, and all others
+are verified against it. Members that don't link to their leader are compared
+with all members of its tokens, block by block, as products of matrices: a
+block tells a spanning forest of its links, never its pairs. This finds the
+components, but not each link. All links lie inside components, so in a
+component with such a token they are counted afresh, in the same blocks.
 
 Documents with equal sets are one class all the way.
 """
@@ -29,6 +28,7 @@ from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -45,10 +45,10 @@ SLICES = 64
 ORDERS = 3
 #: A token of more documents gets leaders instead of all pairs.
 MANY = 16
-#: Rounds of leaders before all pairs that the bounds leave.
-ROUNDS = 3
-#: Tokens in a block of a component's classes, about.
-BLOCK = 1 << 18
+#: Tokens in a block of classes that are compared with another block, about; each class counts as LEAST tokens more.
+BLOCK, LEAST = 1 << 19, 256
+#: Rows that may be broadcast (two numbers each); more are joined by a shuffle.
+SMALL = 1 << 21
 #: Cells of a matrix that is counted at once.
 CELLS = 1 << 23
 SALTS = odd(ORDERS + 2, 1 << 30)
@@ -149,28 +149,63 @@ def run_wide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([v.tobytes()], pa.binary())], ["slice", "counts"])
 
 
-#: One prefix token of one class: the token, the class, its size, the token's place in the class's order.
-POSTING = np.dtype([("token", "<u8"), ("key", "<i8"), ("n", "<u4"), ("place", "<u4")])
+#: One prefix token of one class on its way to the token's bucket, which tells the rest of the token; places beyond 65,535 count as that.
+POSTING = np.dtype([("token", "<u4"), ("key", "<i8"), ("n", "<u4"), ("place", "<u2")])
+#: A class of a token that is known to have many.
+MEMBER = np.dtype([("token", "<i8"), ("key", "<i8")])
+#: Members in one packed row.
+PACKED = 1 << 16
 
 
-def postings(docs: DataFrame, tiers, buckets: int) -> DataFrame:
-    """Prefix tokens of the first order, packed by bucket of the token: ``bucket, packed``."""
+def postings(docs: DataFrame, tiers, buckets: int, many: int) -> DataFrame:
+    """Prefix tokens of the first order, packed by bucket of the token: ``bucket, packed``.
+
+    A token's name is its bucket and 32 bits; two tokens of one name only make
+    more candidates. A token with over ``many`` classes in a part of a task has
+    them at its members' place, buckets from ``buckets`` on that are dealt
+    evenly; its own bucket gets just enough to know. So no bucket holds a large
+    share of a very common token.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = tiers.value
-        held: list[np.ndarray] = []
-        size = 0
+        own, task = tiers.value, TaskContext.get().partitionId()
+        held: list[tuple[np.ndarray, int, int]] = []
+        size = turn = 0
         seen: set[int] = set()
 
         def flush() -> Iterator[pa.RecordBatch]:
-            rows = np.concatenate(held)
-            bucket = (mixed(rows["token"]) % np.uint64(buckets)).astype(np.int64)
-            order = np.argsort(bucket, kind="stable")
-            rows, bucket = rows[order], bucket[order]
-            names, starts = np.unique(bucket, return_index=True)
-            cut = [*starts.tolist(), len(rows)]
-            raw = rows.tobytes()
-            yield pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.array([raw[a * POSTING.itemsize : b * POSTING.itemsize] for a, b in zip(cut, cut[1:], strict=False)], pa.binary())], ["bucket", "packed"])
+            nonlocal turn
+            tokens = mixed(np.concatenate([f for f, _, _ in held]))
+            reps = [len(f) for f, _, _ in held]
+            key, n = (np.repeat(np.array([h[k] for h in held], np.int64), reps) for k in (1, 2))
+            place = np.concatenate([np.minimum(np.arange(r), 65_535) for r in reps])
+            name = (tokens % np.uint64(buckets)).astype(np.int64) << 32 | (tokens >> np.uint64(32)).astype(np.int64)
+            order = np.lexsort((place, key, name))
+            name, key, n, place = name[order], key[order], n[order], place[order]
+            fresh = np.ones(len(name), bool)
+            fresh[1:] = (name[1:] != name[:-1]) | (key[1:] != key[:-1])
+            name, key, n, place = name[fresh], key[fresh], n[fresh], place[fresh]
+            starts = np.flatnonzero(np.concatenate([[True], name[1:] != name[:-1]]))
+            sizes = np.diff(starts, append=len(name))
+            rank = np.arange(len(name)) - np.repeat(starts, sizes)
+            crowd = np.repeat(sizes > many, sizes)
+            names, packed = [], []
+            if crowd.any():
+                rows = np.empty(int(crowd.sum()), MEMBER)
+                rows["token"], rows["key"] = name[crowd], key[crowd]
+                for at in range(0, len(rows), PACKED):
+                    names.append(buckets + (task * 7919 + turn) % buckets)
+                    packed.append(rows[at : at + PACKED].tobytes())
+                    turn += 1
+                stay = ~crowd | (rank <= many)
+                name, key, n, place = name[stay], key[stay], n[stay], place[stay]
+            rows = np.empty(len(name), POSTING)
+            rows["token"], rows["key"], rows["n"], rows["place"] = name & 0xFFFFFFFF, key, n, place
+            bucket, first = np.unique(name >> 32, return_index=True)
+            raw, cut = rows.tobytes(), [*first.tolist(), len(rows)]
+            names += bucket.tolist()
+            packed += [raw[a * POSTING.itemsize : b * POSTING.itemsize] for a, b in zip(cut, cut[1:], strict=False)]
+            yield pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.array(packed, pa.binary())], ["bucket", "packed"])
 
         for _, sets in doc_sets(batches, 1):
             for tokens in sets:
@@ -180,11 +215,9 @@ def postings(docs: DataFrame, tiers, buckets: int) -> DataFrame:
                     seen.clear()
                 seen.add(key)
                 front = prefix(tokens, own, 0)
-                rows = np.empty(len(front), POSTING)
-                rows["token"], rows["key"], rows["n"], rows["place"] = front, key, len(tokens), np.arange(len(front))
-                held.append(rows)
-                size += len(rows)
-            if size > 1_500_000:
+                held.append((front, key, len(tokens)))
+                size += len(front)
+            if size > 1_000_000:
                 yield from flush()
                 held.clear()
                 size = 0
@@ -201,89 +234,133 @@ def may_link(na: np.ndarray, pa_: np.ndarray, nb: np.ndarray, pb: np.ndarray) ->
     return (100 * small >= LINK * large) & (np.minimum(na - pa_, nb - pb) >= need)
 
 
-def bucket_candidates(rows: np.ndarray) -> Iterator[pa.RecordBatch]:
+def bucket_candidates(bucket: int, rows: np.ndarray, many: int) -> Iterator[pa.RecordBatch]:
     """Pairs of a bucket's tokens, or members of tokens of many classes.
 
-    Rows are ``token, a, b, n, place``: pairs have no token, members no ``b``.
+    Rows are ``token, a, b, home``: pairs have no token and the least key of
+    their token's classes as home, members have only token and ``a``.
     """
-    order = np.lexsort((rows["key"], rows["place"], rows["token"]))
+    order = np.lexsort((rows["place"], rows["key"], rows["token"]))
     rows = rows[order]
     fresh = np.ones(len(rows), bool)
     fresh[1:] = (rows["token"][1:] != rows["token"][:-1]) | (rows["key"][1:] != rows["key"][:-1])
     rows = rows[fresh]
     starts = np.flatnonzero(np.concatenate([[True], rows["token"][1:] != rows["token"][:-1]])) if len(rows) else np.empty(0, np.int64)
     sizes = np.diff(starts, append=len(rows))
-    pairs = []
     n, place, key = rows["n"].astype(np.int64), rows["place"].astype(np.int64), rows["key"]
-    for g in np.unique(sizes[(sizes > 1) & (sizes <= MANY)]).tolist():
+    pairs = []
+    for g in np.unique(sizes[(sizes > 1) & (sizes <= many)]).tolist():
         x, y = np.triu_indices(g, 1)
         at = starts[sizes == g]
-        for some in np.array_split(at, max(1, len(at) * len(x) // 2_000_000)):
-            a, b = (some[:, None] + x).ravel(), (some[:, None] + y).ravel()
+        for some in np.array_split(at, max(1, len(at) * len(x) // 1_000_000)):
+            a, b, home = (some[:, None] + x).ravel(), (some[:, None] + y).ravel(), np.repeat(some, len(x))
             ok = may_link(n[a], place[a], n[b], place[b])
-            a, b = key[a[ok]], key[b[ok]]
-            pairs.append(np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], 1), axis=0))
-    if pairs and len(both := np.unique(np.concatenate(pairs), axis=0)):
-        k = len(both)
-        yield pa.RecordBatch.from_arrays([pa.nulls(k, pa.int64()), pa.array(both[:, 0]), pa.array(both[:, 1]), pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64())], ["token", "a", "b", "n", "place"])
-    big = np.repeat(sizes > MANY, sizes)
+            pairs.append(np.unique(np.stack([key[a[ok]], key[b[ok]], key[home[ok]]], 1), axis=0))
+    if pairs and len(both := np.concatenate(pairs)):
+        both = both[np.lexsort((both[:, 2], both[:, 1], both[:, 0]))]
+        one = np.ones(len(both), bool)
+        one[1:] = (both[1:, :2] != both[:-1, :2]).any(1)
+        both = both[one]
+        yield pa.RecordBatch.from_arrays([pa.nulls(len(both), pa.int64()), *(pa.array(np.ascontiguousarray(both[:, k])) for k in range(3))], ["token", "a", "b", "home"])
+    big = np.repeat(sizes > many, sizes)
     if big.any():
         m = rows[big]
-        yield pa.RecordBatch.from_arrays([pa.array(m["token"].view(np.int64)), pa.array(m["key"]), pa.nulls(len(m), pa.int64()), pa.array(m["n"].astype(np.int64)), pa.array(m["place"].astype(np.int64))], ["token", "a", "b", "n", "place"])
+        yield member_rows(np.int64(bucket) << 32 | m["token"].astype(np.int64), m["key"])
+
+
+def member_rows(token: np.ndarray, key: np.ndarray) -> pa.RecordBatch:
+    gone = pa.nulls(len(token), pa.int64())
+    return pa.RecordBatch.from_arrays([pa.array(token), pa.array(np.ascontiguousarray(key)), gone, gone], ["token", "a", "b", "home"])
 
 
-def meet(packed: DataFrame) -> DataFrame:
+def meet(packed: DataFrame, buckets: int, many: int) -> DataFrame:
     """All candidates, bucket by bucket."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows = ((k, raw) for b in batches for k, raw in zip(b.column(0).to_pylist(), b.column(1), strict=True))
-        for _, own in groupby(rows, key=lambda r: r[0]):
-            yield from bucket_candidates(np.concatenate([np.frombuffer(raw.as_buffer(), POSTING) for _, raw in own]))
+        for k, own in groupby(rows, key=lambda r: r[0]):
+            if k < buckets:
+                yield from bucket_candidates(k, np.concatenate([np.frombuffer(raw.as_buffer(), POSTING) for _, raw in own]), many)
+                continue
+            for _, raw in own:
+                m = np.frombuffer(raw.as_buffer(), MEMBER)
+                yield member_rows(m["token"].copy(), m["key"])
+
+    return packed.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(run, "token long, a long, b long, home long")
+
 
-    return packed.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(run, "token long, a long, b long, n long, place long")
+def beside(large: DataFrame, few: DataFrame, on: str, uri: str) -> DataFrame:
+    """An inner join that leaves the large side where it is if the other, counted, may be broadcast."""
+    few = settled(few, uri)
+    return large.join(F.broadcast(few) if few.count() <= SMALL else few, on)
 
 
-def set_table(docs: DataFrame, classes: DataFrame, keys: DataFrame, uri: str) -> DataFrame:
-    """``key, tokens`` (packed, ascending) of the classes that some candidate names."""
+def set_table(docs: DataFrame, classes: DataFrame, keys: DataFrame, tiers, uri: str) -> DataFrame:
+    """The classes that some candidate names: ``key``, packed ``tokens`` (ascending), and 32 bits of the tokens of each other order's prefix.
+
+    Repeated rows of a document repeat theirs.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = tiers.value
         for part, sets in doc_sets(batches, 1):
-            yield pa.RecordBatch.from_arrays([part.column(0), pa.array([digest(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["want", "key", "tokens"])
+            keys = [digest(s) for s in sets]
+            hit = [k for k, (w, d) in enumerate(zip(part.column(0).to_pylist(), keys, strict=True)) if w == d]
+            fronts = [[np.unique(prefix(sets[k], own, o).astype(np.uint32)).tobytes() for k in hit] for o in range(1, ORDERS)]
+            yield pa.RecordBatch.from_arrays([pa.array([keys[k] for k in hit], pa.int64()), pa.array([sets[k].tobytes() for k in hit], pa.binary()), *(pa.array(f, pa.binary()) for f in fronts)], ["key", "tokens", *FRONTS])
 
     ids = classes.join(keys, "key").select(F.col("rep").alias("doc_id"), F.col("key").alias("want"))
-    rows = docs.join(ids, "doc_id").select("want", "text")
-    made = rows.mapInArrow(run, "want long, key long, tokens binary").where("want = key").select("key", "tokens")
-    return settled(made.dropDuplicates(["key"]), f"{uri}/sets")
+    rows = beside(docs, ids, "doc_id", f"{uri}/ids").select("want", "text")
+    return settled(rows.mapInArrow(run, "key long, tokens binary" + "".join(f", {f} binary" for f in FRONTS)), f"{uri}/sets")
 
 
-def verified(pairs: DataFrame, sets: DataFrame, tiers) -> DataFrame:
-    """``a, b, shared, either, checked`` of pairs whose sets are compared.
+FRONTS = [f"front{k}" for k in range(1, ORDERS)]
 
-    Prefixes of the other orders must meet first; where they don't, the pair has
-    no link, and its sets are compared only where ``exact`` asks for a distance.
+
+def paired(pairs: DataFrame, sets: DataFrame, columns: list[str], keep, uri: str) -> DataFrame:
+    """The pairs (``home, a, b``) that ``keep`` accepts, given both classes' ``columns``.
+
+    Each class's columns move once to every home that names it.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = tiers.value
-        last, fronts, sa = None, [], np.empty(0, np.uint64)
+        here, held = None, {}
         for batch in batches:
-            a, b, exact = (batch.column(k).to_pylist() for k in range(3))
-            shared, either = [], []
-            for i in range(len(a)):
-                if a[i] != last:
-                    last, sa = a[i], np.frombuffer(batch.column(3)[i].as_buffer(), np.uint64)
-                    fronts = [np.sort(prefix(sa, own, k)) for k in range(1, ORDERS)]
-                sb = np.frombuffer(batch.column(4)[i].as_buffer(), np.uint64)
-                if not exact[i] and not all(met(fronts[k - 1], prefix(sb, own, k)) for k in range(1, ORDERS)):
-                    shared.append(0)
-                else:
-                    shared.append(overlap(sa, sb))
-                either.append(len(sa) + len(sb) - shared[-1])
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(shared, pa.int64()), pa.array(either, pa.int64())], ["a", "b", "shared", "either"])
-
-    right = pairs.join(sets.select(F.col("key").alias("b"), F.col("tokens").alias("tb")), "b")
-    full = right.join(sets.select(F.col("key").alias("a"), F.col("tokens").alias("ta")), "a")
-    return full.select("a", "b", "exact", "ta", "tb").mapInArrow(run, "a long, b long, shared long, either long")
+            out = []
+            home, a, b = (batch.column(k).to_pylist() for k in range(3))
+            raw = [batch.column(3 + k) for k in range(len(columns))]
+            for i in range(len(home)):
+                if home[i] != here:
+                    here, held = home[i], {}
+                if b[i] is None:
+                    held[a[i]] = [r[i].as_py() for r in raw]
+                elif keep(held[a[i]], held[b[i]]):
+                    out.append(i)
+            yield batch.take(pa.array(out, pa.int64())).select([0, 1, 2])
+
+    need = pairs.select("home", F.explode(F.array("a", "b")).alias("key")).distinct()
+    shown = beside(sets.select("key", *columns), need, "key", uri).select("home", F.col("key").alias("a"), F.lit(None).cast("long").alias("b"), *columns)
+    both = shown.unionByName(pairs.select("home", "a", "b", *(F.lit(None).cast("binary").alias(c) for c in columns)))
+    return both.repartition("home").sortWithinPartitions("home", F.col("b").asc_nulls_first()).mapInArrow(run, "home long, a long, b long")
+
+
+def fronts_meet(x: list, y: list) -> bool:
+    """Whether the prefixes of all other orders share a token."""
+    return all(len(a) and len(b) and met(np.frombuffer(a, np.uint32), np.frombuffer(b, np.uint32)) for a, b in zip(x, y, strict=True))
+
+
+def sets_link(x: list, y: list) -> bool:
+    a, b = np.frombuffer(x[0], np.uint64), np.frombuffer(y[0], np.uint64)
+    if 100 * min(len(a), len(b)) < LINK * max(len(a), len(b)):
+        return False
+    shared = overlap(a, b)
+    return 100 * shared >= LINK * (len(a) + len(b) - shared)
+
+
+def verified(pairs: DataFrame, sets: DataFrame, uri: str) -> DataFrame:
+    """The linked ones of ``home, a, b``: those whose other prefixes meet, by their whole sets."""
+    left = settled(paired(pairs, sets, FRONTS, fronts_meet, f"{uri}/met-need"), f"{uri}/met")
+    return settled(paired(left, sets, ["tokens"], sets_link, f"{uri}/link-need"), f"{uri}/linked")
 
 
 def overlap(a: np.ndarray, b: np.ndarray) -> int:
@@ -301,47 +378,13 @@ def met(a: np.ndarray, b: np.ndarray) -> bool:
     return bool((a[at] == b).any())
 
 
-LINKED = f"100 * shared >= {LINK} * either"
-NEED = f"ceil({LINK} * (x.n + y.n) / {100 + LINK})"
-BOUNDS = f"100 * least(x.n, y.n) >= {LINK} * greatest(x.n, y.n) AND least(x.n - x.place, y.n - y.place) >= {NEED}"
-
-
-def leader_rounds(members: DataFrame, first: DataFrame, sets: DataFrame, tiers, uri: str) -> list[DataFrame]:
-    """Links of tokens with many classes; ``first`` holds the verified pairs of the first leaders."""
-    links: list[DataFrame] = []
-    here, done = members, first
-    for k in range(1, ROUNDS + 1):
-        far = here.join(done.select(F.col("a").alias("lead"), F.col("b").alias("a"), "shared", "either"), ["lead", "a"], "left")
-        # a leader is at no distance from itself
-        far = far.withColumn("gap", F.coalesce(1 - F.col("shared") / F.col("either"), F.lit(0.0))).drop("shared", "either")
-        far = settled(far, f"{uri}/far-{k}")
-        rest = far.where((1 - F.col("gap")) * 100 < LINK - 1e-9)
-        if not rest.limit(1).count():
-            break
-        near = far.where((1 - F.col("gap")) * 100 >= LINK - 1e-9)
-        last = k == ROUNDS
-        # the unlinked against the linked, and at the end against each other
-        x, y = rest.alias("x"), (far if last else near).alias("y")
-        both = x.join(y, F.expr(f"x.token = y.token AND abs(x.gap - y.gap) <= {(100 - LINK) / 100 + 1e-9} AND x.a <> y.a AND {BOUNDS}"))
-        pairs = both.select(F.expr("least(x.a, y.a)").alias("a"), F.expr("greatest(x.a, y.a)").alias("b"), F.lit(False).alias("exact")).distinct()
-        if not last:
-            here = settled(with_leaders(rest.drop("lead", "gap")), f"{uri}/members-{k}")
-            pairs = pairs.unionByName(leader_pairs(here)).groupBy("a", "b").agg(F.max("exact").alias("exact"))
-        done = settled(verified(pairs, sets, tiers), f"{uri}/round-{k}")
-        links.append(done)
-        if last:
-            break
-    return links
-
-
-def with_leaders(members: DataFrame) -> DataFrame:
-    """Members with their token's leader: the one with the token nearest its front."""
-    leads = members.groupBy("token").agg(F.min(F.struct((F.col("place") / F.col("n")).alias("at"), "a")).alias("l")).select("token", F.col("l.a").alias("lead"))
-    return members.join(leads, "token")
-
-
-def leader_pairs(members: DataFrame) -> DataFrame:
-    return members.where("a <> lead").select(F.col("lead").alias("a"), F.col("a").alias("b"), F.lit(True).alias("exact")).distinct()
+def spokes_of(members: DataFrame, classes: DataFrame, block: int) -> DataFrame:
+    """``home, a, b, n``: members of crowded tokens beside their leader ``a``, a leader's many members dealt to several homes."""
+    leads = members.groupBy("token").agg(F.min("a").alias("lead"))
+    spokes = members.join(leads, "token").where("a <> lead").select("lead", F.col("a").alias("key")).distinct().join(classes.select("key", "n"), "key")
+    parts = spokes.groupBy("lead").agg(F.ceil(F.sum(F.col("n") + LEAST) / block).alias("parts"))
+    home = F.xxhash64("lead", F.pmod(F.xxhash64("key"), F.col("parts")))
+    return spokes.join(parts, "lead").select(home.alias("home"), F.col("lead").alias("a"), F.col("key").alias("b"), "n")
 
 
 def shared_tokens(x: list[np.ndarray], y: list[np.ndarray]) -> np.ndarray:
@@ -390,47 +433,84 @@ def shared_tokens(x: list[np.ndarray], y: list[np.ndarray]) -> np.ndarray:
     return out.astype(np.int64)
 
 
-def counted_links(named: DataFrame, sets: DataFrame, uri: str) -> DataFrame:
-    """``key, n_links`` of classes (``component, key, n``): links to other classes of the component, each pair compared once.
-
-    A component is dealt to blocks by its tokens, and every two blocks meet in one group of rows.
+def spanning(linked: np.ndarray, same: bool) -> list[tuple[int, int]]:
+    """A spanning forest of the links between rows and columns (which are the same classes, if ``same``)."""
+    out, rows = [], np.flatnonzero(linked.any(1))
+    free_x, free_y = np.ones(linked.shape[0], bool), np.ones(linked.shape[1], bool)
+    if same:
+        free_y = free_x
+    for root in rows.tolist():
+        if not free_x[root]:
+            continue
+        free_x[root] = False
+        open_ = [(0, root)]
+        while open_:
+            side, at = open_.pop()
+            free = free_x if side else free_y
+            new = np.flatnonzero((linked[:, at] if side else linked[at]) & free)
+            free[new] = False
+            out += [(k, at) if side else (at, k) for k in new.tolist()]
+            open_ += [(0 if same else 1 - side, k) for k in new.tolist()]
+    return out
+
+
+def blockwise(named: DataFrame, sets: DataFrame, block: int, forest: bool, uri: str) -> DataFrame:
+    """Compare the asking classes of each group (``group, key, n, asks``) with all its classes.
+
+    With ``forest`` a frame ``a, b`` of links that connect what is linked, else
+    ``key, n_links``, every link counted once at each end (all must ask). A
+    group is dealt to blocks by its tokens, and every two blocks of which one
+    asks meet in one group of rows.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows = ((r, raw) for b in batches for r, raw in zip(zip(*(b.column(c).to_pylist() for c in range(5)), strict=True), b.column(5), strict=True))
-        names, counts = [], []
+        first, second = [], []
+
+        def out() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(first, pa.int64()), pa.array(second, pa.int64())], ["first", "second"])
+
         for (_, i, j), own in groupby(rows, key=lambda r: r[0][:3]):
-            keys: tuple[list, list] = [], []
-            held: tuple[list, list] = [], []
-            for (_, _, _, block, key), raw in own:
-                side = int(block != i)
-                keys[side].append(key)
-                held[side].append(np.frombuffer(raw.as_buffer(), np.uint64))
+            held: tuple[dict, dict] = {}, {}
+            for (_, _, _, at, key), raw in own:
+                held[int(at != i)][key] = np.frombuffer(raw.as_buffer().to_pybytes(), np.uint64)
             x, y = (0, 0) if i == j else (0, 1)
             if not held[x] or not held[y]:
                 continue
-            shared = shared_tokens(held[x], held[y])
-            nx, ny = (np.array([len(s) for s in held[k]]) for k in (x, y))
-            linked = 100 * shared >= LINK * (nx[:, None] + ny - shared)
+            keys = [list(h) for h in held]
+            one, two = list(held[x].values()), list(held[y].values())
+            shared = shared_tokens(one, two)
+            linked = 100 * shared >= LINK * (np.array([len(s) for s in one])[:, None] + np.array([len(s) for s in two]) - shared)
             if i == j:
                 np.fill_diagonal(linked, False)
-            for side, n in ((x, linked.sum(1)), (y, linked.sum(0)))[: 1 if i == j else 2]:
-                names += keys[side]
-                counts += n.tolist()
-            if len(names) > 10_000:
-                yield pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.array(counts, pa.int64())], ["key", "n"])
-                names, counts = [], []
-        if names:
-            yield pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.array(counts, pa.int64())], ["key", "n"])
-
-    blocks = named.groupBy("component").agg(F.ceil(F.sum("n") / BLOCK).cast("int").alias("blocks"), F.count("*").alias("classes")).where("classes > 1")
-    dealt = named.join(blocks, "component").withColumn("block", F.pmod(F.xxhash64("key"), "blocks").cast("int")).join(sets, "key")
-    meets = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("component", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "key", "tokens")
-    met = meets.repartition("component", "i", "j").sortWithinPartitions("component", "i", "j").mapInArrow(run, "key long, n long")
-    return settled(met.groupBy("key").agg(F.sum("n").alias("n_links")), f"{uri}/counted")
-
-
-def near_duplicates(docs: DataFrame, uri: str | None = None, *, id_col: str = "doc_id", text_col: str = "text", count: bool = True) -> DataFrame:
+            if forest:
+                for a, b in spanning(linked, i == j):
+                    first.append(keys[x][a])
+                    second.append(keys[y][b])
+            else:
+                for side, n in ((x, linked.sum(1)), (y, linked.sum(0)))[: 1 if i == j else 2]:
+                    first += keys[side]
+                    second += n.tolist()
+            if len(first) > 10_000:
+                yield out()
+                first, second = [], []
+        if first:
+            yield out()
+
+    named = settled(named, f"{uri}/named")
+    blocks = lambda own: F.ceil(F.sum(F.when(own, F.col("n") + LEAST)) / block).cast("int")
+    sizes = named.groupBy("group").agg(blocks(F.col("asks")).alias("asking"), F.coalesce(blocks(~F.col("asks")), F.lit(0)).alias("others"), F.count("*").alias("classes")).where("classes > 1 AND asking > 0")
+    dealt = named.join(sizes, "group").withColumn("block", F.when(F.col("asks"), F.pmod(F.xxhash64("key"), "asking")).otherwise(F.col("asking") + F.pmod(F.xxhash64("key"), F.greatest("others", F.lit(1)))).cast("int"))
+    partner = F.sequence(F.lit(0), F.when(F.col("asks"), F.col("asking") + F.col("others") - 1).otherwise(F.col("asking") - 1))
+    meets = dealt.withColumn("other", F.explode(partner)).select("group", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "key")
+    shown = beside(sets.select("key", "tokens"), meets, "key", f"{uri}/meets").select("group", "i", "j", "block", "key", "tokens")
+    got = shown.repartition("group", "i", "j").sortWithinPartitions("group", "i", "j").mapInArrow(run, "first long, second long")
+    if forest:
+        return settled(got.select(F.col("first").alias("a"), F.col("second").alias("b")), f"{uri}/forest")
+    return settled(got.groupBy(F.col("first").alias("key")).agg(F.sum("second").alias("n_links")), f"{uri}/counted")
+
+
+def near_duplicates(docs: DataFrame, uri: str | None = None, *, id_col: str = "doc_id", text_col: str = "text", count: bool = True, many: int = MANY, block: int = BLOCK) -> DataFrame:
     """One row for each document: ``doc_id, n_shingles, component_id, n_links``.
 
     ``component_id`` is the least id that links reach, ``n_links`` the number of
@@ -445,37 +525,40 @@ def near_duplicates(docs: DataFrame, uri: str | None = None, *, id_col: str = "d
     summary = summarise(rows, at)
     tiers = spark.sparkContext.broadcast(sketch_tiers(summary))
     every = summary.where("slice IS NULL").select("doc_id", "n", "key")
-    classes = every.where("n > 0 AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"), F.max("n").alias("n"))
+    classes = settled(every.where("n > 0 AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"), F.max("n").alias("n")), f"{at}/classes")
     buckets = 8 * int(spark.conf.get("spark.sql.shuffle.partitions"))
-    found = settled(meet(postings(rows.where("doc_id IS NOT NULL"), tiers, buckets)), f"{at}/found")
+    found = settled(meet(postings(rows.where("doc_id IS NOT NULL"), tiers, buckets, many), buckets, many), f"{at}/found")
     released(spark)
-    members = settled(with_leaders(found.where("token IS NOT NULL").select("token", "a", "n", "place")), f"{at}/members-0")
-    pairs = found.where("token IS NULL").select("a", "b", F.lit(False).alias("exact")).unionByName(leader_pairs(members)).groupBy("a", "b").agg(F.max("exact").alias("exact"))
-    pairs = settled(pairs, f"{at}/pairs")
-    keys = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
-    sets = set_table(rows, classes, keys, at)
+    spokes = settled(spokes_of(found.where("token IS NOT NULL").select("token", "a"), classes, block), f"{at}/spokes")
+    pairs = found.where("token IS NULL").groupBy("a", "b").agg(F.min("home").alias("home"))
+    checks = settled(pairs.select("home", "a", "b").unionByName(spokes.select("home", "a", "b")), f"{at}/checks")
     dropped(spark, f"{at}/found")
+    sets = set_table(rows, classes, checks.select(F.explode(F.array("a", "b")).alias("key")).distinct(), tiers, at)
     released(spark)
-    first = settled(verified(pairs, sets, tiers), f"{at}/round-0")
+    linked = verified(checks, sets, at)
     released(spark)
-    checked = [first, *leader_rounds(members, first, sets, tiers, at)]
-    links = checked[0]
-    for more in checked[1:]:
-        links = links.unionByName(more)
-    links = links.where(LINKED).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    links = linked.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    tied_sets = links
+    rest = settled(spokes.join(linked.select("a", "b"), ["a", "b"], "left_anti").select(F.col("a").alias("group"), F.col("b").alias("key"), "n", F.lit(True).alias("asks")).distinct(), f"{at}/rest")
+    if rest.limit(1).count():
+        # the leader itself has been compared with them
+        near = spokes.join(linked.select("a", "b"), ["a", "b"], "left_semi").select(F.col("a").alias("group"), F.col("b").alias("key"), "n", F.lit(False).alias("asks")).distinct()
+        groups = rest.unionByName(near.join(rest.select("group").distinct(), "group", "left_semi"))
+        tied_sets = links.unionByName(blockwise(groups, sets, block, True, f"{at}/rest-blocks"))
+        released(spark)
     # classes become their least document, then documents of one id but different sets are tied by that id
-    named = links.join(classes.select(F.col("key").alias("a"), F.col("rep").alias("ra")), "a").join(classes.select(F.col("key").alias("b"), F.col("rep").alias("rb")), "b")
-    copies = every.where("n > 0").join(classes, "key").where("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
+    named = tied_sets.join(classes.select(F.col("key").alias("a"), F.col("rep").alias("ra")), "a").join(classes.select(F.col("key").alias("b"), F.col("rep").alias("rb")), "b")
+    copies = every.where("n > 0").join(classes.select("key", "rep"), "key").where("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
     twice = every.where("n > 0").groupBy("doc_id").agg(F.count_distinct("key").alias("k")).where("k > 1").select("doc_id")
     tied = copies.join(twice, F.col("b") == F.col("doc_id"), "left_semi")
-    found_components = components(named.select(F.col("ra").alias("a"), F.col("rb").alias("b")).unionByName(tied), at)
+    found_components = settled(components(named.select(F.col("ra").alias("a"), F.col("rb").alias("b")).unionByName(tied), at), f"{at}/components")
     alone = F.col("n") == 0
     told = classes.drop("n").join(found_components.withColumnRenamed("node", "rep"), "rep", "left").select("key", F.coalesce("component", "rep").alias("class_component"))
     if count:
-        # every link of a class outside such components has been verified
-        placed = classes.join(found_components, F.col("rep") == F.col("node")).select("component", "key", "n")
-        crowded = placed.join(members.select(F.col("a").alias("key")).distinct(), "key", "left_semi").select("component").distinct()
-        counted = counted_links(placed.join(crowded, "component"), sets, at)
+        # every link of a class outside components with crowded tokens has been verified
+        placed = classes.join(found_components, F.col("rep") == F.col("node")).select(F.col("component").alias("group"), "key", "n", F.lit(True).alias("asks"))
+        crowded = placed.join(spokes.select(F.explode(F.array("a", "b")).alias("key")).distinct(), "key", "left_semi").select("group").distinct()
+        counted = blockwise(placed.join(crowded, "group"), sets, block, False, f"{at}/count-blocks")
         degree = links.select(F.explode(F.array("a", "b")).alias("key")).groupBy("key").agg(F.count("*").alias("n_found"))
         told = told.join(degree, "key", "left").join(counted, "key", "left").select("key", "class_component", F.coalesce("n_links", "n_found", F.lit(0)).alias("class_links"))
     out = every.join(told, "key", "left").join(found_components.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left")
