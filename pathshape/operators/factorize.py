@@ -26,19 +26,26 @@ def nonnegative(g: np.ndarray, b: np.ndarray, sweeps: int = 300, tol: float = 1e
     return h
 
 
+def unit_norm(w: np.ndarray) -> np.ndarray:
+    """Columns of length 1; empty ones stay."""
+    size = np.sqrt((w * w).sum(0))
+    return w / np.where(size > 1e-12, size, 1)
+
+
 @dataclass
 class SparseFactor(Model):
     """``sign='semi'``: only the weights H are nonnegative; ``'both'``: the columns W too.
 
     The objective is ``|V - W H|**2 + eta |W|**2 + beta * sum of squared column
-    sums of H``. ``normalise='unit_columns'`` gives each column of W mean modulus 1
-    after every round, which takes away the freedom of scale at eta = 0.
+    sums of H``. At eta = 0 the scale of W is free, and with it what beta means.
+    ``normalise='unit_columns'`` gives each column of W mean modulus 1 after every
+    round, ``'unit_norm'`` length 1, from the first round on.
     """
 
     eta: float = 0.0
     beta: float = 0.1
     sign: str = "semi"
-    normalise: str = "none"
+    normalise: str = "unit_norm"
     tol: float = 1e-6
     w: np.ndarray | None = None
     loss: float = float("nan")
@@ -56,6 +63,8 @@ class SparseFactor(Model):
             self.w = np.concatenate([self.w, self.w[:, -1:]], 1)
         if self.sign == "both":
             self.w = np.maximum(self.w, 0) + 1e-3
+        if self.normalise == "unit_norm":
+            self.w = unit_norm(self.w)
 
     def weights(self, x: np.ndarray) -> np.ndarray:
         g = self.w.T @ self.w + self.beta
@@ -84,6 +93,8 @@ class SparseFactor(Model):
             d = len(self.w) // 2
             size = np.hypot(self.w[:d], self.w[d:]).mean(0)
             self.w /= np.where(size > 1e-12, size, 1)
+        elif self.normalise == "unit_norm":
+            self.w = unit_norm(self.w)
         self.iters += 1
         if self.iters >= self.max_iter:
             self.done = True
@@ -102,7 +113,7 @@ def factor_centroids(w: np.ndarray) -> np.ndarray:
     return np.arctan2(w[d:], w[:d]).T
 
 
-def fit_sparse_factor(shapes: DataFrame, k: int, restarts: int = 1, seed: int = 42, *, eta: float = 0.0, beta: float = 0.1, sign: str = "semi", normalise: str = "none", max_iter: int = 200, **how) -> list[SparseFactor]:
+def fit_sparse_factor(shapes: DataFrame, k: int, restarts: int = 1, seed: int = 42, *, eta: float = 0.0, beta: float = 0.1, sign: str = "semi", normalise: str = "unit_norm", max_iter: int = 200, **how) -> list[SparseFactor]:
     return fit_many(shapes, [SparseFactor(k, r, seed, max_iter, eta=eta, beta=beta, sign=sign, normalise=normalise) for r in range(restarts)], **how)
 
 

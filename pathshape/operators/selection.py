@@ -105,7 +105,12 @@ def make(method: str, k: int, restart: int, seed: int = 42, **options) -> engine
 
 def sweep(shapes: DataFrame, ks: list[int], restarts: int, method: str, seed: int = 42, **options) -> tuple[DataFrame, list[engine.Model]]:
     """Fits for every k and restart in the same scans; their records and models."""
-    models = [make(method, k, r, seed, **options) for k in ks for r in range(restarts)]
+    return sweep_many(shapes, ks, restarts, (method,), seed, **options)
+
+
+def sweep_many(shapes: DataFrame, ks: list[int], restarts: int, methods: tuple[str, ...], seed: int = 42, **options) -> tuple[DataFrame, list[engine.Model]]:
+    """The sweeps of several methods, all in the same scans."""
+    models = [make(method, k, r, seed, **options) for method in methods for k in ks for r in range(restarts)]
     data = engine.prepared(shapes).persist()
     size = data.agg(F.count("*").alias("n"), F.max(F.size("cs")).alias("d")).first()
     models = engine.fit_many(data.drop("row"), models)
@@ -121,4 +126,4 @@ def labels(shapes: DataFrame, models: list[engine.Model]) -> DataFrame:
     return engine.assign(shapes, models).join(F.broadcast(names), "model_id").select("path_id", "k", "restart", "cluster", "score")
 
 
-__all__ = ["best_mdl", "best_restart", "comembership", "consistency", "consistency_direct", "consistency_drop", "elbow", "elbow_scores", "labels", "make", "mdl", "mdl_value", "n_params", "sweep"]
+__all__ = ["best_mdl", "best_restart", "comembership", "consistency", "consistency_direct", "consistency_drop", "elbow", "elbow_scores", "labels", "make", "mdl", "mdl_value", "n_params", "sweep", "sweep_many"]

@@ -212,7 +212,7 @@ def kmeans_assign_clock(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def kmeans_iterate_clock(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = kmeans.iterate_native(paths.clock_angles(spark, sf_dir).persist(), CLOCK_K, ROUNDS)
+    out = kmeans.iterate_native(workloads.settled(paths.clock_angles(spark, sf_dir), "clock"), CLOCK_K, ROUNDS)
     return out.select("path_id", F.col("cluster").cast("long").alias("cluster"), R("score").alias("score"))
 
 

@@ -12,6 +12,7 @@ from .operators.engine import assign, fit_many
 from .operators.mixture import PRIOR
 from .operators.shape import shape_vectors, smoothing_sweep, unit_vectors
 from .sources import paths, synthetic
+from .sources.files import scratch_folder
 
 METHODS = ("kmeans", "mixture_free", "mixture_tied", "factor")
 #: Smoothing values of the noisy set. Fixed values.
@@ -28,18 +29,36 @@ def shapes_of(spark: SparkSession, sf_dir: str, name: str, smooth: float = 1.0)
     return shape_vectors(points, d, smooth, rotation_free=name == "circles")
 
 
+def settled(frame: DataFrame, name: str) -> DataFrame:
+    """A frame written to the shared folder and read back: what comes after doesn't compute it again."""
+    at = scratch_folder(frame.sparkSession, name)
+    frame.write.parquet(at)
+    return frame.sparkSession.read.schema(frame.schema).parquet(at)
+
+
 def settled_units(shapes: DataFrame) -> DataFrame:
-    """Unit vectors held in memory: every fit reads them."""
-    return unit_vectors(shapes).persist()
+    """Unit vectors in files: every fit reads them."""
+    return settled(unit_vectors(shapes), "units")
+
+
+def rates(units: DataFrame, truth: DataFrame, groups: list[tuple[tuple, list]], names: str) -> DataFrame:
+    """``names..., trials, percent, trouble``: exact recovery of groups of models, all fitted and scored together.
+
+    A group is the values of ``names`` and its models, one for each trial.
+    """
+    spark = units.sparkSession
+    models = fit_many(units, [m for _, own in groups for m in own])
+    owner = [(g, r) for g, (_, own) in enumerate(groups) for r in range(len(own))]
+    places = spark.createDataFrame([(i, g, r) for i, (g, r) in enumerate(owner)], "model_id int, grp int, restart int")
+    labelled = assign(units, models).join(F.broadcast(places), "model_id")
+    trouble = [sum(models[i].numeric_issue for i, (own, _) in enumerate(owner) if own == g) for g in range(len(groups))]
+    told = spark.createDataFrame([(g, *values, trouble[g]) for g, (values, _) in enumerate(groups)], f"grp int, {names}, trouble long")
+    return evaluate.recovery_rate(labelled, truth, by=["grp"]).join(F.broadcast(told), "grp").select(*(n.split()[0] for n in names.split(", ")), "trials", "percent", "trouble")
 
 
 def trial_rates(units: DataFrame, truth: DataFrame, k: int, trials: int, seed: int = 42, methods=METHODS, **options) -> DataFrame:
     """``method, trials, percent, trouble``: exact recovery with the true k over trials of different seeds."""
-    models = fit_many(units, [selection.make(method, k, r, seed, **options) for method in methods for r in range(trials)])
-    # one small frame of constants tells the method and the trial of each model
-    names = units.sparkSession.createDataFrame([(i, m, i % trials, sum(x.numeric_issue for x in models[j * trials : (j + 1) * trials])) for j, m in enumerate(methods) for i in range(j * trials, (j + 1) * trials)], "model_id int, method string, restart int, trouble int")
-    labelled = assign(units, models).join(F.broadcast(names), "model_id")
-    return evaluate.recovery_rate(labelled, truth, by=["method", "trouble"]).select("method", "trials", "percent", "trouble")
+    return rates(units, truth, [((m,), [selection.make(m, k, r, seed, **options) for r in range(trials)]) for m in methods], "method string")
 
 
 def recovery_table(spark: SparkSession, sf_dir: str, trials: int = 20, noisy: tuple[float, ...] = SMOOTHS) -> DataFrame:
@@ -48,29 +67,24 @@ def recovery_table(spark: SparkSession, sf_dir: str, trials: int = 20, noisy: tu
     for name in ("roundabout", "circles", "concentration"):
         units = settled_units(shapes_of(spark, sf_dir, name))
         out.append(trial_rates(units, synthetic.truth(spark, sf_dir, name), TRUE_K[name], trials).withColumn("dataset", F.lit(name)).withColumn("smooth", F.lit(1.0)))
-    swept = smoothing_sweep(synthetic.noisy(spark, sf_dir), list(noisy), 30).persist()
+    swept = settled(smoothing_sweep(synthetic.noisy(spark, sf_dir), list(noisy), 30), "swept")
     for p in noisy:
         units = settled_units(swept.where(F.col("smooth") == p))
         out.append(trial_rates(units, synthetic.truth(spark, sf_dir, "noisy"), 4, trials).withColumn("dataset", F.lit("noisy")).withColumn("smooth", F.lit(p)))
     return reduce(DataFrame.unionByName, out).select("dataset", "smooth", "method", "trials", "percent", "trouble")
 
 
-def beta_study(spark: SparkSession, sf_dir: str, trials: int = 12, betas: tuple[float, ...] = BETAS, normalise: str = "none") -> DataFrame:
-    """``beta, percent`` of the factorisation on the noisy set with p = 0.01."""
+def beta_study(spark: SparkSession, sf_dir: str, trials: int = 100, betas: tuple[float, ...] = BETAS, normalise: str = "unit_norm") -> DataFrame:
+    """``beta, trials, percent`` of the factorisation on the noisy set with p = 0.01."""
     units = settled_units(shapes_of(spark, sf_dir, "noisy", 0.01))
-    truth = synthetic.truth(spark, sf_dir, "noisy")
-    rows = [trial_rates(units, truth, 4, trials, methods=("factor",), beta=b, normalise=normalise).select(F.lit(b).alias("beta"), "trials", "percent") for b in betas]
-    return reduce(DataFrame.unionByName, rows)
+    groups = [((b,), [selection.make("factor", 4, r, 42, beta=b, normalise=normalise) for r in range(trials)]) for b in betas]
+    return rates(units, synthetic.truth(spark, sf_dir, "noisy"), groups, "beta double").select("beta", "trials", "percent")
 
 
 def criteria(spark: SparkSession, units: DataFrame, ks: list[int], restarts: int, seed: int = 42) -> DataFrame:
     """``criterion, k``: what each criterion chooses for a set."""
-    runs, factors = [], []
-    for method in METHODS:
-        records, models = selection.sweep(units, ks, restarts, method, seed)
-        runs.append(records)
-        factors = models if method == "factor" else factors
-    runs = reduce(DataFrame.unionByName, runs).persist()
+    runs, models = selection.sweep_many(units, ks, restarts, METHODS, seed)
+    factors = [m for m in models if m.method == "factor"]
     by_mdl = selection.best_mdl(runs).select(F.concat(F.lit("mdl_"), "method").alias("criterion"), "k")
     by_elbow = selection.elbow(runs.where("method IN ('kmeans', 'factor')")).select(F.concat(F.lit("elbow_"), "method").alias("criterion"), "k")
     rho = selection.consistency(selection.labels(units, factors))
@@ -86,7 +100,7 @@ def selection_table(spark: SparkSession, sf_dir: str, ks: list[int] | None = Non
 
 def selection_by_smoothing(spark: SparkSession, sf_dir: str, ks: list[int] | None = None, restarts: int = 20, smooths: tuple[float, ...] = SMOOTHS) -> DataFrame:
     """What each criterion chooses on the noisy set, by smoothing value."""
-    swept = smoothing_sweep(synthetic.noisy(spark, sf_dir), list(smooths), 30).persist()
+    swept = settled(smoothing_sweep(synthetic.noisy(spark, sf_dir), list(smooths), 30), "swept")
     out = [criteria(spark, settled_units(swept.where(F.col("smooth") == p)), ks or list(range(1, 11)), restarts).withColumn("smooth", F.lit(p)) for p in smooths]
     return reduce(DataFrame.unionByName, out)
 
@@ -109,8 +123,8 @@ def prior_ablation(spark: SparkSession, sf_dir: str, trials: int = 10) -> DataFr
     """``prior, method, percent, trouble`` on nearly identical paths."""
     units = settled_units(shape_vectors(synthetic.near_identical(spark, sf_dir), 50, 1.0, rotation_free=True))
     truth = synthetic.truth(spark, sf_dir, "circles")
-    rows = [trial_rates(units, truth, 2, trials, methods=("mixture_free", "mixture_tied"), prior=p).withColumn("prior", F.lit(p is not None)) for p in (PRIOR, None)]
-    return reduce(DataFrame.unionByName, rows).select("prior", "method", "trials", "percent", "trouble")
+    groups = [((p is not None, m), [selection.make(m, 2, r, 42, prior=p) for r in range(trials)]) for p in (PRIOR, None) for m in ("mixture_free", "mixture_tied")]
+    return rates(units, truth, groups, "prior boolean, method string")
 
 
 def auto_dimension(spark: SparkSession, sf_dir: str, smooth: float = 0.01) -> DataFrame:

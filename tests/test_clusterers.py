@@ -115,7 +115,7 @@ def test_factor_descends_and_stays_nonnegative():
     x = units(groups()[0])
     for sign in ("semi", "both"):
         v = x if sign == "semi" else x + 1
-        m = fit(v, factorize.SparseFactor(3, sign=sign, max_iter=60))
+        m = fit(v, factorize.SparseFactor(3, sign=sign, max_iter=60, normalise="none"))
         assert all(b <= a * (1 + 1e-7) for a, b in zip(m.history, m.history[1:])) and (m.weights(v) >= 0).all()
         assert sign == "semi" or (m.w >= 0).all()
 
@@ -132,14 +132,14 @@ def test_nonnegative_weights_meet_their_conditions():
 def test_complex_form_and_one_hot_weights_and_ridge():
     a, label = groups()
     x = units(a)
-    m = fit(x, factorize.SparseFactor(3, beta=0.0))
+    m = fit(x, factorize.SparseFactor(3, beta=0.0, normalise="none"))
     h, d = m.weights(x), a.shape[1]
     z, wz = np.exp(1j * a), m.w[:d].T + 1j * m.w[d:].T
     assert np.isclose((np.abs(z - h @ wz) ** 2).sum(), ((x - h @ m.w.T) ** 2).sum())
     hot = np.eye(3)[label]
     means = np.stack([x[label == j].mean(0) for j in range(3)])
     assert np.isclose(((x - hot @ means) ** 2).sum(), sum(((x[label == j] - means[j]) ** 2).sum() for j in range(3)))
-    small = fit(x, factorize.SparseFactor(3, eta=1e6, max_iter=3))
+    small = fit(x, factorize.SparseFactor(3, eta=1e6, max_iter=3, normalise="none"))
     assert np.abs(small.w).max() < np.abs(m.w).max()
     assert np.allclose(factorize.factor_centroids(means.T), np.arctan2(means[:, d:], means[:, :d]))
 
