@@ -2,12 +2,13 @@
 
 Two sets with Jaccard similarity of at least 0.8 share a token among the first
 fifth (and one) of their tokens, under any order that all documents keep to.
-The orders here put rare tokens first: a sketch of fixed size counts every
-shingle's documents, its counts rank first, and a hash of the order's own
-settles ties. Documents meet on the prefix of the first order, with bounds from
-their sizes and the token's place. The short prefixes of the other orders are
-brought together next; only candidates that meet in all of them go on, and only
-then whole sets move, each once to every group of candidates that needs it.
+The first order puts rare tokens first: a sketch of fixed size counts every
+shingle's documents, its counts rank first, a hash settles ties. Documents meet
+on its prefix, with bounds from their sizes and the token's place. The others
+rank by hashes of their own. Their prefixes are longer, so that linked sets must
+share a fifth of their tokens there; they are brought together next, only
+candidates that meet in all of them go on, and only then whole sets move, each
+once to every group of candidates that needs it.
 
 A token with many documents makes no pairs of them all. The one of least key
 leads, so tokens with the same documents have the same leader, and all others
@@ -89,6 +90,25 @@ def prefix(tokens: np.ndarray, tiers: np.ndarray, order: int) -> np.ndarray:
     return tokens[at[np.argsort(keys[at])]]
 
 
+def front(tokens: np.ndarray, order: int) -> np.ndarray:
+    """What one of the other orders tells of a set: its size, then 32 bits of its first tokens, ascending.
+
+    These orders rank by their hash alone, so they are independent of the first
+    one. The prefix is longer by ``more_shared`` tokens, and two linked sets
+    share that many more: of a set's tokens before the l-th shared one, at most
+    a fifth aren't shared.
+    """
+    n = len(tokens)
+    p = min(n, prefix_length(n) + more_shared(n))
+    keys = mixed(tokens ^ SALTS[order])
+    first = tokens[np.argpartition(keys, p - 1)[:p]] if p < n else tokens
+    return np.concatenate([[np.uint32(min(n, 0xFFFFFFFF))], np.sort(first.astype(np.uint32))]).astype(np.uint32)
+
+
+def more_shared(n: int) -> int:
+    return n // 5
+
+
 def doc_sets(batches: Iterator[pa.RecordBatch], column: int, limit: int = 2_000_000) -> Iterator[tuple[pa.RecordBatch, list[np.ndarray]]]:
     from .bpe import sized_slices
 
@@ -295,18 +315,17 @@ def beside(large: DataFrame, few: DataFrame, on: str, uri: str) -> DataFrame:
     return large.join(F.broadcast(few) if few.count() <= SMALL else few, on)
 
 
-def set_table(docs: DataFrame, classes: DataFrame, keys: DataFrame, tiers, uri: str) -> DataFrame:
-    """The classes that some candidate names: ``key``, packed ``tokens`` (ascending), and 32 bits of the tokens of each other order's prefix.
+def set_table(docs: DataFrame, classes: DataFrame, keys: DataFrame, uri: str) -> DataFrame:
+    """The classes that some candidate names: ``key``, packed ``tokens`` (ascending), and its ``front`` in each other order.
 
     Repeated rows of a document repeat theirs.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = tiers.value
         for part, sets in doc_sets(batches, 1):
             keys = [digest(s) for s in sets]
             hit = [k for k, (w, d) in enumerate(zip(part.column(0).to_pylist(), keys, strict=True)) if w == d]
-            fronts = [[np.unique(prefix(sets[k], own, o).astype(np.uint32)).tobytes() for k in hit] for o in range(1, ORDERS)]
+            fronts = [[front(sets[k], o).tobytes() for k in hit] for o in range(1, ORDERS)]
             yield pa.RecordBatch.from_arrays([pa.array([keys[k] for k in hit], pa.int64()), pa.array([sets[k].tobytes() for k in hit], pa.binary()), *(pa.array(f, pa.binary()) for f in fronts)], ["key", "tokens", *FRONTS])
 
     ids = classes.join(keys, "key").select(F.col("rep").alias("doc_id"), F.col("key").alias("want"))
@@ -345,8 +364,13 @@ def paired(pairs: DataFrame, sets: DataFrame, columns: list[str], keep, uri: str
 
 
 def fronts_meet(x: list, y: list) -> bool:
-    """Whether the prefixes of all other orders share a token."""
-    return all(len(a) and len(b) and met(np.frombuffer(a, np.uint32), np.frombuffer(b, np.uint32)) for a, b in zip(x, y, strict=True))
+    """Whether the sizes allow a link and the prefixes of every other order share enough tokens."""
+    for p, q in zip(x, y, strict=True):
+        a, b = np.frombuffer(p, np.uint32), np.frombuffer(q, np.uint32)
+        n, m = int(a[0]), int(b[0])
+        if 100 * min(n, m) < LINK * max(n, m) or overlap(a[1:], b[1:]) < 1 + more_shared(min(n, m)):
+            return False
+    return True
 
 
 def sets_link(x: list, y: list) -> bool:
@@ -364,7 +388,7 @@ def verified(pairs: DataFrame, sets: DataFrame, uri: str) -> DataFrame:
 
 
 def overlap(a: np.ndarray, b: np.ndarray) -> int:
-    """Tokens that two ascending arrays share."""
+    """Tokens that two ascending arrays share; of repeated ones each counts that the shorter has."""
     if len(a) > len(b):
         a, b = b, a
     if not len(b):
@@ -373,11 +397,6 @@ def overlap(a: np.ndarray, b: np.ndarray) -> int:
     return int((b[at] == a).sum())
 
 
-def met(a: np.ndarray, b: np.ndarray) -> bool:
-    at = np.minimum(np.searchsorted(a, b), len(a) - 1)
-    return bool((a[at] == b).any())
-
-
 def spokes_of(members: DataFrame, classes: DataFrame, block: int) -> DataFrame:
     """``home, a, b, n``: members of crowded tokens beside their leader ``a``, a leader's many members dealt to several homes."""
     leads = members.groupBy("token").agg(F.min("a").alias("lead"))
@@ -533,7 +552,7 @@ def near_duplicates(docs: DataFrame, uri: str | None = None, *, id_col: str = "d
     pairs = found.where("token IS NULL").groupBy("a", "b").agg(F.min("home").alias("home"))
     checks = settled(pairs.select("home", "a", "b").unionByName(spokes.select("home", "a", "b")), f"{at}/checks")
     dropped(spark, f"{at}/found")
-    sets = set_table(rows, classes, checks.select(F.explode(F.array("a", "b")).alias("key")).distinct(), tiers, at)
+    sets = set_table(rows, classes, checks.select(F.explode(F.array("a", "b")).alias("key")).distinct(), at)
     released(spark)
     linked = verified(checks, sets, at)
     released(spark)
