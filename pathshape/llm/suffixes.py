@@ -327,7 +327,8 @@ def repeated_spans(rows: DataFrame, uri: str) -> DataFrame:
     spark = rows.sparkSession
     units = unit_rows(rows)
     shared = units.groupBy("gram").agg(F.count("*").alias("c"), F.min("whole").alias("x"), F.max("whole").alias("y")).where("c > 1").select("gram", (F.col("x") != F.col("y")).alias("mixed"), (F.col("c") > CROWD).alias("crowded"))
-    kept = settled(units.join(shared, "gram"), f"{uri}/kept")
+    # written first, so that the join's parts need not be whole and Spark can split a very common anchor string
+    kept = settled(units.join(settled(shared, f"{uri}/shared"), "gram"), f"{uri}/kept")
     released(spark)
     classes = kept.groupBy("gram", "whole").agg(F.count("*").alias("c"), F.min(F.struct("row", "place")).alias("one"))
     marked = kept.join(classes, ["gram", "whole"]).select("row", "place", "mixed", "crowded", (F.col("c") > 1).alias("full"), (F.struct("row", "place") == F.col("one")).alias("speaks"))
