@@ -7,7 +7,9 @@ stood. Counts of ones before every 512th bit give rank and select, and so a
 token at a place, how often a token occurs and where, without unpacking.
 
 File: 8 bytes magic, a little-endian 64-bit header length, a JSON header (the
-lengths of all parts in order), then the parts.
+lengths of all parts in order, and which are compressed), then the parts. A part
+that Zstandard makes clearly shorter is stored so: the high planes, for frequent
+tokens have low ids, and the counts and tables.
 """
 
 from __future__ import annotations
@@ -21,6 +23,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -28,7 +31,9 @@ from pyspark.sql import functions as F
 from .bpe import Encoder, byte_alphabet, default_vocabulary, text_slices
 from .shared import opened, settled, work_folder
 
-MAGIC = b"WVMXSH01"
+MAGIC = b"WVMXSH02"
+#: A part is compressed if this share of it is enough.
+SHORTER = 0.95
 #: Bits between two stored counts.
 STEP = 512
 #: Tokens after which a shard is closed; a longer document makes a longer shard.
@@ -64,7 +69,11 @@ def packed_shard(tokens: np.ndarray, doc_ids: list[int | None], lengths: list[in
     for packed, before, z in built(small, bits):
         parts += [packed.tobytes(), before.tobytes()]
         zeros.append(z)
-    head = json.dumps({"tokens": len(tokens), "docs": len(doc_ids), "bits": bits, "zeros": zeros, "parts": [len(x) for x in parts]}).encode()
+    pack = zstandard.ZstdCompressor(level=1).compress
+    shorter = [pack(x) for x in parts]
+    which = [len(x) < SHORTER * len(y) for x, y in zip(shorter, parts, strict=True)]
+    parts = [x if w else y for x, y, w in zip(shorter, parts, which, strict=True)]
+    head = json.dumps({"tokens": len(tokens), "docs": len(doc_ids), "bits": bits, "zeros": zeros, "parts": [len(x) for x in parts], "packed": which}).encode()
     return b"".join([MAGIC, len(head).to_bytes(8, "little"), head, *parts])
 
 
@@ -79,8 +88,9 @@ class Shard:
         head = json.loads(bytes(raw[16:at]))
         self.n, self.docs, self.bits, self.zeros = head["tokens"], head["docs"], head["bits"], head["zeros"]
         parts = []
-        for size in head["parts"]:
-            parts.append(raw[at : at + size])
+        unpack = zstandard.ZstdDecompressor().decompress
+        for size, packed in zip(head["parts"], head["packed"], strict=True):
+            parts.append(unpack(raw[at : at + size]) if packed else raw[at : at + size])
             at += size
         gone = np.unpackbits(np.frombuffer(parts[1], np.uint8), count=self.docs, bitorder="little") if self.docs else np.empty(0, np.uint8)
         self.doc_ids = [None if x else i for i, x in zip(np.frombuffer(parts[0], "<i8").tolist(), gone.tolist(), strict=True)]
@@ -231,9 +241,11 @@ def write_shards(docs: DataFrame, uri: str, vocab_path: str | None = None, *, en
     order = [F.col("doc_id").asc_nulls_first(), F.xxhash64("text")]
     dealt = rows.repartitionByRange(*order).sortWithinPartitions(*order)
     manifest = settled(dealt.mapInArrow(run, "part int, seq int, file string, n_docs long, n_tokens long"), f"{uri}/manifest")
-    # one row for each shard file, so one task for the running sum is enough
-    ahead = Window.orderBy("part", "seq").rowsBetween(Window.unboundedPreceding, -1)
-    return manifest.withColumn("start", F.coalesce(F.sum("n_tokens").over(ahead), F.lit(0).cast("long")))
+    # a running sum over the parts, one row each, then one inside every part
+    ahead = lambda w: F.coalesce(F.sum("n_tokens").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("long"))
+    parts = manifest.groupBy("part").agg(F.sum("n_tokens").alias("n_tokens")).select("part", ahead(Window.orderBy("part")).alias("begin"))
+    inside = manifest.withColumn("inside", ahead(Window.partitionBy("part").orderBy("seq")))
+    return inside.join(F.broadcast(parts), "part").select("part", "seq", "file", "n_docs", "n_tokens", (F.col("begin") + F.col("inside")).alias("start"))
 
 
 def read_shards(manifest: DataFrame) -> DataFrame:
@@ -252,7 +264,8 @@ def read_shards(manifest: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(shard.doc_ids, pa.int64()), pa.array(begins + start, pa.int64()), pa.array(shard.lengths), pa.array(crcs, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
 
     files = manifest.select("file", "start")
-    return files.repartition(max(1, files.count()), "file").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    tasks = min(max(1, files.count()), 16 * int(manifest.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    return files.repartition(tasks, "file").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def token_places(manifest: DataFrame, token: int) -> DataFrame:
