@@ -10,20 +10,79 @@ from pyspark.sql import DataFrame
 from .engine import Model, fit_many, uniform
 
 
-def nonnegative(g: np.ndarray, b: np.ndarray, sweeps: int = 300, tol: float = 1e-10) -> np.ndarray:
-    """Rows h >= 0 that minimise ``h g h' / 2 - h b'`` each, by coordinate descent over all rows at once."""
-    k = len(g)
-    diag = np.maximum(np.diag(g), 1e-12)
-    h = np.maximum(b / diag, 0) / max(1, k)
+#: Sweeps of coordinate descent before weights are solved for by pivoting.
+SWEEPS = 4
+
+
+def nonnegative(g: np.ndarray, b: np.ndarray, tol: float = 1e-10) -> np.ndarray:
+    """Rows h >= 0 that minimise ``h g h' / 2 - h b'`` each.
+
+    A few sweeps of coordinate descent over all rows at once; if columns are so
+    alike that it hasn't ended, block pivoting goes on from the weights that
+    are positive then.
+    """
+    h, over = descended(g, b, np.maximum(b / np.maximum(np.diag(g), 1e-12), 0) / max(1, len(g)), SWEEPS, tol)
+    if over or len(g) >= 60:
+        return h if over else descended(g, b, h, 300, tol)[0]
+    settled = pivoted(g, b, h, tol)
+    return descended(g, b, h, 300, tol)[0] if settled is None else settled
+
+
+def descended(g: np.ndarray, b: np.ndarray, h: np.ndarray, sweeps: int, tol: float = 1e-10) -> tuple[np.ndarray, bool]:
+    """Coordinate descent from ``h``, for whatever matrix; whether it ended."""
+    diag, h = np.maximum(np.diag(g), 1e-12), h.copy()
     for _ in range(sweeps):
         most = 0.0
-        for j in range(k):
+        for j in range(len(g)):
             new = np.maximum(h[:, j] + (b[:, j] - h @ g[:, j]) / diag[j], 0)
             most = max(most, float(np.abs(new - h[:, j]).max(initial=0)))
             h[:, j] = new
         if most <= tol:
-            break
-    return h
+            return h, True
+    return h, False
+
+
+def pivoted(g: np.ndarray, b: np.ndarray, h: np.ndarray, tol: float = 1e-10) -> np.ndarray | None:
+    """The exact weights by block pivoting, from a guess; None if it doesn't settle.
+
+    Each row guesses which of its weights are positive, solves for them, and
+    exchanges every weight that contradicts the guess; where that doesn't bring
+    fewer contradictions for a while, only the last one. Rows of one guess are
+    solved together.
+    """
+    n, k = b.shape
+    slack = tol * max(1.0, float(np.abs(b).max(initial=0)))
+    positive, h, slope = h > 0, np.zeros((n, k)), -b
+    patience, fewest = np.full(n, 3), np.full(n, k + 1)
+    weigh, rows = 1 << np.arange(k, dtype=np.int64), np.arange(n)
+    for _ in range(20 + 5 * k):
+        names, back = np.unique(positive[rows] @ weigh, return_inverse=True)
+        for j, name in enumerate(names.tolist()):
+            own = rows[back == j]
+            some = np.flatnonzero(name >> np.arange(k) & 1)
+            h[own] = 0
+            if len(some):
+                try:
+                    h[np.ix_(own, some)] = np.linalg.solve(g[np.ix_(some, some)], b[np.ix_(own, some)].T).T
+                except np.linalg.LinAlgError:
+                    return None
+            slope[own] = h[own] @ g - b[own]
+            slope[np.ix_(own, some)] = 0
+        wrong = np.where(positive, h < -slack, slope < -slack)
+        count = wrong.sum(1)
+        rows = np.flatnonzero(count)
+        if not len(rows):
+            return np.maximum(h, 0)
+        better = count[rows] < fewest[rows]
+        fewest[rows[better]], patience[rows[better]] = count[rows[better]], 3
+        patience[rows[~better]] -= 1
+        single = rows[patience[rows] < 0]
+        if len(single):
+            last = k - 1 - np.argmax(wrong[single, ::-1], 1)
+            wrong[single] = False
+            wrong[single, last] = True
+        positive[rows] ^= wrong[rows]
+    return None
 
 
 def unit_norm(w: np.ndarray) -> np.ndarray:
