@@ -33,6 +33,8 @@ LEAST_REVISIT = 1000
 ROLL = 128 << 20
 #: Every so many lines a run's sparse index has an entry.
 SPARSE = 256
+#: Captures that a writing task sorts at once, which make a run.
+RUN = 200_000
 #: Most runs that one loser tree reads at once.
 FAN_IN = 256
 #: Most sampled keys that choose the splitters.
@@ -137,7 +139,7 @@ def with_types(pages: DataFrame) -> DataFrame:
     )
 
 
-def write_archives(pages: DataFrame, uri: str) -> DataFrame:
+def write_archives(pages: DataFrame, uri: str, run_size: int = RUN) -> DataFrame:
     """Write all pages; gives the runs: ``run, keys, offsets`` (a sparse index of each).
 
     A null payload is empty, a null URL is told as the page's own name, a null
@@ -151,6 +153,15 @@ def write_archives(pages: DataFrame, uri: str) -> DataFrame:
         name = f"{task.partitionId():06d}-{task.taskAttemptId()}"
         out, file, offset, part = None, "", 0, 0
         captures: list[Capture] = []
+        runs = 0
+
+        def close_run() -> pa.RecordBatch:
+            nonlocal captures, runs
+            captures.sort()
+            made = write_run(where, folder, f"run-{name}-{runs:04d}.cdx", (c.line() for c in captures), uri)
+            captures, runs = [], runs + 1
+            return made
+
         for batch in batches:
             for start in range(0, batch.num_rows, 256):
                 for page, url, kind, refers, refers_url, payload, size, digest in zip(*(c.to_pylist() for c in batch.slice(start, 256).columns), strict=True):
@@ -168,11 +179,12 @@ def write_archives(pages: DataFrame, uri: str) -> DataFrame:
                     out.write(member)
                     captures.append(Capture(url_key(url or f"urn:x-page:{page}"), capture_time(page), page_name(page), kind, file, offset, len(member)))
                     offset += len(member)
-        if out is None:
-            return
-        out.close()
-        captures.sort()
-        yield write_run(where, folder, f"run-{name}.cdx", (c.line() for c in captures), uri)
+                    if len(captures) >= run_size:
+                        yield close_run()
+        if out is not None:
+            out.close()
+        if captures:
+            yield close_run()
 
     return settled(with_types(pages).mapInArrow(run, "run string, keys array<string>, offsets array<long>"), f"{uri}/runs-0")
 
