@@ -21,12 +21,12 @@ from pyspark.sql import functions as F
 
 from .shared import settled, work_folder
 
-#: Most vectors that the centres are fitted on, the ones of least id hash.
-SAMPLE = 32_768
+#: Most vectors that the centres are fitted on, the ones of least id hash, and most bytes of them as doubles.
+SAMPLE, SAMPLE_BYTES = 1 << 18, 128 << 20
 #: Vectors that a list has on average before replication.
 LIST = 128
-#: Most centres, so that the graph fits any worker; lists grow beyond.
-CENTRES = 16_384
+#: Most centres, so that the graph fits any worker, and vectors of the sample for each; from 4 million vectors on lists grow.
+CENTRES, SEEN = 32_768, 8
 #: Lists that a vector may be in, and how much farther than its nearest centre theirs may be.
 COPIES, CLOSURE = 4, 1.12
 #: The share of a sample's neighbours that the ratio must reach, and how many of its vectors are asked.
@@ -221,9 +221,9 @@ def nearest(vectors: DataFrame, *, every: int = 50, k: int = 5, id_col: str = "v
         return spark.createDataFrame([], result)
     dim, total = shape[0]["dim"], shape[0]["count"]
     rows = rows.where(F.size("v") == dim)
-    sample = rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(SAMPLE).select("v").toArrow().column("v")
+    sample = rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(max(1, min(SAMPLE, SAMPLE_BYTES // (8 * dim)))).select("v").toArrow().column("v")
     some = unit(matrix(sample, dim))
-    centres = Centres.fitted(some, lists or int(min(CENTRES, max(1, total // LIST), SAMPLE // 8)))
+    centres = Centres.fitted(some, lists or int(min(CENTRES, max(1, total // LIST), max(1, len(some) // SEEN))))
     ratio = calibrated(centres, some, k) if ratio is None else ratio
     shared = spark.sparkContext.broadcast(centres)
 
