@@ -24,6 +24,8 @@ from .suffixes import DOWN, PIECE, UP
 
 #: Shortest and longest chunk, and the mask of its end: 64 bytes on average.
 LEAST, MOST, MASK = 32, 256, np.uint32((1 << 5) - 1)
+#: Bytes of neighbouring repeated chunks below which nothing is removed: a phrase that many texts share by chance stays.
+LEAST_RUN = 128
 GEAR = (mixed(np.arange(256, dtype=np.uint64) + np.uint64(0x6EA2)) >> np.uint64(32)).astype(np.uint32)
 #: Two tables of numbers for the two digests.
 ONE, TWO = mixed(np.arange(256, dtype=np.uint64) + np.uint64(0xC0DE)), mixed(np.arange(256, dtype=np.uint64) + np.uint64(0xFACE))
@@ -113,8 +115,22 @@ def repeated_chunks(rows: DataFrame, uri: str) -> DataFrame:
     return told.groupBy("row").agg(F.collect_set("chunk").alias("chunks"))
 
 
-def dedup_chunks(docs: DataFrame, uri: str | None = None, *, id_col: str = "doc_id", text_col: str = "text", keep: str = "digest") -> DataFrame:
-    """Remove every chunk that occurred before, by document id and place.
+def removed(chunks: list[dict], least_run: int) -> list[tuple[int, int]]:
+    """Start and end of the chunks that go: not the first of their digest, in a long enough run of repeated ones."""
+    out, run, end = [], [], -1
+    for c in [*sorted(chunks, key=lambda c: c["start"]), None]:
+        if c is None or c["start"] != end:
+            if run and end - run[0]["start"] >= least_run:
+                out += [(x["start"], x["start"] + x["size"]) for x in run if not x["first"]]
+            run = []
+        if c is not None:
+            run.append(c)
+            end = c["start"] + c["size"]
+    return out
+
+
+def dedup_chunks(docs: DataFrame, uri: str | None = None, *, id_col: str = "doc_id", text_col: str = "text", keep: str = "digest", least_run: int = LEAST_RUN) -> DataFrame:
+    """Remove every chunk that occurred before, by document id and place, if it stands in ``least_run`` bytes of repeated chunks.
 
     ``keep='digest'`` gives ``doc_id, n_bytes, n_repeated`` (chunks that occur more
     than once, the first one included), ``n_removed_chunks, n_removed`` (bytes),
@@ -136,7 +152,7 @@ def dedup_chunks(docs: DataFrame, uri: str | None = None, *, id_col: str = "doc_
                 kept, spans, repeated, cut, size = [], [], [], [], []
                 for t, own in zip(part.column(1).to_pylist(), part.column(2).to_pylist(), strict=True):
                     raw, own = t.encode(), own or []
-                    gone = sorted((c["start"], c["start"] + c["size"]) for c in own if not c["first"])
+                    gone = removed(own, least_run)
                     edges = [0, *(x for g in gone for x in g), len(raw)]
                     kept.append(b"".join(raw[a:b] for a, b in zip(edges[::2], edges[1::2], strict=True)))
                     spans.append([{"start": a, "end": b} for a, b in gone])

@@ -73,10 +73,22 @@ def test_removal_equals_brute_force(spark, tmp_path):
     run = lambda n: "".join(r.choice("abcdefg hé") for _ in range(n))
     passage = run(900)
     texts = {i: run(200) + (passage if i % 2 else "") + run(150) for i in range(40)} | {100: "", 101: "ab" * 700, 102: "ab" * 700, 103: "x"}
-    got = chunks.dedup_chunks(spark.createDataFrame(list(texts.items()), "doc_id long, text string"), f"file://{tmp_path}/c").collect()
+    got = chunks.dedup_chunks(spark.createDataFrame(list(texts.items()), "doc_id long, text string"), f"file://{tmp_path}/c", least_run=1).collect()
     assert {x["doc_id"]: tuple(x)[1:] for x in got} == brute({i: t.encode() for i, t in texts.items()})
 
 
+def test_only_long_runs_go(spark, tmp_path):
+    cut = lambda *sizes: [{"start": sum(sizes[:k]), "size": n, "first": k == 0} for k, n in enumerate(sizes)]
+    assert chunks.removed(cut(40, 50), 128) == [] and chunks.removed(cut(40, 50, 60), 128) == [(40, 90), (90, 150)]
+    assert chunks.removed(cut(40, 50)[1:] + [{"start": 200, "size": 128, "first": False}], 128) == [(200, 328)] and chunks.removed([], 1) == []
+    r = random.Random(8)
+    run = lambda n: "".join(r.choice("abcdefghijkl ") for _ in range(n))
+    phrase, passage = run(60), run(700)
+    texts = {i: run(300) + phrase + run(300) + (passage if i < 2 else "") for i in range(9)}
+    got = {x["doc_id"]: x["n_removed"] for x in chunks.dedup_chunks(spark.createDataFrame(list(texts.items()), "doc_id long, text string"), f"file://{tmp_path}/r").collect()}
+    assert got[0] == 0 and got[1] > 350 and not any(got[i] for i in range(2, 9))
+
+
 def test_odd_tables(spark, tmp_path):
     long = "word and " * 2000
     rows = [(1, None, 1), (2, "", 1), (3, long, 1), (3, long, 1), (3, "other", 1), (None, "no id " * 30, 1), (4, None, None)]
