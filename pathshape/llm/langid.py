@@ -189,6 +189,7 @@ def identify(docs: DataFrame, model: LanguageFilter, *, id_col: str = "doc_id",
     A null text, or one without letters, is ``und`` with score 0, as is every
     text where nothing was learned. Of equal languages the first by name is
     told. The score is the winner's part of all languages' corrected shares.
+    Very long texts are looked at whole, a stretch at a time.
     Repeated rows give repeated results; other columns are ignored.
     """
     id_type = dict(docs.dtypes)[id_col]

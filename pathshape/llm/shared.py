@@ -3,11 +3,16 @@
 from __future__ import annotations
 
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
 
 
+_listening: list[list[str]] = []
+
+
 def work_folder(spark: SparkSession, name: str) -> str:
     """A new folder URI below ``spark.checkpoint.dir``.
 
@@ -21,7 +26,21 @@ def work_folder(spark: SparkSession, name: str) -> str:
         base = "file:///tmp/checkpoints"
     if "://" not in base and base.startswith("/"):
         base = f"file://{base}"
-    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    made = f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    for names in _listening:
+        names.append(made)
+    return made
+
+
+@contextmanager
+def made_folders() -> Iterator[list[str]]:
+    """The work folders made inside, for a caller that deletes them when nothing reads them any more."""
+    names: list[str] = []
+    _listening.append(names)
+    try:
+        yield names
+    finally:
+        _listening.remove(names)
 
 
 def opened(uri: str) -> tuple[fs.FileSystem, str]:

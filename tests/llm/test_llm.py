@@ -63,6 +63,38 @@ def test_any_text_is_encoded_as_by_the_library(text):
     assert bpe.decoded(bpe.vocabulary(bpe.default_vocabulary()), ids) == text
 
 
+@settings(max_examples=300, deadline=None)
+@given(st.lists(st.text(alphabet="ab's'tre vlLdmé 1²_!\n\t \0\u00a0日", max_size=25), max_size=6))
+def test_words_of_many_texts_are_those_of_the_pattern(texts):
+    usual = [t for t in texts if not bpe.UNUSUAL.search(t)]
+    points = np.frombuffer("\0".join(usual).encode("utf-32-le"), "<u4")
+    kind = bpe.kinds()[0][points]
+    cut = np.flatnonzero(bpe.word_starts(points, kind))
+    joined = "\0".join(usual)
+    got = [joined[a:b] for a, b in zip(cut, [*cut[1:], len(joined)], strict=False)]
+    want = [w for k, t in enumerate(usual) for w in [*(["\0"] if k else []), *bpe.words(t)]]
+    assert got == want
+    encode = bpe.encoder(bpe.default_vocabulary())
+    assert [np.frombuffer(x, "<u4").tolist() for x in encode(texts)] == [e.ids for e in LIBRARY.encode_batch(texts, add_special_tokens=False)]
+
+
+def test_long_texts_and_full_tables(monkeypatch):
+    r = random.Random(5)
+    many = [" ".join("".join(r.choice("abcdefgh") for _ in range(r.randint(1, 9))) for _ in range(n)) for n in (1, 40, 3000, 9000)] + ["x" * 20_000, "", "a\u3000b" * 300]
+    monkeypatch.setattr(bpe, "STRETCH", 1000)
+    monkeypatch.setattr(bpe, "LOOKED_UP", 500)
+    encode = bpe.Encoder(bpe.default_vocabulary())
+    encode.table = bpe.WordTable(700, 5000)
+    for _ in range(2):
+        assert [np.frombuffer(x, "<u4").tolist() for x in encode(many)] == [e.ids for e in LIBRARY.encode_batch(many, add_special_tokens=False)]
+    assert all(len(p) > 1000 or k == len(bpe.stretches(many[3])) - 1 for k, p in enumerate(bpe.stretches(many[3]))) and "".join(bpe.stretches(many[3])) == many[3]
+    table = bpe.WordTable(50, 100_000)
+    keys = np.array([5, 5 + (1 << 20), 5 + (2 << 20), 6, 9], np.uint64)
+    table.add(keys[:4], [b"\1\0\0\0", b"", b"\2\0\0\0\3\0\0\0", b"\4\0\0\0"])
+    slots = table.find(keys)
+    assert (slots[:4] >= 0).all() and slots[4] == -1 and table.size[slots[:4]].tolist() == [1, 0, 2, 1] and table.ids[table.at[slots[2]]] == 2
+
+
 def test_pair_check_agrees_with_merging():
     v = bpe.vocabulary(bpe.default_vocabulary())
     r = random.Random(0)
@@ -108,6 +140,14 @@ def test_shards_hold_all_ids_in_order(spark, docs, texts, tmp_path):
     assert manifest.count() > 1 and sorted(r["place"] for r in wavelet.token_places(manifest, token).collect()) == np.flatnonzero(whole == token).tolist()
 
 
+def test_shards_are_compressed():
+    r = np.random.default_rng(2)
+    t = np.minimum(r.geometric(0.01, 50_000), 40_000).astype(np.uint32)
+    raw = wavelet.packed_shard(t, list(range(50)), [1000] * 50)
+    s = wavelet.Shard(raw)
+    assert len(raw) < 50_000 * 16 / 8 * 0.8 and (s.all() == t).all() and s.doc_ids == list(range(50)) and s.count(5) == (t == 5).sum()
+
+
 def test_shards_of_odd_tables(spark, tmp_path):
     got = wavelet.wavelet_round_trip(odd(spark), uri=f"file://{tmp_path}/o").collect()
     assert len(got) == len(ODD_TEXTS) + 3 and min(r["n_tokens"] for r in got) == 1 and sorted(r["start"] for r in got)[0] == 0
@@ -160,25 +200,41 @@ def near_texts(seed=0, groups=6, size=60):
     return out | {len(out) + k: common + f" only{k} tail{k}" for k in range(40)} | {900 + k: t for k, t in enumerate(["", "a b c", "A  b c", "a b c d"])}
 
 
-@pytest.mark.parametrize("many,rounds", [(32, 3), (4, 2), (2, 1)])
-def test_components_equal_brute_force(spark, monkeypatch, many, rounds, tmp_path):
-    monkeypatch.setattr(ngram_join, "ROUNDS", rounds)
+@pytest.mark.parametrize("many,block", [(16, 1 << 20), (4, 3000), (2, 700)])
+def test_components_equal_brute_force(spark, many, block, tmp_path):
     texts = near_texts()
-    # bucket_candidates runs on the workers, so it is compared here with that bound directly
     df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
-    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in ngram_join.near_duplicates(df, f"file://{tmp_path}/n").collect()}
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in ngram_join.near_duplicates(df, f"file://{tmp_path}/n", many=many, block=block, count=False).collect()}
     assert got == brute_components(texts)
 
 
-@pytest.mark.parametrize("block", [ngram_join.BLOCK, 700])
-def test_links_equal_brute_force(spark, monkeypatch, block, tmp_path):
-    monkeypatch.setattr(ngram_join, "BLOCK", block)
+@pytest.mark.parametrize("many,block", [(16, 1 << 20), (16, 700), (3, 2000)])
+def test_links_equal_brute_force(spark, many, block, tmp_path):
     texts = near_texts(5, 4, 60)
     sets = {i: frozenset(set_of(t)) for i, t in texts.items()}
     linked = lambda x, y: x != y and 100 * len(x & y) >= 80 * len(x | y)
     want = {i: sum(linked(x, y) for y in set(sets.values())) if x else 0 for i, x in sets.items()}
-    got = ngram_join.near_duplicates(spark.createDataFrame(list(texts.items()), "doc_id long, text string"), f"file://{tmp_path}/n")
-    assert max(want.values()) > ngram_join.MANY and {r["doc_id"]: r["n_links"] for r in got.collect()} == want
+    got = ngram_join.near_duplicates(spark.createDataFrame(list(texts.items()), "doc_id long, text string"), f"file://{tmp_path}/n", many=many, block=block)
+    assert max(want.values()) > many and {r["doc_id"]: r["n_links"] for r in got.collect()} == want
+
+
+def test_forests_connect_what_is_linked():
+    r = np.random.default_rng(1)
+    for same in (False, True):
+        for _ in range(30):
+            m = r.random((12, 12 if same else 9)) < 0.12
+            m = (m | m.T) & ~np.eye(12, dtype=bool) if same else m
+            names = lambda a, b: (("x", a), ("x" if same else "y", b))
+            label = lambda edges: {n: min(c) for c in merged_groups(edges) for n in c}
+            assert label([names(a, b) for a, b in ngram_join.spanning(m, same)]) == label([names(a, b) for a, b in np.argwhere(m).tolist()])
+
+
+def merged_groups(edges):
+    groups = []
+    for a, b in edges:
+        hit = [g for g in groups if a in g or b in g]
+        groups = [g for g in groups if g not in hit] + [{a, b}.union(*hit)]
+    return groups
 
 
 def test_shared_tokens_equal_plain_overlaps(monkeypatch):
@@ -199,6 +255,13 @@ def test_prefixes_of_linked_sets_meet():
         if len(b) and 100 * ngram_join.overlap(a, b) >= 80 * len(np.union1d(a, b)):
             for k in range(ngram_join.ORDERS):
                 assert len(np.intersect1d(ngram_join.prefix(a, tiers, k), ngram_join.prefix(b, tiers, k)))
+            sides = [[ngram_join.front(x, k).tobytes() for k in range(1, ngram_join.ORDERS)] for x in (a, b)]
+            assert ngram_join.fronts_meet(*sides) and ngram_join.sets_link([a.tobytes()], [b.tobytes()])
+            # few bits make tokens look alike, which must not hide a link
+            narrow = [[np.concatenate([f[:1], np.sort(f[1:] % 7)]).astype(np.uint32).tobytes() for f in (np.frombuffer(r, np.uint32) for r in side)] for side in sides]
+            assert ngram_join.fronts_meet(*narrow)
+    other = [[ngram_join.front(np.arange(n, n + 50, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15), k).tobytes() for k in (1, 2)] for n in (0, 45)]
+    assert not ngram_join.fronts_meet(*other)
 
 
 def test_shingle_hashes_equal_only_for_equal_shingles(texts):
@@ -357,6 +420,45 @@ def test_tiling_equals_brute_force():
         assert sorted(got) == sorted(brute_tiles(p, t, 3))
 
 
+def brute_hits(texts, items, least=5, cover=0.5):
+    words = lambda t: re.findall("[^\x00-\x2f\x3a-\x60\x7b-\x7f]+", (t or "").lower())
+    out = {}
+    for i, t in texts.items():
+        for k, p in items.items():
+            p, w = words(p), words(t)
+            runs = {tuple(p[a : a + least]) for a in range(len(p) - least + 1)}
+            if runs & {tuple(w[a : a + least]) for a in range(len(w) - least + 1)}:
+                n = sum(x[0] for x in brute_tiles(p, w, least))
+                if n >= cover * len(p):
+                    out[i, k] = n
+    return out
+
+
+def test_contaminated_documents_equal_brute_force(spark, sf_dir, texts):
+    bench = {r["item_id"]: r["text"] for r in spark.read.parquet(f"{sf_dir}/benchmark.parquet").collect()}
+    whole = bench[min(bench)].split()
+    some = {i: t for i, t in texts.items() if len(t) < 8000} | {10**6: "so " + " ".join(whole), 10**6 + 1: " ".join(whole[len(whole) // 2 :] + ["and"] + whole[: len(whole) // 2]).upper(), 10**6 + 2: " ".join(whole[: len(whole) // 4])}
+    rows = spark.createDataFrame(list(some.items()), "doc_id long, text string")
+    items = spark.createDataFrame(list(bench.items()), "item_id long, text string")
+    want = brute_hits(some, bench)
+    assert {i for i, _ in want} >= {10**6, 10**6 + 1}
+    for seeds in (1 << 20, 20):
+        assert {(r["doc_id"], r["item_id"]): r["n_covered"] for r in decontaminate.contaminated(rows, items, seeds=seeds).collect()} == want
+
+
+def test_repetitive_texts_meet_repetitive_items(spark):
+    r = random.Random(4)
+    for _ in range(60):
+        p, t = [np.array([r.randrange(3) for _ in range(r.randrange(1, 30))], np.uint64) for _ in range(2)]
+        a, b = decontaminate.rolling(t, 2), decontaminate.rolling(p, 2)
+        pairs = [(i, j) for i in range(len(a)) for j in range(len(b)) if a[i] == b[j]]
+        want = decontaminate.maximal_matches(np.array([x for x, _ in pairs]), np.array([y for _, y in pairs]), 2) if pairs else []
+        assert sorted(decontaminate.matches_by_diagonal(a, b, 2, 7)) == sorted(want)
+    long = "ab cd " * 12_000
+    got = decontaminate.contaminated(spark.createDataFrame([(1, long), (2, "ab cd")], "doc_id long, text string"), spark.createDataFrame([(7, "cd ab " * 100)], "item_id long, text string"))
+    assert [(x["doc_id"], x["n_covered"]) for x in got.collect()] == [(1, 200)]
+
+
 # 10: languages
 
 
@@ -373,6 +475,40 @@ def test_languages_of_odd_tables(spark):
     assert {r["lang_pred"] for r in langid.learn_and_identify(odd(spark).withColumn("lang", F.lit(None).cast("string"))).collect()} == {"und"}
 
 
+def test_languages_equal_sets_of_trigrams(spark, docs):
+    rows = docs.where("text IS NOT NULL AND lang IS NOT NULL").limit(80).collect()
+    held = lambda i: zlib.crc32(str(i).encode()) % 4 == 2
+    by: dict = {}
+    for r in rows:
+        if not held(r["doc_id"]):
+            by.setdefault(r["lang"], []).append(set(langid.trigrams(r["text"]).tolist()))
+    share = {g: {k: sum(g in s for s in v) / len(v) for k, v in by.items()} for g in set().union(*(s for v in by.values() for s in v))}
+    own = {k: {g for g, s in share.items() if s[k] * langid.RARER >= max(s.values())} for k in by}
+    df = spark.createDataFrame([tuple(r) for r in rows], docs.schema)
+    model = langid.learn_filter(df.where(~langid.held_out(F.col("doc_id"))))
+    assert model.languages == tuple(sorted(own))
+    for k, name in enumerate(model.languages):
+        assert langid.LanguageFilter.bit(model.masks(np.array(sorted(own[name]), np.uint64)), k).all()
+    got = {r["doc_id"]: r["lang_pred"] for r in langid.identify(df, model).collect()}
+    sure = {}
+    for r in rows:
+        g = set(langid.trigrams(r["text"]).tolist())
+        hits = sorted(((len(g & own[k]) / max(1, len(g)), k) for k in own), reverse=True)
+        if g and (len(hits) < 2 or hits[0][0] - hits[1][0] > 0.05):
+            sure[r["doc_id"]] = hits[0][1]
+    assert len(sure) > 40 and all(got[i] == k for i, k in sure.items())
+    few = langid.learn_filter(df, sample=20_000)
+    assert set(few.languages) <= set(model.languages) and len(few.languages) > 1
+
+
+def test_long_texts_have_the_trigrams_of_their_parts(monkeypatch):
+    r = random.Random(2)
+    text = "".join(r.choice("abcä ,1日ΣI\u0130") for _ in range(3000))
+    whole = langid.trigrams(text)
+    monkeypatch.setattr(langid, "STRETCH", 97)
+    assert (langid.trigrams(text) == whole).all() and len(langid.trigrams("12 ,")) == 0
+
+
 def test_filter_answers_for_many_languages():
     r = np.random.default_rng(0)
     grams = {f"l{k:02d}": np.unique(r.integers(1, 1 << 60, 300).astype(np.uint64)) for k in range(70)}
@@ -448,7 +584,9 @@ def test_equal_lines_over_many_index_entries(spark, tmp_path, ranges):
     rows = [(None, "http://a.b/", "x")] * 1500 + [(i, f"http://c.d/{i % 3}", "y") for i in range(40)] + [(7, "http://e.f/", "z")] * 700
     df = spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(1)
     at = f"file://{tmp_path}/w"
-    index = warc.index_captures(warc.merge_index(warc.write_archives(df, at), at, ranges), at)
+    runs = warc.write_archives(df, at, run_size=100)
+    assert runs.count() > 20
+    index = warc.index_captures(warc.merge_index(runs, at, ranges), at)
     got = Counter((r["url_key"], r["page_id"]) for r in index.collect())
     assert got == Counter((warc.url_key(u), p) for p, u, _ in rows)
 
@@ -491,6 +629,12 @@ def test_odd_vectors(spark):
     assert neighbours.nearest(df.limit(0)).count() == 0
 
 
+def test_ties_at_the_last_rank_go_to_smaller_ids(spark):
+    rows = [(0, [1.0, 0.0, 0.0], "a")] + [(k, [0.5, 0.5, 0.0], "b") for k in range(20, 8, -1)] + [(30, [2.0, 0.1, 0.0], "c"), (31, [1.0, 2.0], "d"), (32, [], "e"), (33, None, "f")]
+    got = neighbours.nearest(spark.createDataFrame(rows, "vec_id long, embedding array<float>, list string"), every=50).orderBy("rank").collect()
+    assert [r["vec_id"] for r in got if r["query_id"] == 0] == [30, 9, 10, 11, 12]
+
+
 def test_repeated_ids_push_no_neighbour_out(spark):
     rows = [(50, [1.0, 0.0])] + [(1, [1.0, 0.01])] * 6 + [(i, [1.0, 0.1 * i]) for i in range(2, 9)]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
@@ -537,3 +681,35 @@ def test_pipeline_equals_brute_force(spark, sf_dir, tmp_path):
     assert 2001 not in got and 2000 not in got and set(got) == set(left)
     for i, t in left.items():
         assert got[i]["n_tokens"] == len(LIBRARY.encode(t, add_special_tokens=False).ids) and got[i]["decoded_sha256"] == hashlib.sha256(t.encode()).hexdigest()
+
+
+def test_pipeline_decides_row_by_row(spark, tmp_path):
+    import corpus_pipeline
+
+    r = random.Random(6)
+    text = lambda n=60: " ".join("".join(r.choice("abcdefghijklmno") for _ in range(r.randint(2, 8))) for _ in range(n))
+    item, one, two, three, four = text(20), text(), text(), text(), text()
+    near = one.rsplit(" ", 1)[0] + " changed"
+    rows = [
+        (1, one, "en", "b", 1, "x"), (1, two, "en", "b", 1, "x"), (5, near, "en", "b", 1, "x"), (None, one, "en", "a", None, None), (None, text(30) + " " + item, "en", "a", None, "x"), (7, item + " " + text(3), None, None, None, None),
+        (8, three, "en", "s2", 2, "x"), (8, three, "en", "s1", 1, "x"), (None, four, None, None, None, None), (9, None, "en", None, None, None), (10, "", "en", None, None, None), (11, "123 456", "en", None, None, None),
+    ]
+    df = spark.createDataFrame(rows, DOCS + ", row_name string")
+    root = str(tmp_path / "sf")
+    df.write.parquet(f"{root}/documents.parquet")
+    spark.createDataFrame([(1, item), (2, None)], "item_id long, text string").write.parquet(f"{root}/benchmark.parquet")
+    named = corpus_pipeline.known_language(spark, spark.read.parquet(f"{root}/documents.parquet"), root)
+    assert named.columns == df.columns and named.count() == 9
+    once = corpus_pipeline.one_of_each_group(spark, named, root)
+    assert once.columns == df.columns and [t for _, t in once.dtypes] == [t for _, t in df.dtypes]
+    got = {(x["doc_id"], x["text"]): x["source"] for x in once.collect()}
+    assert got == {(1, one): "b", (1, two): "b", (None, rows[4][1]): "a", (7, rows[5][1]): None, (8, three): "s1", (None, four): None}
+    clean = corpus_pipeline.without_benchmark(spark, once, root)
+    assert {(x["doc_id"], x["text"]) for x in clean.collect()} == {(1, one), (1, two), (8, three), (None, four)}
+    out = corpus_pipeline.run(spark, root).collect()
+    want = Counter((i, hashlib.sha256(t.encode()).hexdigest()) for i, t in [(1, one), (1, two), (8, three), (None, four)])
+    assert Counter((x["doc_id"], x["decoded_sha256"]) for x in out) == want
+    nothing = str(tmp_path / "none")
+    df.limit(0).write.parquet(f"{nothing}/documents.parquet")
+    spark.createDataFrame([], "item_id long, text string").write.parquet(f"{nothing}/benchmark.parquet")
+    assert corpus_pipeline.run(spark, nothing).count() == 0
