@@ -3,8 +3,9 @@
 Every stage works on all that the one before kept. Documents without a
 language go, one of each group of near duplicates stays, strings that repeat
 are cut out, documents that hold a benchmark item go, and what is left is
-encoded. Rows without an id stay in every filtering stage, for no decision can
-name them.
+encoded. Decisions are made for each row, named by a hash of its id and text:
+rows that share an id but not a text are different documents, rows without an
+id are looked at like all others, and rows equal in id and text are one.
 """
 
 from __future__ import annotations
@@ -13,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pathshape.llm import bpe, decontaminate, langid, ngram_join, suffixes
-from pathshape.llm.shared import settled, work_folder
+from pathshape.llm.shared import dropped, made_folders, settled, work_folder
 from pathshape.plans.ship import ship
 
 
@@ -24,11 +25,26 @@ def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
     return told.where("lang_pred <> 'und'").select(*docs.columns)
 
 
+def with_row_names(docs: DataFrame) -> tuple[DataFrame, str]:
+    """The documents with a column that names each different pair of id and text, and that column."""
+    name = "row_name"
+    while name in docs.columns:
+        name += "_"
+    return docs.withColumn(name, F.xxhash64("doc_id", "text")), name
+
+
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keep the document of the least id of each component, once."""
-    kept = ngram_join.near_duplicates(docs, count=False).where("doc_id = component_id").select("doc_id").distinct()
-    named = docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return named.unionByName(docs.where("doc_id IS NULL")).select(*docs.columns)
+    """Keep the document of the least id of each component, once; one without an id only if no other has one.
+
+    Of rows equal in id and text the one with the least other columns stays.
+    """
+    named, row = with_row_names(docs)
+    groups = ngram_join.near_duplicates(named, id_col=row, count=False).select(F.col("doc_id").alias(row), "component_id").distinct()
+    ids = named.select(row, "doc_id").distinct().join(groups, row)
+    kept = ids.groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", row)).alias("one")).select(F.col(f"one.{row}").alias(row))
+    rest = [c for c in docs.columns if c not in ("doc_id", "text")]
+    once = named.join(kept, row, "left_semi").groupBy(row).agg(F.first("doc_id").alias("doc_id"), F.first("text").alias("text"), F.min(F.struct(*rest) if rest else F.lit(0)).alias("least"))
+    return once.select(*(F.col("least")[c].alias(c) if c in rest else F.col(c) for c in docs.columns))
 
 
 def without_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -41,8 +57,9 @@ def without_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drop documents that hold a benchmark item."""
     items = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
-    held = decontaminate.contaminated(docs, items).select("doc_id").distinct()
-    return docs.join(held, "doc_id", "left_anti").select(*docs.columns)
+    named, row = with_row_names(docs)
+    held = decontaminate.contaminated(named, items, id_col=row).select(F.col("doc_id").alias(row)).distinct()
+    return named.join(held, row, "left_anti").select(*docs.columns)
 
 
 def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -66,7 +83,11 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over ``documents``."""
     ship(spark)
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    at = work_folder(spark, "pipeline")
+    at, before = work_folder(spark, "pipeline"), None
     for k, (name, stage) in enumerate(STAGES):
-        docs = settled(stage(spark, docs, sf_dir), f"{at}/{k}-{name}")
+        with made_folders() as made:
+            docs = settled(stage(spark, docs, sf_dir), here := f"{at}/{k}-{name}")
+        for folder in [*made, *([before] if before else [])]:
+            dropped(spark, folder)
+        before = here
     return docs
