@@ -22,11 +22,11 @@ from pyspark.sql import functions as F
 from .shared import settled, work_folder
 
 #: Most vectors that the centres are fitted on, the ones of least id hash, and most bytes of them as doubles.
-SAMPLE, SAMPLE_BYTES = 1 << 18, 128 << 20
+SAMPLE, SAMPLE_BYTES = 1 << 15, 32 << 20
 #: Vectors that a list has on average before replication.
 LIST = 128
-#: Most centres, so that the graph fits any worker, and vectors of the sample for each; from 4 million vectors on lists grow.
-CENTRES, SEEN = 32_768, 8
+#: Most centres, so that the graph fits any worker, and vectors of the sample for each; from a million vectors on lists grow.
+CENTRES, SEEN = 8192, 4
 #: Lists that a vector may be in, and how much farther than its nearest centre theirs may be.
 COPIES, CLOSURE = 4, 1.12
 #: The share of a sample's neighbours that the ratio must reach, and how many of its vectors are asked.
