@@ -35,8 +35,12 @@ TARGET, TRIALS = 0.97, 256
 LINKS, BEAM = 24, 48
 #: A query's nearest lists, which are read first: later ones need only give what beats the k-th score found there.
 NEAR = 8
-#: Rows of a list, and queries of a list, that meet at once.
-BLOCK, ASKED = 4096, 2048
+#: Bytes of a block's rows as doubles, and of the scores held while queries meet them.
+BLOCK_BYTES, MEET_BYTES = 8 << 20, 16 << 20
+#: Queries whose lists are chosen at once, and rows sent to blocks in one batch.
+CHOSEN, SENT = 256, 4096
+#: Queries of these that walk the graph before the others.
+PROBED = 8
 
 
 @dataclass(frozen=True)
@@ -56,6 +60,10 @@ class Centres:
         c = len(self.points)
         beam = min(beam, c)
         norms = (self.points**2).sum(1)
+        if beam == c:
+            far = np.maximum((queries**2).sum(1)[:, None] + norms - 2 * queries @ self.points.T, 0)
+            near = np.argsort(far, axis=1, kind="stable")
+            return near, np.take_along_axis(far, near, 1)
         ids, dist = [], []
         for at in range(0, len(queries), 512):
             q = queries[at : at + 512]
@@ -108,15 +116,27 @@ class Centres:
         return row, ids[row, place]
 
     def lists_for(self, queries: np.ndarray, ratio: float) -> tuple[np.ndarray, np.ndarray]:
-        """``row, list`` of the lists that each query reads: a beam that all pass is doubled."""
+        """``row, list`` of the lists that each query reads, the NEAR nearest at least: a beam that all pass is doubled.
+
+        Beyond some hundred centres, or where a few queries pass the beam, comparing all is cheaper than walking the graph.
+        """
         beam = BEAM
+        if len(queries) > PROBED and self.passed(queries[:PROBED], ratio, beam)[0]:
+            beam = len(self.points)
         while True:
-            ids, dist = self.search(queries, beam)
-            take = (ids >= 0) & (dist <= ratio**2 * dist[:, :1] + 1e-12)
-            if beam >= len(self.points) or not take[:, -1].any():
+            wide, ids, take = self.passed(queries, ratio, beam)
+            if beam >= len(self.points) or not wide:
                 row, place = np.nonzero(take)
                 return row, ids[row, place]
-            beam *= 2
+            beam = 2 * beam if 16 * beam < len(self.points) else len(self.points)
+
+    def passed(self, queries: np.ndarray, ratio: float, beam: int) -> tuple[bool, np.ndarray, np.ndarray]:
+        """Whether some query's whole beam is within the ratio, the beams, and which of their centres are."""
+        ids, dist = self.search(queries, beam)
+        take = (ids >= 0) & (dist <= ratio**2 * dist[:, :1] + 1e-12)
+        wide = bool(take[:, -1].any())
+        take[:, :NEAR] = ids[:, :NEAR] >= 0
+        return wide, ids, take
 
 
 def calibrated(centres: Centres, sample: np.ndarray, k: int, target: float = TARGET) -> float:
@@ -171,7 +191,8 @@ def linked(points: np.ndarray, links: int = LINKS) -> np.ndarray:
 
 def usable(vectors: DataFrame, id_col: str, vector_col: str) -> DataFrame:
     """``vec_id, v`` of the rows that take part."""
-    v = F.col(vector_col).cast("array<double>")
+    given = vectors.schema[vector_col].dataType.simpleString()
+    v = F.col(vector_col) if given == "array<float>" else F.col(vector_col).cast("array<double>")
     bad = lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf"))
     rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), v.alias("v")).where("vec_id IS NOT NULL AND v IS NOT NULL")
     return rows.where(~F.exists("v", bad) & F.exists("v", lambda x: x != 0))
@@ -179,7 +200,7 @@ def usable(vectors: DataFrame, id_col: str, vector_col: str) -> DataFrame:
 
 def matrix(column: pa.Array, dim: int) -> np.ndarray:
     flat = column.flatten() if isinstance(column, pa.ListArray) else column.combine_chunks().flatten()
-    return flat.to_numpy(zero_copy_only=False).reshape(-1, dim)
+    return flat.to_numpy(zero_copy_only=False).astype(np.float64, copy=False).reshape(-1, dim)
 
 
 def unit(x: np.ndarray) -> np.ndarray:
@@ -189,10 +210,10 @@ def unit(x: np.ndarray) -> np.ndarray:
 
 
 def cosines(x: np.ndarray, q: np.ndarray) -> np.ndarray:
-    """Cosine of each row with one vector, summed the same way wherever the rows stand."""
-    big, most = np.abs(x).max(1, keepdims=True), np.abs(q).max()
-    x, q = x / big, q / most
-    return np.clip((x * q).sum(1) / (np.sqrt((x * x).sum(1)) * np.sqrt((q * q).sum())), -1, 1)
+    """Cosine of each row with one vector or its own, summed the same way wherever the rows stand."""
+    q = np.atleast_2d(q)
+    x, q = x / np.abs(x).max(1, keepdims=True), q / np.abs(q).max(1, keepdims=True)
+    return np.clip((x * q).sum(1) / (np.sqrt((x * x).sum(1)) * np.sqrt((q * q).sum(1))), -1, 1)
 
 
 def best_ids(ids: np.ndarray, scores: np.ndarray, k: int) -> np.ndarray:
@@ -221,8 +242,7 @@ def nearest(vectors: DataFrame, *, every: int = 50, k: int = 5, id_col: str = "v
         return spark.createDataFrame([], result)
     dim, total = shape[0]["dim"], shape[0]["count"]
     rows = rows.where(F.size("v") == dim)
-    sample = rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(max(1, min(SAMPLE, SAMPLE_BYTES // (8 * dim)))).select("v").toArrow().column("v")
-    some = unit(matrix(sample, dim))
+    some = unit(matrix(least_hashes(rows, max(1, min(SAMPLE, SAMPLE_BYTES // (8 * dim))), total), dim))
     centres = Centres.fitted(some, lists or int(min(CENTRES, max(1, total // LIST), max(1, len(some) // SEEN))))
     ratio = calibrated(centres, some, k) if ratio is None else ratio
     shared = spark.sparkContext.broadcast(centres)
@@ -232,7 +252,7 @@ def nearest(vectors: DataFrame, *, every: int = 50, k: int = 5, id_col: str = "v
             row, own = shared.value.lists_of(unit(matrix(batch.column(1), dim)))
             yield pa.RecordBatch.from_arrays([pa.array(own.astype(np.int32)), *(c.take(pa.array(row)) for c in batch.columns)], ["list", "vec_id", "v"])
 
-    index = settled(rows.mapInArrow(place, "list int, vec_id long, v array<double>"), f"{at}/index")
+    index = settled(rows.mapInArrow(place, f"list int, vec_id long, v {rows.schema['v'].dataType.simpleString()}"), f"{at}/index")
     asked = rows.where(F.col("vec_id") % every == 0)
     first = settled(best_of(read_lists(index, asked.withColumn("least", F.lit(-2.0)), shared, dim, ratio, k, 0, NEAR, f"{at}/met-1"), k), f"{at}/first")
     least = first.where(F.col("rank") == k).select(F.col("query_id").alias("vec_id"), F.col("score").alias("least"))
@@ -248,6 +268,17 @@ def nearest(vectors: DataFrame, *, every: int = 50, k: int = 5, id_col: str = "v
     return found.select("query_id", "rank", "vec_id", "score")
 
 
+def least_hashes(rows: DataFrame, n: int, total: int) -> pa.ChunkedArray:
+    """Vectors of the ``n`` least id hashes; rows with clearly larger ones aren't sorted."""
+    own = rows.withColumn("h", F.xxhash64("vec_id"))
+    take = lambda d: d.orderBy("h", "vec_id").limit(n).select("v").toArrow().column("v")
+    if total > 4 * n:
+        out = take(own.where(F.col("h") < int(-(2**63) + 2**64 * 1.5 * n / total)))
+        if len(out) == n:
+            return out
+    return take(own)
+
+
 def best_of(met: DataFrame, k: int) -> DataFrame:
     """Each query's best rows, ties to the smaller id."""
     once = met.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
@@ -258,60 +289,119 @@ def best_of(met: DataFrame, k: int) -> DataFrame:
 def read_lists(index: DataFrame, asked: DataFrame, shared, dim: int, ratio: float, k: int, begin: int, end: int | None, uri: str) -> DataFrame:
     """Let queries (``vec_id, v, least``) meet their chosen lists from the ``begin``-th to before the ``end``-th nearest, in blocks.
 
-    Gives each block's best ``k`` rows of a query that don't fall below ``least``.
+    A block is some neighbouring lists, or a part of a list with very many rows.
+    A query goes to a block once, with the names of its lists there, however
+    many they are. Gives each block's best ``k`` rows of a query that don't fall
+    below ``least``.
     """
+    kind = index.schema["v"].dataType.simpleString()
+    # one row for each list, of which there are at most CENTRES
+    rows_in = sorted((r["list"], r["n"]) for r in index.groupBy("list").agg(F.count("*").alias("n")).collect())
+    blocks, parts = packed(rows_in, min(max(256, BLOCK_BYTES // (8 * dim)), max(1024, sum(n for _, n in rows_in) // 48)), len(shared.value.points))
+    turns = max(1, -(-asked.count() // max(256, BLOCK_BYTES // (4 * dim))))
 
     def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            q = unit(matrix(batch.column(1), dim))
-            if np.isinf(ratio):
-                n = len(shared.value.points)
-                row, own = np.repeat(np.arange(len(q)), n), np.tile(np.arange(n), len(q))
-            else:
-                row, own = shared.value.lists_for(q, ratio)
-            # each row's lists stand together, nearest first
-            place = np.arange(len(row)) - np.searchsorted(row, row)
-            some = (place >= begin) & (place < (len(row) if end is None else end))
-            row, own = row[some], own[some]
-            yield pa.RecordBatch.from_arrays([pa.array(own.astype(np.int32)), *(c.take(pa.array(row)) for c in batch.columns)], ["list", "query_id", "q", "least"])
-
-    wants = asked.select(F.col("vec_id").alias("query_id"), F.col("v").alias("q"), "least").mapInArrow(choose, "list int, query_id long, q array<double>, least double").persist()
-    # one row for each list, of which there are at most CENTRES
-    rows_in = {r["list"]: r["n"] for r in index.groupBy("list").agg(F.count("*").alias("n")).collect()}
-    asks_in = {r["list"]: r["n"] for r in wants.groupBy("list").agg(F.count("*").alias("n")).collect()}
-    parts = index.sparkSession.createDataFrame([(c, -(-n // BLOCK), -(-asks_in.get(c, 0) // ASKED)) for c, n in rows_in.items() if c in asks_in] or [(-1, 1, 1)], "list int, blocks int, turns int")
-    mine = index.join(F.broadcast(parts), "list").withColumn("block", F.pmod(F.xxhash64("vec_id"), "blocks").cast("int")).withColumn("turn", F.explode(F.sequence(F.lit(0), F.col("turns") - 1)))
-    theirs = wants.join(F.broadcast(parts), "list").withColumn("turn", F.pmod(F.xxhash64("query_id"), "turns").cast("int")).withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+        for whole in batches:
+            for at in range(0, whole.num_rows, CHOSEN):
+                batch = whole.slice(at, CHOSEN)
+                q = unit(matrix(batch.column(1), dim))
+                if np.isinf(ratio):
+                    n = len(shared.value.points)
+                    row, own = np.repeat(np.arange(len(q)), n), np.tile(np.arange(n), len(q))
+                else:
+                    row, own = shared.value.lists_for(q, ratio)
+                # each row's lists stand together, nearest first
+                place = np.arange(len(row)) - np.searchsorted(row, row)
+                some = (place >= begin) & (place < (len(row) if end is None else end)) & (blocks[own] >= 0)
+                row, own = row[some], own[some]
+                order = np.lexsort((own, blocks[own], row))
+                row, own = row[order], own[order]
+                new = np.flatnonzero(np.concatenate([[True], (row[1:] != row[:-1]) | (blocks[own[1:]] != blocks[own[:-1]])])) if len(row) else np.empty(0, np.int64)
+                ends = np.append(new, len(row)).astype(np.int32)
+                for cut in range(0, len(new), SENT):
+                    first = new[cut : cut + SENT]
+                    lists = pa.ListArray.from_arrays(pa.array(ends[cut : cut + len(first) + 1]), pa.array(own.astype(np.int32)))
+                    yield pa.RecordBatch.from_arrays([pa.array(blocks[own[first]].astype(np.int32)), lists, *(c.take(pa.array(row[first])) for c in batch.columns)], ["block", "lists", "query_id", "q", "least"])
+
+    theirs = asked.select(F.col("vec_id").alias("query_id"), F.col("v").alias("q"), "least").mapInArrow(choose, f"block int, lists array<int>, query_id long, q {kind}, least double")
+    held = index.sparkSession.createDataFrame([(c, int(blocks[c]), parts[c]) for c, _ in rows_in] or [(-1, -1, 1)], "list int, block int, parts int")
+    split = index.sparkSession.createDataFrame([(b, n) for b, n in sorted({(int(blocks[c]), parts[c]) for c, _ in rows_in})] or [(-1, 1)], "block int, parts int")
+    mine = index.join(F.broadcast(held), "list").withColumn("part", F.pmod(F.xxhash64("vec_id"), "parts").cast("int"))
+    theirs = theirs.join(F.broadcast(split), "block").withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    mine = mine.withColumn("turn", F.explode(F.sequence(F.lit(0), F.lit(turns - 1))))
+    theirs = theirs.withColumn("turn", F.pmod(F.xxhash64("query_id"), F.lit(turns)).cast("int"))
 
     def compare(left: pa.Table, right: pa.Table) -> pa.Table:
-        left = left.sort_by("vec_id")
-        ids = left.column("vec_id").to_numpy()
         out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         if left.num_rows and right.num_rows:
-            x = matrix(left.column("v"), dim)
-            ux, q = unit(x), matrix(right.column("q"), dim)
-            rough = unit(q) @ ux.T
-            starts = np.flatnonzero(np.concatenate([[True], ids[1:] != ids[:-1]]))
-            names, floor = right.column("query_id").to_numpy(), right.column("least").to_numpy()
-            hopes = np.flatnonzero((rough >= floor[:, None] - 1e-9).any(1))
-            for i, name in zip(hopes.tolist(), names[hopes].tolist(), strict=True):
-                s = np.where(ids == name, -np.inf, rough[i])
-                # an id counts once, by its best row
-                own = np.maximum.reduceat(s, starts)
-                least = max(floor[i], np.partition(own, len(own) - k)[len(own) - k] if len(own) > k else -np.inf)
-                some = np.flatnonzero((s >= least - 1e-9) & (ids != name))
-                exact = cosines(x[some], q[i])
-                best = best_ids(ids[some], exact, k)
-                out.append((np.full(len(best), name), ids[some[best]], exact[best]))
+            left = left.sort_by([("list", "ascending"), ("vec_id", "ascending")])
+            x, q = matrix(left.column("v"), dim), matrix(right.column("q"), dim)
+            own, ids = left.column("list").to_numpy(), left.column("vec_id").to_numpy()
+            asking, floor = right.column("query_id").to_numpy(), right.column("least").to_numpy()
+            named = right.column("lists").combine_chunks()
+            who, lists = np.repeat(np.arange(len(q)), np.diff(named.offsets.to_numpy())), named.flatten().to_numpy()
+            step = max(1, MEET_BYTES // (8 * len(x)))
+            for at in range(0, len(q), step):
+                some = (who >= at) & (who < at + step)
+                out.append(met_best(x, ids, own, q[at : at + step], asking[at : at + step], floor[at : at + step], who[some] - at, lists[some], k))
         join = lambda j, t: pa.array(np.concatenate([o[j] for o in out]) if out else [], t)
         return pa.table({"query_id": join(0, pa.int64()), "vec_id": join(1, pa.int64()), "score": join(2, pa.float64())})
 
-    keys = ["list", "block", "turn"]
-    met = mine.select(*keys, "vec_id", "v").groupBy(*keys).cogroup(theirs.select(*keys, "query_id", "q", "least").groupBy(*keys)).applyInArrow(compare, "query_id long, vec_id long, score double")
-    # the chosen lists, counted and read from one choice, are let go once the rows are written
-    out = settled(met, uri)
-    wants.unpersist()
-    return out
+    keys = ["block", "part", "turn"]
+    met = mine.select(*keys, "list", "vec_id", "v").groupBy(*keys).cogroup(theirs.select(*keys, "lists", "query_id", "q", "least").groupBy(*keys)).applyInArrow(compare, "query_id long, vec_id long, score double")
+    return settled(met, uri)
+
+
+def packed(rows_in: list[tuple[int, int]], most: int, lists: int) -> tuple[np.ndarray, dict[int, int]]:
+    """Each list's block (-1 without rows) and in how many parts it stands.
+
+    Neighbouring lists share a block of at most ``most`` rows; a longer list has one of its own, in parts.
+    """
+    blocks, parts, at, held = np.full(lists, -1, np.int64), {}, -1, most + 1
+    for name, n in rows_in:
+        if held + n > most:
+            at, held = at + 1, 0
+        blocks[name], parts[name] = at, max(1, -(-n // most))
+        held += n
+    return blocks, parts
+
+
+def met_best(x: np.ndarray, ids: np.ndarray, own: np.ndarray, q: np.ndarray, asking: np.ndarray, floor: np.ndarray, who: np.ndarray, lists: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """``query, id, score`` of each query's best ``k`` ids in its lists; rows stand list by list, ``who`` reads ``lists``."""
+    ux, uq = unit(x), unit(q)
+    rough = np.full((len(q), len(x)), -np.inf)
+    order = np.argsort(lists, kind="stable")
+    who, lists = who[order], lists[order]
+    begin = np.flatnonzero(np.concatenate([[True], lists[1:] != lists[:-1]])) if len(lists) else np.empty(0, np.int64)
+    for a, b in zip(begin, np.append(begin[1:], len(lists)), strict=True):
+        lo, hi = np.searchsorted(own, lists[a]), np.searchsorted(own, lists[a], "right")
+        rough[who[a:b], lo:hi] = uq[who[a:b]] @ ux[lo:hi].T
+    by_id = np.argsort(ids, kind="stable")
+    first, last = np.searchsorted(ids[by_id], asking), np.searchsorted(ids[by_id], asking, "right")
+    for i in np.flatnonzero(last > first):
+        rough[i, by_id[first[i] : last[i]]] = -np.inf
+    least = floor.copy()
+    able = rough >= np.maximum(least, -2)[:, None] - 1e-9
+    if able.sum() > 16 * k * len(q):
+        # an id counts once, by its best row
+        starts = np.flatnonzero(np.concatenate([[True], ids[by_id][1:] != ids[by_id][:-1]]))
+        if len(starts) > k:
+            best = np.maximum.reduceat(rough[:, by_id], starts, axis=1)
+            best.partition(len(starts) - k, axis=1)
+            least = np.maximum(least, best[:, len(starts) - k])
+            able = rough >= np.maximum(least, -2)[:, None] - 1e-9
+    row, place = np.nonzero(able)
+    step = max(1, MEET_BYTES // (32 * x.shape[1]))
+    exact = np.concatenate([cosines(x[place[i : i + step]], q[row[i : i + step]]) for i in range(0, len(row), step)] or [np.empty(0)])
+    # each query's ids once, best first, ties to the smaller id
+    order = np.lexsort((-exact, ids[place], row))
+    row, name, exact = row[order], ids[place[order]], exact[order]
+    once = np.concatenate([[True], (row[1:] != row[:-1]) | (name[1:] != name[:-1])]) if len(row) else np.empty(0, bool)
+    row, name, exact = row[once], name[once], exact[once]
+    order = np.lexsort((name, -exact, row))
+    row, name, exact = row[order], name[order], exact[order]
+    top = np.arange(len(row)) - np.searchsorted(row, row) < k
+    return asking[row[top]], name[top], exact[top]
 
 
 def recall(found: DataFrame, vectors: DataFrame, *, every: int = 50, k: int = 5, id_col: str = "vec_id", vector_col: str = "embedding", most: int = 200) -> float:

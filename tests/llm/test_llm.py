@@ -635,6 +635,30 @@ def test_ties_at_the_last_rank_go_to_smaller_ids(spark):
     assert [r["vec_id"] for r in got if r["query_id"] == 0] == [30, 9, 10, 11, 12]
 
 
+def test_a_query_of_all_lists_goes_to_a_block_once(spark, monkeypatch):
+    r = np.random.default_rng(5)
+    x = r.normal(size=(3000, 8)).astype(np.float32)
+    x[100:1400] = x[100]  # a list longer than a block
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    monkeypatch.setattr(neighbours, "BLOCK_BYTES", 1024)
+    sizes = []
+    monkeypatch.setattr(neighbours, "settled", lambda d, at, own=neighbours.settled: sizes.append(own(d, at)) or sizes[-1])
+    got = neighbours.nearest(df, lists=200, ratio=float("inf")).persist()
+    assert neighbours.recall(got, df) == 1 and got.count() == 60 * 5
+    # vectors keep their type, and each block gives at most k rows for a query however many of its lists are read
+    index = next(d for d in sizes if "list" in d.columns)
+    assert index.schema["v"].dataType.simpleString() == "array<float>"
+    later = next(d for d in sizes if set(d.columns) == {"query_id", "vec_id", "score"})
+    assert later.count() < 60 * 5 * 60
+
+
+def test_wide_searches_compare_all_centres():
+    c = neighbours.Centres(np.random.default_rng(6).normal(size=(400, 8)), np.random.default_rng(7).integers(0, 60, (400, 8)))
+    q = c.points[:7] + 0.1
+    row, lists = c.lists_for(q, 1e9)  # the graph here leads to few
+    assert len(row) == 7 * 400 and all(sorted(lists[row == i]) == list(range(400)) for i in range(7))
+
+
 def test_repeated_ids_push_no_neighbour_out(spark):
     rows = [(50, [1.0, 0.0])] + [(1, [1.0, 0.01])] * 6 + [(i, [1.0, 0.1 * i]) for i in range(2, 9)]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
