@@ -175,6 +175,20 @@ def test_consistency_both_ways(spark):
     assert selection.consistency_drop(selection.consistency(df)).first()["k"] == 2 or one[3] > one[4] - 1
 
 
+def test_direct_consistency_sums_blocks_of_classes(spark):
+    r = np.random.default_rng(1)
+    rows = [(i, k, t, int(r.integers(k))) for i in range(300) for k in (2, 5) for t in range(4)]
+    df = spark.createDataFrame(rows, "path_id long, k int, restart int, cluster int")
+    one = {x["k"]: x["rho"] for x in selection.consistency(df).collect()}
+    for block in (7, 1024):
+        got = selection.consistency_direct(df, block)
+        assert all(np.isclose(x["rho"], one[x["k"]]) for x in got.collect()) and len(one) == got.count()
+    # labels of a missing run match nothing
+    odd = spark.createDataFrame([(1, 2, 0, 0), (1, 2, 1, 0), (2, 2, 0, 0), (3, 2, 0, 1), (3, 2, 1, None)], df.schema)
+    m = np.array([[1, 0.5, 0], [0.5, 0.5, 0], [0, 0, 0.5]])
+    assert np.isclose(selection.consistency_direct(odd).first()["rho"], (4 * (m - 0.5) ** 2).mean())
+
+
 def test_criteria_from_records(spark):
     runs = spark.createDataFrame([("kmeans", k, 0, float(o), None, None) for k, o in zip(range(1, 7), [100.0, 60, 20, 18, 16.5, 15])] + [("flat", k, 0, 100.0 - k, None, None) for k in range(1, 7)] + [("mixture_free", k, t, -l, l + t, m) for k, l, m in [(1, 5.0, 9.0), (2, 50.0, -30.0), (3, 52.0, -25.0)] for t in (0, 1)], "method string, k int, restart int, objective double, loglik double, mdl double")
     bends = {r["method"]: r["k"] for r in selection.elbow(runs.where("mdl IS NULL")).collect()}
