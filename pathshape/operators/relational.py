@@ -3,11 +3,15 @@
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import circular as C
+from ..sources.files import scratch_folder
 from ..sources.paths import EVENT_TYPES, gap_paths, micros, table, type_number
 
 
@@ -88,6 +92,91 @@ def overlapping(intervals: DataFrame) -> DataFrame:
     return a.join(b, meet).select(F.col("a.user_id").alias("a_user"), F.col("a.session").alias("a_session"), F.col("b.user_id").alias("b_user"), F.col("b.session").alias("b_session"))
 
 
+#: Ends of intervals that are counted together in a task.
+ENDS = 1 << 18
+
+
+def overlap_counts(intervals: DataFrame, most: int = ENDS) -> DataFrame:
+    """``a_user, n``: how many intervals of larger users a user's intervals meet, counted without listing the pairs.
+
+    An interval meets those that begin until its end, less those that end before
+    its beginning. Both are counts of points in a quarter of the plane of times and
+    users: time and users are cut at quantiles, pairs of one piece of time are counted there,
+    pairs of different ones in their piece of the users, or from a table of counts.
+    """
+    spark = intervals.sparkSession
+    at = scratch_folder(spark, "intervals")
+    intervals.select(F.col("user_id").cast("long").alias("user_id"), "first_us", "last_us").dropna().write.parquet(at)
+    own = spark.read.schema("user_id long, first_us long, last_us long").parquet(at)
+    rows = own.count()
+    pieces = max(1, -(-4 * rows // most))
+    cuts = [i / pieces for i in range(1, pieces)]
+    if cuts:
+        found = own.agg(F.percentile_approx("first_us", cuts).alias("us"), F.percentile_approx("user_id", cuts).alias("user")).first()
+        times, users = np.unique(found["us"]), np.unique(found["user"])
+    else:
+        times = users = np.empty(0, np.int64)
+
+    def ends(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        # way 0: beginnings, asked by ends; way 1: ends, asked by beginnings. Odd places come after even ones of the same time.
+        for batch in batches:
+            user, first, last = (c.to_numpy() for c in batch.columns)
+            for way, us, asks, odd in ((0, first, False, 0), (0, last, True, 1), (1, last, False, 1), (1, first, True, 0)):
+                cell, part = np.searchsorted(times, us, "right"), np.searchsorted(users, user, "right")
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(us), way, np.int32)), pa.array(cell.astype(np.int32)), pa.array(part.astype(np.int32)), pa.array(user), pa.array(2 * us + odd), pa.array(np.full(len(us), asks))], ["way", "cell", "part", "user", "place", "asks"])
+
+    dealt = own.mapInArrow(ends, "way int, cell int, part int, user long, place long, asks boolean")
+    # pieces of time times pieces of users
+    table_ = np.zeros((2, len(times) + 1, len(users) + 1), np.int64)
+    for r in dealt.where("NOT asks").groupBy("way", "cell", "part").agg(F.count("*").alias("n")).collect():
+        table_[r["way"], r["cell"], r["part"]] = r["n"]
+    below = np.zeros_like(table_)
+    # in earlier pieces of time and later ones of the users
+    below[:, 1:, :-1] = table_.cumsum(1)[:, :-1, ::-1].cumsum(2)[:, :, ::-1][:, :, 1:]
+
+    def counted(group: pa.Table, place: np.ndarray, more: np.ndarray | int) -> pa.Table:
+        asks, user = group.column("asks").to_numpy(), group.column("user").to_numpy()
+        n = (points_past(place, user, asks) + more)[asks] * (1 - 2 * group.column("way")[0].as_py())
+        names, where = np.unique(user[asks], return_inverse=True)
+        total = np.zeros(len(names), np.int64)
+        np.add.at(total, where, n)
+        return pa.table({"a_user": pa.array(names, pa.int64()), "n": total})
+
+    def in_time(group: pa.Table) -> pa.Table:
+        return counted(group, group.column("place").to_numpy(), 0)
+
+    def in_users(group: pa.Table) -> pa.Table:
+        cell = group.column("cell").to_numpy().astype(np.int64)
+        far = below[group.column("way")[0].as_py(), cell, group.column("part")[0].as_py()]
+        return counted(group, 2 * cell + ~group.column("asks").to_numpy(), far)
+
+    one = dealt.groupBy("way", "cell").applyInArrow(in_time, "a_user long, n long")
+    if pieces > 1:
+        one = one.unionByName(dealt.groupBy("way", "part").applyInArrow(in_users, "a_user long, n long"))
+    return one.groupBy("a_user").agg(F.sum("n").alias("n")).where("n > 0")
+
+
+def points_past(place: np.ndarray, user: np.ndarray, asks: np.ndarray) -> np.ndarray:
+    """For each row that asks, the other rows of a smaller place and a larger user, by halving the places again and again."""
+    n = len(place)
+    rank = np.empty(n, np.int64)
+    rank[np.argsort(place, kind="stable")] = np.arange(n)
+    # larger users first, of one user those that ask
+    order = np.lexsort((~asks, -user))
+    rank, asking = rank[order], asks[order]
+    out = np.zeros(n, np.int64)
+    for bit in range(max(0, n - 1).bit_length()):
+        by = np.argsort(rank >> (bit + 1), kind="stable")
+        node, late = rank[by] >> (bit + 1), (rank[by] >> bit & 1).astype(bool)
+        seen = np.cumsum(~late & ~asking[by])
+        start = np.searchsorted(node, node)
+        before = np.where(start > 0, seen[start - 1], 0)
+        out[by] += np.where(late & asking[by], seen - before, 0)
+    result = np.empty(n, np.int64)
+    result[order] = out
+    return result
+
+
 def moving_direction(spark: SparkSession, sf_dir: str, last: int = 5) -> DataFrame:
     """``event_id, angle``: circular mean of the headings of each user's last events."""
     e = table(spark, sf_dir, "events").select("event_id", "user_id", micros("ts").alias("us"), (2 * math.pi * type_number("event_type") / len(EVENT_TYPES)).alias("a"))

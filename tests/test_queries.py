@@ -117,3 +117,16 @@ def test_overlaps_by_days_equal_plain_ones(spark):
     rows = spark.createDataFrame([(u, s, a, a + n, 1) for u in range(4) for s, (a, n) in enumerate([(u * 10**9, 2 * relational.DAY), (relational.DAY * 3 + u, 5), (relational.DAY * 3 + 3 - u, relational.DAY)])], "user_id long, session long, first_us long, last_us long, n long")
     plain = rows.alias("a").crossJoin(rows.alias("b")).where("a.user_id < b.user_id AND a.first_us <= b.last_us AND b.first_us <= a.last_us").count()
     assert relational.overlapping(rows).count() == plain
+
+
+def test_overlaps_are_counted_in_pieces(spark):
+    r = np.random.default_rng(0)
+    rows = [(int(r.integers(25)), i, int(a), int(a + r.integers(40))) for i, a in enumerate(r.integers(0, 300, 400))] + [(None, 1, 5, 9)]
+    df = spark.createDataFrame(rows, "user_id long, session int, first_us long, last_us long")
+    want = {}
+    for u, _, a, b in rows[:-1]:
+        n = sum(v > u and c <= b and a <= d for v, _, c, d in rows[:-1])
+        want[u] = want.get(u, 0) + n
+    for most in (50, 1 << 18):
+        assert {x["a_user"]: x["n"] for x in relational.overlap_counts(df, most).collect()} == {u: n for u, n in want.items() if n}
+    assert relational.overlap_counts(df.limit(0)).count() == 0
