@@ -129,6 +129,34 @@ def test_nonnegative_weights_meet_their_conditions():
     assert (h >= 0).all() and (slope >= -1e-6).all() and np.abs(h * slope).max() < 1e-6
 
 
+def test_weights_from_any_guess_are_the_same():
+    r = np.random.default_rng(2)
+    w = r.normal(size=(30, 12))
+    g, b = w.T @ w + 0.1, r.normal(size=(400, 30)) @ w
+    h = factorize.nonnegative(g, b)
+    for guess in (h > 0, h <= 0, np.zeros(h.shape, bool), np.ones(h.shape, bool), r.random(h.shape) < 0.5):
+        assert np.abs(factorize.nonnegative(g, b, guess=guess) - h).max() < 1e-7
+    # two columns alike: the weights aren't determined, whatever the guess
+    twin = np.concatenate([w, w[:, :1]], 1)
+    g, b = twin.T @ twin, r.normal(size=(50, 30)) @ twin
+    assert np.array_equal(factorize.nonnegative(g, b, guess=np.ones(b.shape, bool)), factorize.nonnegative(g, b))
+
+
+def test_factor_goes_on_from_the_weights_of_the_round_before(monkeypatch):
+    calls = []
+    cold = factorize.descended
+    monkeypatch.setattr(factorize, "descended", lambda *a: calls.append(1) or cold(*a))
+    x = units(np.random.default_rng(3).normal(size=(300, 10)) * 2)
+    m = fit(x, factorize.SparseFactor(6))
+    assert m.iters > 20 and len(calls) <= 3 and m.held is None
+    # rounds over blocks, without what was kept, give the same sums
+    again = factorize.SparseFactor(6)
+    again.begin(engine.pick_local(x, np.arange(300), again, "plusplus", 1))
+    while not again.done:
+        again.advance(again.partial(x[:100]) + again.partial(x[100:]), 300)
+    assert again.iters == m.iters and np.isclose(again.objective, m.objective, rtol=1e-9)
+
+
 def test_complex_form_and_one_hot_weights_and_ridge():
     a, label = groups()
     x = units(a)
