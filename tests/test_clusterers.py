@@ -185,6 +185,22 @@ def test_both_axes_and_any_partitioning_agree(spark, method):
     assert len(rows) == 48 and len({(label[r["path_id"]], r["cluster"]) for r in rows}) == 3
 
 
+def test_models_that_begin_alike_share_their_start(monkeypatch):
+    x = units(groups()[0])
+    models = [selection.make(m, k, r) for m in ("kmeans", "mixture_free", "mixture_tied", "factor") for k in (2, 3) for r in range(2)]
+    own = engine.alike(models)
+    assert sorted(i for at in own for i in at) == list(range(16)) and sorted(map(len, own)) == [1] * 4 + [3] * 4
+    assert [models[at[0]].k for at in own] == [3] * 4 + [2] * 4
+    begun = []
+    begin = kmeans.CircularKMeans.begin
+    monkeypatch.setattr(kmeans.CircularKMeans, "begin", lambda self, seeds: begun.append(self) or begin(self, seeds))
+    for at in own:
+        made = engine.fit_alike(x, np.arange(60), [selection.make(models[i].method, models[i].k, models[i].restart) for i in at], "plusplus", 1, None)
+        apart = [fit(x, selection.make(models[i].method, models[i].k, models[i].restart)) for i in at]
+        assert [(m.method, m.objective, m.iters, m.history) for m in made] == [(m.method, m.objective, m.iters, m.history) for m in apart]
+    assert len(begun) == 4 + 12
+
+
 def test_empty_and_seeding(spark):
     none = frame(spark, np.empty((0, 2)))
     assert engine.fit_many(none, [kmeans.CircularKMeans(2), kmeans.CircularKMeans(3)], axis="rows")[0].done

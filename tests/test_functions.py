@@ -25,6 +25,16 @@ def one(spark, *cols):
     return spark.range(1).select(*cols).first()
 
 
+def test_concentrations_near_the_ceiling_take_few_steps(monkeypatch):
+    r = 1 - np.geomspace(1e-4, 0.5, 200).reshape(4, 50)
+    seen = []
+    ratio = bessel.bessel_ratio
+    monkeypatch.setattr(bessel, "bessel_ratio", lambda k: seen.append(np.size(k)) or ratio(k))
+    k = bessel.inverse_bessel_ratio(r)
+    assert k.shape == r.shape and np.abs(ratio(k) - r).max() < 1e-13
+    assert len(seen) <= 20 and sum(seen) <= 8 * r.size
+
+
 def test_column_identities(spark):
     u, v = [0.1, 2.0, -3.0], [1.0, -2.0, 3.0]
     a, b = (F.array(*map(F.lit, x)) for x in (u, v))
