@@ -88,6 +88,54 @@ def test_concentrations_stay_under_the_ceiling():
     assert m.conc.max() <= 5000.51 and m.numeric_issue and np.isfinite(m.loglik)
 
 
+def repeated(copies=3):
+    """Angles that stand several times, dealt over the keys, and their distinct rows with all keys."""
+    a, _ = groups(40, 5, 0.8, 3)
+    every = np.concatenate([a] * copies)
+    keys = np.concatenate([np.sort(np.arange(i, len(every), 40)) for i in range(40)])
+    return a, every, keys, np.arange(40) * copies
+
+
+@pytest.mark.parametrize("method", ["kmeans", "mixture_free", "mixture_tied", "factor"])
+def test_merged_rows_are_fitted_like_all_rows(method):
+    a, every, keys, starts = repeated()
+    whole, short = selection.make(method, 4, 1), selection.make(method, 4, 1)
+    engine.fit_local(units(every), np.arange(len(every)), whole)
+    engine.fit_local(units(a), keys, short, starts=starts)
+    assert short.iters == whole.iters > 1 and np.isclose(short.objective, whole.objective, rtol=1e-9)
+    assert (short.label(units(every))[0] == whole.label(units(every))[0]).all()
+
+
+@pytest.mark.parametrize("most", [engine.BROADCAST, 0])
+def test_equal_shapes_are_merged_before_fits(spark, monkeypatch, most):
+    _, every, _, _ = repeated()
+    df = frame(spark, every)
+    methods = ("kmeans", "mixture_free", "mixture_tied", "factor")
+    make = lambda: [selection.make(m, k, 0) for m in methods for k in (2, 3)]
+    plain = engine.fit_many(df, make(), axis="models")
+    monkeypatch.setattr(engine, "BROADCAST", most)
+    monkeypatch.setattr(engine, "KEYS", 50)  # classes in parts too
+    short = engine.merged_if_alike(df)
+    assert 40 <= short.count() < 120 and short.selectExpr("sum(size(rows))").first()[0] == 120
+    for got in (engine.fit_many(df, make()), engine.fit_many(short, make())):
+        assert all(g.iters == p.iters and np.isclose(g.objective, p.objective, rtol=1e-9) for g, p in zip(got, plain, strict=True))
+    factors = plain[-2:]
+    one, all_ = (selection.consistency(selection.labels(s, factors)).orderBy("k").collect() for s in (short, df))
+    assert np.allclose(one, all_)
+    assert engine.merged_if_alike(frame(spark, groups(30)[0])) is None
+
+
+def test_starts_are_shared_by_rows_too(spark, monkeypatch):
+    df, passes = frame(spark, groups(50, 4, 0.9, 5)[0]), []
+    before = engine.one_pass
+    monkeypatch.setattr(engine, "one_pass", lambda data, models: (passes.append(sum(m.method == "kmeans" for m in models.values())), before(data, models))[1])
+    make = lambda: [selection.make(m, 3, 0) for m in ("mixture_free", "kmeans", "mixture_tied")]
+    got, alone = engine.fit_many(df, make(), axis="rows"), engine.fit_many(df, make(), axis="models")
+    assert max(passes) == 1
+    assert all(g.iters == a.iters and np.isclose(g.objective, a.objective) for g, a in zip(got, alone, strict=True))
+    assert all(g.start.iters == alone[1].iters for g in (got[0], got[2]))
+
+
 def test_densities_integrate_to_one(spark):
     grid = np.linspace(-np.pi, np.pi, 181)[:-1]
     step = grid[1] - grid[0]
