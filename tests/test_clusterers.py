@@ -136,6 +136,24 @@ def test_starts_are_shared_by_rows_too(spark, monkeypatch):
     assert all(g.start.iters == alone[1].iters for g in (got[0], got[2]))
 
 
+def test_rows_are_used_in_the_order_that_a_model_wants():
+    x = units(groups(200, 5, 0.9, 2)[0])
+    seen = []
+    for method, order in (("kmeans", "F"), ("mixture_free", "F"), ("factor", "C")):
+        m = selection.make(method, 3, 0)
+        before = m.partial
+        m.partial = lambda y, n=None, m=m, before=before: (seen.append((m.method, y.flags.f_contiguous)), before(y, n))[1]
+        made = [engine.fit_local(np.asarray(x, order=o), np.arange(200), m if o == "C" else selection.make(method, 3, 0)) for o in "CF"]
+        assert made[0].iters == made[1].iters and np.isclose(made[0].objective, made[1].objective, rtol=1e-12)
+        assert {f for name, f in seen if name == method} == {order == "F"}
+
+
+def test_equally_near_centres_give_the_first():
+    m = kmeans.CircularKMeans(3)
+    at, far = m.nearest(units([[0.0, 0.0], [3.0, 3.0]]), np.array([[1.0, 1.0], [-1.0, -1.0], [1.0, 1.0]]))
+    assert at.tolist() == [0, 0] and np.allclose(far, [2 - 2 * np.cos(1.0), 2 - 2 * np.cos(2.0)])
+
+
 def test_densities_integrate_to_one(spark):
     grid = np.linspace(-np.pi, np.pi, 181)[:-1]
     step = grid[1] - grid[0]

@@ -35,6 +35,18 @@ def test_concentrations_near_the_ceiling_take_few_steps(monkeypatch):
     assert len(seen) <= 20 and sum(seen) <= 8 * r.size
 
 
+def test_bessel_ratio_by_recurrence_and_from_a_near_start(monkeypatch):
+    k = np.concatenate([[0.0, 1e-9, 1e-3], np.linspace(0.01, 60, 997)])
+    assert np.allclose(bessel.bessel_ratio(k), bessel.scaled(k, 1) / bessel.scaled(k, 0), rtol=1e-13, atol=0)
+    seen, ratio = [], bessel.bessel_ratio
+    monkeypatch.setattr(bessel, "bessel_ratio", lambda v: seen.append(np.size(v)) or ratio(v))
+    r = ratio(k)[1:]
+    for near in (k[1:] * 1.0001, k[1:] * 40, np.zeros(len(r))):
+        seen.clear()
+        assert np.allclose(bessel.inverse_bessel_ratio(r, near), k[1:], rtol=1e-9, atol=1e-12)
+        assert len(seen) <= 8 and sum(seen) <= (3 if near[-1] < 61 and near[-1] else 6) * len(r)
+
+
 def test_column_identities(spark):
     u, v = [0.1, 2.0, -3.0], [1.0, -2.0, 3.0]
     a, b = (F.array(*map(F.lit, x)) for x in (u, v))
